@@ -82,7 +82,8 @@ def _slots_by_turns(shards: list[str], slots: int) -> list[str]:
     def h(x: str) -> int:
         return int(hashlib.md5(x.encode()).hexdigest()[:8], 16)
 
-    orders = [((h(s + "/offset") % slots + j * (h(s + "/step") % (slots - 1) + 1)) % slots for j in range(slots)) for s in shards]
+    starts = [(h(s + "/offset") % slots, h(s + "/step") % (slots - 1) + 1) for s in shards]
+    orders = [iter([(a + j * b) % slots for j in range(slots)]) for a, b in starts]
     owner: dict[int, str] = {}
     while len(owner) < slots:
         for s, order in zip(shards, orders, strict=True):

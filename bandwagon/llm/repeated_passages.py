@@ -227,9 +227,15 @@ def _collected(found: DataFrame, name: str) -> DataFrame:
     return out.hint("shuffle_hash")  # one bit a suffix: a small part of the text beside it, which then needs no sort
 
 
+#: Suffix groups: at least so many, and one for each so many bytes of input.  A group then holds some tens of MB.
+LEAST_GROUPS = 24
+BYTES_PER_GROUP = 64 << 20
+
+
 def groups_for(docs: DataFrame) -> int:
-    """Groups of the suffixes: as many as shuffle partitions, which follow the input; at least 8."""
-    return max(8, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    """Groups by the optimiser's size of the input.  An answer is a row for each document and group, so there are no more groups than memory asks for."""
+    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return max(LEAST_GROUPS, min(size, 1 << 50) // BYTES_PER_GROUP)
 
 
 def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, schema: str, window: int = WINDOW, scope: str | None = None, least_stays: bool = True) -> DataFrame:
