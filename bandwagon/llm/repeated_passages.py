@@ -234,7 +234,7 @@ BYTES_PER_GROUP = 64 << 20
 
 def groups_for(docs: DataFrame) -> int:
     """Groups by the optimiser's size of the input.  An answer is a row for each document and group, so there are no more groups than memory asks for."""
-    size = int(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return max(LEAST_GROUPS, min(size, 1 << 50) // BYTES_PER_GROUP)
 
 
