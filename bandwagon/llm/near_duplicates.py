@@ -5,10 +5,11 @@ packed as two planes of four 64-bit integers; bands of full minima give candidat
 collisions, estimate the similarity; pairs well below the threshold go, all others are confirmed on the
 full sets.
 
-No bucket is ever expanded into pairs.  Equal sets are one class from the start.  Each band's bucket has a
-centre (a pseudo-random member, another one in each band), and all its members are compared with it.
-Confirmed links join classes; after that, only buckets that still hold several groups are looked at again,
-member against member of *other* groups, until no such pair is left unseen.
+No bucket is ever expanded into pairs.  Equal sets are one class from the start.  Each bucket has a centre, the
+member that shares its buckets with most others, and each class is confirmed against one centre.  After that,
+only buckets that still hold several components are looked at again: classes outside the largest component that
+they meet (the hub) against the others of that hub, by their differences from the hub's set, inside a join
+condition, so that a pair is a row only if it is a link.  No pair that shares a bucket is left unseen.
 
 Defined results: null text, or text without a word, has an empty set and no links; rows with a null
 doc_id take part in no group and come back with component_id null and kept true; repeated rows fall in
@@ -41,7 +42,7 @@ class Params:
     bands: int = 32
     rows: int = 5
     #: Pairs whose estimate lies so far below the threshold (over 5 standard errors) aren't confirmed.
-    margin: float = 0.2
+    margin: float = 0.16
 
 
 _SEEDS = mix(np.arange(1, MINIMA + 1, dtype=np.uint64)) | np.uint64(1)
@@ -176,30 +177,35 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     same = ["set_a", "set_b", "n_shingles"]
     classes = written(whole.groupBy(*same).agg(F.min("doc_id").alias("rep"), *(F.first(c).alias(c) for c in ("bands", "low", "high"))), "classes")
 
-    # a bucket's centre is the member with the smallest id after xor with the bucket's key
+    # buckets with several classes; a bucket's centre is the member that shares its buckets with most others
     banded = classes.select("rep", F.explode("bands").alias("key"))
-    turned = F.col("rep").bitwiseXOR(F.col("key"))
-    centres = banded.groupBy("key").agg(F.min(turned).alias("least"), F.max(turned).alias("most")).where("least <> most")
-    members = written(banded.join(centres.select("key", F.col("least").bitwiseXOR(F.col("key")).alias("centre")), "key"), "members")
-    texts = written(narrow.join(members.select(F.col("rep").alias("id")).distinct(), "id", "left_semi"), "texts")
+    shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.min("rep").alias("x"), F.max("rep").alias("y")).where("x <> y").select("key", "n")
+    members = written(banded.join(shared, "key"), "members")
+    degrees = members.groupBy("rep").agg(F.sum("n").alias("degree"))
+    ranked = members.join(degrees, "rep").groupBy("key").agg(F.max(F.struct("degree", (-F.col("rep")).alias("rep"))).alias("c"))
+    stars = members.join(ranked.select("key", (-F.col("c.rep")).alias("centre")), "key").where("rep <> centre").groupBy("rep", "centre").agg(F.count(F.lit(1)).alias("n"))
+    best = stars.groupBy("rep").agg(F.max(F.struct("n", (-F.col("centre")).alias("c"))).alias("x")).select(F.col("rep").alias("a"), (-F.col("x.c")).alias("b"))
+    texts = written(narrow.join(degrees.select(F.col("rep").alias("id")), "id", "left_semi"), "texts")
     planes = classes.select("rep", "low", "high", "n_shingles")
 
-    stars = members.where("rep <> centre").select(F.greatest("rep", "centre").alias("a"), F.least("rep", "centre").alias("b")).distinct()
-    left = stars.join(planes.select(*_side("a")), "a")
-    guessed = written(left.join(planes.select(*_side("b")), "b").withColumn("guess", _estimate()).where(_likely(p)).select("a", "b", "guess"), "likely")
-    # the best guess of each class first: most others then lie inside one component
-    best = guessed.groupBy("a").agg(F.max_by("b", F.struct("guess", "b")).alias("b"))
-    links = written(_confirm(best, texts, p), "links")
+    # each class against one centre first: most links then lie inside one component
+    left = best.join(planes.select(*_side("a")), "a")
+    likely = left.join(planes.select(*_side("b")), "b").where(_likely(p)).select("a", "b")
+    links = written(_confirm(likely, texts, p), "links")
     labels = components(links)
-    apart = written(_apart(guessed.select("a", "b").join(best, ["a", "b"], "left_anti"), labels), "apart")
-    if apart.limit(1).count():
-        links = written(links.union(_confirm(apart, texts, p)), "links")
-        labels = components(links)
-    across = written(_across(members, planes, labels, p).join(guessed.select("a", "b"), ["a", "b"], "left_anti"), "across")
-    if across.limit(1).count():
-        more = written(_confirm(across, texts, p), "links")
-        if more.limit(1).count():
-            labels = components(links.union(more))
+
+    # buckets with several components: the classes there, with the largest component that each one meets
+    roots = members.select("key", "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
+    placed = written(roots.join(labels.groupBy("root").agg(F.count(F.lit(1)).alias("size")), "root", "left").select("key", "rep", "root", F.coalesce("size", F.lit(1)).alias("size")), "placed")
+    mixed = placed.groupBy("key").agg(F.min("root").alias("x"), F.max("root").alias("y"), F.max(F.struct("size", (-F.col("root")).alias("r"))).alias("top")).where("x <> y").select("key", "top")
+    open_ = written(placed.join(mixed, "key").join(planes, "rep"), "open")
+    hubs = open_.groupBy("rep").agg(F.max("top").alias("top"), F.first("root").alias("root"), F.first("n_shingles").alias("n_shingles"), *(F.first(c).alias(c) for c in ("low", "high"))).withColumn("hub", -F.col("top.r")).drop("top")
+    open_rows = written(hubs, "hubs")
+    inside = _near_hubs(open_rows, texts, p)
+    across = _across(open_.join(open_rows.select("rep", "hub"), "rep"), p)
+    more = written(inside.unionByName(_confirm(written(across, "across"), texts, p)), "links")
+    if more.limit(1).count():
+        labels = components(links.unionByName(more))
 
     roots = classes.join(labels, F.col("rep") == F.col("node"), "left").select(*(F.col(x).alias(f"r_{x}") for x in same), F.coalesce("root", "rep").alias("component"))
     out = signed.drop("bands", "low", "high").join(roots, [F.col(x) == F.col(f"r_{x}") for x in same], "left")
@@ -221,22 +227,56 @@ def _likely(p: Params) -> Column:
     return (100 * F.least("n_a", "n_b") >= p.percent * F.greatest("n_a", "n_b")) & (_estimate() >= p.percent / 100 - p.margin)
 
 
-def _apart(pairs: DataFrame, labels: DataFrame) -> DataFrame:
-    """The pairs whose ends lie in different components."""
-    out = pairs.join(labels.select(F.col("node").alias("a"), F.col("root").alias("ra")), "a", "left")
-    out = out.join(labels.select(F.col("node").alias("b"), F.col("root").alias("rb")), "b", "left")
-    return out.where(F.coalesce("ra", "a") != F.coalesce("rb", "b")).select("a", "b")
+#: Classes of one hub that a block of the join below holds.
+BLOCK = 500
+
 
+def _near_hubs(rows: DataFrame, texts: DataFrame, p: Params) -> DataFrame:
+    """Links between different components of one hub, exact, without a row for any pair that is no link.
 
-def _across(members: DataFrame, planes: DataFrame, labels: DataFrame, p: Params) -> DataFrame:
-    """Likely pairs of one bucket and different components.  The estimate is part of the join condition: unlikely pairs are never rows."""
-    placed = members.select("key", "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
-    placed = written(placed, "placed")
-    mixed = placed.groupBy("key").agg(F.min("root").alias("x"), F.max("root").alias("y")).where("x <> y").select("key")
-    open_ = written(placed.join(mixed, "key").join(planes, "rep"), "mixed")
-    left = open_.select("key", F.col("root").alias("ra"), *_side("a"))
-    right = open_.select(F.col("key").alias("k"), F.col("root").alias("rb"), *_side("b"))
-    return left.join(right, (F.col("key") == F.col("k")) & (F.col("a") > F.col("b")) & (F.col("ra") != F.col("rb")) & _likely(p)).select("a", "b").distinct()
+    Each class is written as its difference from the hub's set: what it lacks and what it adds.  For two classes the
+    intersection is |hub| - |both lacks together| + |common additions|, which the join condition computes.  Pairs
+    inside the hub's own component need no look, so one side holds only the classes outside of it.  Blocks of the
+    other side bound what a task holds.
+    """
+
+    def differ(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sides = []
+            for c in (1, 2):
+                got: list[np.ndarray] = []
+                for _, _, data, off in text_chunks(batch.column(c)):
+                    sets, bounds = _sets(data, off, p.shingle)
+                    got += [sets[x:y] for x, y in zip(bounds[:-1], bounds[1:], strict=True)]
+                sides.append(got)
+            lacks, adds, size = [], [], []
+            for own, hub in zip(*sides, strict=True):
+                lacks.append(np.setdiff1d(hub, own, True).view(np.int64))
+                adds.append(np.setdiff1d(own, hub, True).view(np.int64))
+                size.append(len(hub))
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(lacks, pa.list_(pa.int64())), pa.array(adds, pa.list_(pa.int64())), pa.array(size, pa.int64())], names=["rep", "lacks", "adds", "hub_size"])
+
+    pairs = rows.select("rep", "hub").join(texts.select(F.col("id").alias("rep"), F.col("text").alias("own")), "rep").join(texts.select(F.col("id").alias("hub"), F.col("text").alias("theirs")), "hub")
+    deltas = pairs.select("rep", "own", "theirs").mapInArrow(differ, "rep long, lacks array<long>, adds array<long>, hub_size long")
+    full = written(rows.join(deltas, "rep"), "differences")
+    blocks = full.groupBy("hub").agg(F.ceil(F.count(F.lit(1)) / BLOCK).cast("int").alias("blocks"), F.count_if(F.col("root") != F.col("hub")).alias("out")).where("out > 0")
+    full = full.join(blocks, "hub")
+    cols = lambda x: [*_side(x), *(F.col(c).alias(f"{c}_{x}") for c in ("root", "lacks", "adds"))]
+    left = full.where("root <> hub").select("hub", "hub_size", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("block"), *cols("a"))
+    right = full.select(F.col("hub").alias("h"), F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int").alias("k"), *cols("b"))
+    both = F.col("hub_size") - F.size(F.array_union("lacks_a", "lacks_b")) + F.size(F.array_intersect("adds_a", "adds_b"))
+    once = (F.col("root_b") == F.col("h")) | (F.col("a") > F.col("b"))
+    link = 100 * both >= p.percent * (F.col("n_a") + F.col("n_b") - both)
+    return left.join(right, (F.col("hub") == F.col("h")) & (F.col("block") == F.col("k")) & (F.col("root_a") != F.col("root_b")) & once & _likely(p) & link).select("a", "b")
+
+
+def _across(rows: DataFrame, p: Params) -> DataFrame:
+    """Likely pairs of one bucket with different components and different hubs; few, and all confirmed on their texts."""
+    several = rows.groupBy("key").agg(F.min("hub").alias("x"), F.max("hub").alias("y")).where("x <> y").select("key")
+    rows = rows.join(several, "key")
+    left = rows.select("key", F.col("root").alias("ra"), F.col("hub").alias("ha"), *_side("a"))
+    right = rows.select(F.col("key").alias("k"), F.col("root").alias("rb"), F.col("hub").alias("hb"), *_side("b"))
+    return left.join(right, (F.col("key") == F.col("k")) & (F.col("a") > F.col("b")) & (F.col("ra") != F.col("rb")) & (F.col("ha") != F.col("hb")) & _likely(p)).select("a", "b").distinct()
 
 
 def keep_first(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", p: Params = Params()) -> DataFrame:
