@@ -26,9 +26,21 @@ def send_package(spark: SparkSession) -> None:
     _sent.add(app)
 
 
+def _parts() -> list:
+    from bandwagon.catalog import extensions, method, relational, streams
+
+    return [method.R, extensions.R, relational.R, streams.R]
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return {k: f for r in _parts() for k, f in r.queries.items()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {k: s for r in _parts() for k, s in r.sql.items()}
+
+
+def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from bandwagon.catalog.extensions import star_clusters
+
+    return star_clusters(spark, sf_dir)
