@@ -26,6 +26,9 @@ from bandwagon.llm._words import row_texts, text_chunks
 SYMBOLS = b"#*$%&|<>"
 WHITE = b" \t\n\x0b\x0c\r"
 
+#: Standard deviations by which a host's rate must exceed the limit.
+SURE = 2.0
+
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
@@ -33,8 +36,9 @@ MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words
 class Rules:
     """A document fails the base rule if it has few words or is mostly repeated windows.
 
-    The host rules look at all documents of a host: ``max_rate`` is the largest shrunk share of
-    failing documents that a host may have, for each rule of RULES.
+    The host rules look at all documents of a host: for each rule, its shrunk share of failing documents may
+    not lie over ``max_rate`` by more than SURE standard deviations of its beta posterior, so that a host with
+    few documents isn't condemned by the others' average.
     """
 
     min_words: int = 50
@@ -110,7 +114,8 @@ def host_verdicts(measured: DataFrame, host: str, r: Rules) -> DataFrame:
         fits = (v > 0) & (m > 0) & (m < 1)
         weight = F.when(fits, F.greatest(m * (1 - m) / F.when(v > 0, v) - 1, F.lit(1.0))).otherwise(F.lit(1.0))
         out = out.withColumn(f"rate_{k}", (F.col(f"f_{k}") + weight * m) / (F.col("n") + weight))
-        rejected = rejected | (F.col(f"rate_{k}") > r.max_rate)
+        p = F.col(f"rate_{k}")
+        rejected = rejected | (p - SURE * F.sqrt(p * (1 - p) / (F.col("n") + weight + 1)) > r.max_rate)
     return out.select(host, "n", *(f"f_{k}" for k in rules), *(f"rate_{k}" for k in rules), rejected.alias("rejected"))
 
 
@@ -119,8 +124,8 @@ BROADCAST_HOSTS = 50_000
 
 
 def without_hosts(rows: DataFrame, host: str, verdicts: DataFrame, mark: str) -> DataFrame:
-    """rows with a boolean column ``mark``: whether the row's host is rejected."""
-    bad = verdicts.where("rejected").select(F.col(host).alias("__host"), F.lit(True).alias("__bad"))
+    """rows with a boolean column ``mark``: whether the row's host is rejected.  The host is the first column of verdicts."""
+    bad = verdicts.where("rejected").select(F.col(verdicts.columns[0]).alias("__host"), F.lit(True).alias("__bad"))
     few = len(bad.limit(BROADCAST_HOSTS + 1).select("__bad").collect()) <= BROADCAST_HOSTS
     joined = rows.join(F.broadcast(bad) if few else bad, F.col(host).eqNullSafe(F.col("__host")), "left")
     return joined.withColumn(mark, F.coalesce("__bad", F.lit(False))).drop("__host", "__bad")

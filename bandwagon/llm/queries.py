@@ -98,6 +98,7 @@ def oracle_sql() -> dict[str, str]:
     hashed = "('0x' || substr(md5({}), 1, 8))::BIGINT"
     slots = ", ".join(f"({i}, '{s}')" for i, s in enumerate(_slots_by_turns(shard_table.shard_names(), shard_table.SLOTS)))
     page_hash = hashed.format("coalesce(page_id::VARCHAR, '')")
+    limits = " OR ".join(f"rate_{k} - {quality_rules.SURE} * sqrt(rate_{k} * (1 - rate_{k}) / (n + wt_{k} + 1)) > {r.max_rate}" for k in ("base", "symbols", "lines"))
     verdicts = ", ".join(f"(f_{k} + wt_{k} * m_{k}) / (n + wt_{k}) AS rate_{k}" for k in ("base", "symbols", "lines"))
     weights = ", ".join(f"CASE WHEN v_{k} > 0 AND m_{k} > 0 AND m_{k} < 1 THEN greatest(m_{k} * (1 - m_{k}) / v_{k} - 1, 1.0) ELSE 1.0 END AS wt_{k}" for k in ("base", "symbols", "lines"))
     moments = ", ".join(f"avg(f_{k} / n) AS m_{k}, var_pop(f_{k} / n) AS v_{k}" for k in ("base", "symbols", "lines"))
@@ -147,8 +148,8 @@ m AS (
 f AS (SELECT *, n_words < {r.min_words} OR 100 * n_repeat_words > {r.max_repeat_percent} * n_words AS base_failed FROM m),
 h AS (SELECT source, count(*)::DOUBLE AS n, sum(base_failed::INT)::DOUBLE AS f_base, sum((100 * n_symbols > {r.max_symbol_percent} * word_chars)::INT)::DOUBLE AS f_symbols, sum((n_dup_lines > {r.max_dup_lines})::INT)::DOUBLE AS f_lines FROM f GROUP BY 1),
 prior AS (SELECT {moments} FROM h),
-v AS (SELECT source, {verdicts} FROM (SELECT * FROM h, (SELECT *, {weights} FROM prior)))
+v AS (SELECT source, n, wt_base, wt_symbols, wt_lines, {verdicts} FROM (SELECT * FROM h, (SELECT *, {weights} FROM prior)))
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND NOT (rate_base > {r.max_rate} OR rate_symbols > {r.max_rate} OR rate_lines > {r.max_rate}) AS kept
+       NOT base_failed AND NOT ({limits}) AS kept
 FROM f JOIN v ON f.source IS NOT DISTINCT FROM v.source""",
     }

@@ -21,7 +21,8 @@ from bandwagon.llm.queries import _slots_by_turns
 @pytest.fixture(scope="module")
 def records(spark, sf):
     pages = spark.read.parquet(f"{sf}/pages.parquet")
-    many = pages.select((F.col("page_id") + F.explode(F.sequence(F.lit(0), F.lit(3000), F.lit(100)))).alias("page_id"), warc_fixity.record_bytes(F.col("url"), F.col("html")).alias("record"))
+    copies = pages.withColumn("shift", F.explode(F.sequence(F.lit(0), F.lit(3000), F.lit(100))))
+    many = copies.select((F.col("page_id") + F.col("shift")).alias("page_id"), warc_fixity.record_bytes(F.col("url"), F.col("html")).alias("record"))
     return written(many, "records")
 
 
