@@ -30,8 +30,10 @@ MARK = "▁"
 DROPOUT = 0.1
 #: Documents are dealt to so many keys; a worker remembers units by key.
 KEYS = 2
-#: Units that a worker remembers; beyond it, it starts anew.
-REMEMBERED = 400_000
+#: Units that a worker remembers by key, in two generations: the old one goes when the young one is full.
+REMEMBERED = 150_000
+#: Longer units aren't remembered.
+SHORT = 48
 
 _UNIT = re.compile(r"\n| *[^ \n]+| +")
 _ALL = (1 << 64) - 1
@@ -56,69 +58,73 @@ class Pieces:
                 self.order[piece] = -model.get_score(i)
                 self.bytes[i] = piece.replace(MARK, " ").encode()
         self.byte_ids = byte_ids
+        self.salt = {piece: xxhash.xxh32_intdigest(piece) for piece in self.order}
         self.known: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
+        self.older: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
 
     def segment(self, unit: str, key: int, dropout: float) -> tuple[int, ...]:
         """Ids of one unit."""
-        symbols = list(unit)
-        for k, c in enumerate(symbols):
-            if c == " ":
-                symbols[k] = MARK
-            elif c == MARK:
-                symbols[k] = "\0" + MARK  # no piece, so it goes as bytes
-        order = self.order
-        n = len(symbols)
-        agenda = []
-        for k in range(n - 1):
-            piece = symbols[k] + symbols[k + 1]
-            if piece in order:
-                agenda.append((order[piece], k, piece))
-        if agenda:
-            base = xxhash.xxh64_intdigest(unit, key)
-            limit = int(dropout * (1 << 24))
-            after, before = [*range(1, n), -1], [*range(-1, n - 1)]
-            heapify(agenda)
-            while agenda:
-                score, k, piece = heappop(agenda)
-                left = symbols[k]
-                j = after[k]
-                if not left or j < 0 or left + symbols[j] != piece:
-                    continue  # one of its sides has merged already
-                if limit and ((base ^ (k + 1) * 0x9E3779B97F4A7C15 ^ int(score + 1) * 0xC2B2AE3D27D4EB4F) * 0x9FB21C651E98DF25 & _ALL) >> 40 < limit:
-                    continue
-                symbols[k], symbols[j] = piece, ""
-                nxt = after[k] = after[j]
-                if nxt >= 0:
-                    before[nxt] = k
-                    longer = piece + symbols[nxt]
-                    if longer in order:
-                        heappush(agenda, (order[longer], k, longer))
-                prev = before[k]
-                if prev >= 0:
-                    longer = symbols[prev] + piece
-                    if longer in order:
-                        heappush(agenda, (order[longer], prev, longer))
+        symbols = [*unit.replace(MARK, "\0").replace(" ", MARK)] if MARK in unit else [*unit.replace(" ", MARK)]
+        merged = self._merged(symbols, xxhash.xxh32_intdigest(unit, key & 0xFFFFFFFF), int(dropout * (1 << 24)))
+        ids = self.ids
+        try:
+            return tuple([ids[s] for s in merged])
+        except KeyError:
+            pass
         out = []
-        for s in symbols:
-            if s:
-                i = self.ids.get(s)
-                if i is None:
-                    out += [self.byte_ids[b] for b in s.lstrip("\0").encode() or b"\0"]
-                else:
-                    out.append(i)
+        for s in merged:
+            i = ids.get(s)
+            if i is None:  # bytes; a \0 stands for a space mark of the text where the text has one
+                out += [self.byte_ids[x] for x in (MARK if s == "\0" and MARK in unit else s).encode()]
+            else:
+                out.append(i)
         return tuple(out)
 
+    def _merged(self, symbols: list[str], base: int, limit: int) -> list[str]:
+        """Merges from the agenda, best score first and leftmost among equals.
+
+        A candidate is skipped for good by a hash of the key and unit (base), its place and its piece.
+        """
+        order, salt = self.order, self.salt
+        n = len(symbols)
+        agenda = [(order[piece], k, piece) for k in range(n - 1) if (piece := symbols[k] + symbols[k + 1]) in order]
+        if not agenda:
+            return symbols
+        after, before = [*range(1, n), -1], [*range(-1, n - 1)]
+        heapify(agenda)
+        while agenda:
+            _, k, piece = heappop(agenda)
+            j = after[k]
+            left = symbols[k]
+            if not left or j < 0 or left + symbols[j] != piece:
+                continue  # one of its sides has merged already
+            if ((base + k * 0x9E3779B1 ^ salt[piece]) * 0x85EBCA6B >> 11 & 0xFFFFFF) < limit:
+                continue
+            symbols[k], symbols[j] = piece, ""
+            right = after[k] = after[j]
+            if right >= 0:
+                before[right] = k
+                longer = piece + symbols[right]
+                if longer in order:
+                    heappush(agenda, (order[longer], k, longer))
+            left = before[k]
+            if left >= 0:
+                longer = symbols[left] + piece
+                if longer in order:
+                    heappush(agenda, (order[longer], left, longer))
+        return [s for s in symbols if s]
+
     def encode(self, text: str, key: int, seed: int = 0, dropout: float = DROPOUT) -> list[int]:
         """Ids of a text. key: which of the KEYS segmentations."""
-        known = self.known[key]
-        if len(known) > REMEMBERED:
-            known.clear()
+        if len(self.known[key]) > REMEMBERED:
+            self.known[key], self.older[key] = {}, self.known[key]
+        known, older = self.known[key], self.older[key]
         out: list[int] = []
         for unit in _UNIT.findall(text):
             ids = known.get(unit)
             if ids is None:
-                ids = self.segment(unit, (seed * KEYS + key) & _ALL, dropout)
-                if len(unit) < 64:
+                ids = older.get(unit) or self.segment(unit, (seed * KEYS + key) & _ALL, dropout)
+                if len(unit) <= SHORT:
                     known[unit] = ids
             out += ids
         return out
