@@ -28,15 +28,16 @@ from pyspark.sql import Column, DataFrame
 
 MARK = "▁"
 DROPOUT = 0.1
-#: Documents are dealt to so many keys; a worker remembers units by key.
-KEYS = 2
-#: Units that a worker remembers by key, in two generations: the old one goes when the young one is full.
-REMEMBERED = 150_000
+#: Documents are dealt to so many keys.  Units of up to VARIED characters follow their document's key, so common words
+#: vary between documents; longer ones, most of which are rare, follow the seed alone and so are worked out once.
+KEYS = 4
+VARIED = 6
+#: Units that a worker remembers, in two generations: the old one goes when the young one is full.
+REMEMBERED = 300_000
 #: Longer units aren't remembered.
 SHORT = 48
 
 _UNIT = re.compile(r"\n| *[^ \n]+| +")
-_ALL = (1 << 64) - 1
 
 
 class Pieces:
@@ -59,8 +60,9 @@ class Pieces:
                 self.bytes[i] = piece.replace(MARK, " ").encode()
         self.byte_ids = byte_ids
         self.salt = {piece: xxhash.xxh32_intdigest(piece) for piece in self.order}
-        self.known: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
-        self.older: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
+        self.known: dict[str, tuple[int, ...]] = {}
+        self.older: dict[str, tuple[int, ...]] = {}
+        self.varied: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
 
     def segment(self, unit: str, key: int, dropout: float) -> tuple[int, ...]:
         """Ids of one unit."""
@@ -116,16 +118,21 @@ class Pieces:
 
     def encode(self, text: str, key: int, seed: int = 0, dropout: float = DROPOUT) -> list[int]:
         """Ids of a text. key: which of the KEYS segmentations."""
-        if len(self.known[key]) > REMEMBERED:
-            self.known[key], self.older[key] = {}, self.known[key]
-        known, older = self.known[key], self.older[key]
+        if len(self.known) > REMEMBERED:
+            self.known, self.older = {}, self.known
+        if len(self.varied[key]) > REMEMBERED:
+            self.varied[key] = {}
+        known, older, varied = self.known, self.older, self.varied[key]
         out: list[int] = []
         for unit in _UNIT.findall(text):
-            ids = known.get(unit)
+            ids = varied.get(unit) or known.get(unit)
             if ids is None:
-                ids = older.get(unit) or self.segment(unit, (seed * KEYS + key) & _ALL, dropout)
-                if len(unit) <= SHORT:
-                    known[unit] = ids
+                if len(unit) <= VARIED:
+                    ids = varied[unit] = self.segment(unit, seed * (KEYS + 1) + 1 + key, dropout)
+                else:
+                    ids = older.get(unit) or self.segment(unit, seed * (KEYS + 1), dropout)
+                    if len(unit) <= SHORT:
+                        known[unit] = ids
             out += ids
         return out
 
