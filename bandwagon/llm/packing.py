@@ -148,8 +148,13 @@ def best_fit(stock: dict[int, int], size: int) -> list[tuple[int, Filling]]:
     return [(n, tuple(sorted(Counter(items).items(), reverse=True))) for group in open_.values() for n, items in group]
 
 
-def fillings(stock: Stock, gap: int, most: int = 4, steps: int = 3000) -> list[tuple[int, tuple[int, ...]]]:
-    """Undominated ways to fill ``gap`` from the stock, least waste first: (waste, lengths)."""
+#: Steps of the search: in all, and for the fillings of one sequence.  They bound its time, not what it packs.
+SEARCH_STEPS = 1_500_000
+FILLING_STEPS = 400
+
+
+def fillings(stock: Stock, gap: int, most: int = 4, steps: int = FILLING_STEPS) -> tuple[list[tuple[int, tuple[int, ...]]], int]:
+    """Undominated ways to fill ``gap`` from the stock, least waste first: (waste, lengths); and the steps taken."""
     found: dict[tuple[int, ...], int] = {}
     left = [steps]
     lengths, count = stock.lengths, stock.count
@@ -163,15 +168,11 @@ def fillings(stock: Stock, gap: int, most: int = 4, steps: int = 3000) -> list[t
         return k > 0 and lengths[k - 1] >= pair and count[lengths[k - 1]] > items.count(lengths[k - 1])
 
     def go(gap: int, top: int, items: tuple[int, ...]) -> bool:
-        """True: enough exact fillings are known."""
+        """True: enough exact fillings are known, or the steps are used up."""
         left[0] -= 1
         k = bisect_right(lengths, min(gap, top))
-        if not gap or not k:
-            if not dominated(items, gap):
-                found.setdefault(items, gap)
-            return sum(not w for w in found.values()) >= most
         if left[0] < 0:
-            while gap and k:  # out of steps: the greedy end of this branch
+            while gap and k:  # the greedy end of this branch
                 x = lengths[k - 1]
                 if count[x] > items.count(x):
                     items, gap = (*items, x), gap - x
@@ -180,47 +181,67 @@ def fillings(stock: Stock, gap: int, most: int = 4, steps: int = 3000) -> list[t
                     k -= 1
             found.setdefault(items, gap)
             return True
+        if gap <= top and gap in count and count[gap] > items.count(gap):  # one piece closes the gap
+            found.setdefault((*items, gap), 0)
+            return sum(not w for w in found.values()) >= most
         tried = False
         for i in range(k - 1, -1, -1):
             x = lengths[i]
             if count[x] <= items.count(x):
                 continue
-            if tried and i and len(items) > 3 and gap - x > lengths[i - 1] * 4:
-                break
             tried = True
             if go(gap - x, x, (*items, x)):
                 return True
-        if not tried:
+        if not tried and not dominated(items, gap):
             found.setdefault(items, gap)
         return False
 
     go(gap, gap, ())
-    return sorted(((w, items) for items, w in found.items()), key=lambda f: (f[0], len(f[1])))[:most]
+    return sorted(((w, items) for items, w in found.items()), key=lambda f: (f[0], len(f[1])))[:most], steps - left[0]
+
 
+def complete_bins(counts: dict[int, int], size: int = SEQUENCE, steps: int = SEARCH_STEPS) -> list[tuple[int, Filling]]:
+    """(times, filling) for all pieces; as few sequences as the search finds, and never more than best fit needs.
 
-def complete_bins(counts: dict[int, int], size: int = SEQUENCE, nodes: int = 20_000) -> list[tuple[int, Filling]]:
-    """(times, filling) for all pieces; as few sequences as the search finds, and never more than best fit needs."""
+    A filling is used as often as the stock allows while the waste stays within what a better solution may waste.
+    When the steps run out, best fit packs what is left of the branch at hand.
+    """
     total = sum(x * c for x, c in counts.items())
     least = -(-total // size)
     best = best_fit(counts, size)
     bins = sum(n for n, _ in best)
     if bins == least:
         return best
-    stock, path, budget = Stock(counts), [], nodes
-    branches: list[list[tuple[int, tuple[int, ...]]]] = []
+    stock, path = Stock(counts), []
     wasted, used = 0, 0
 
     def options() -> list:
+        nonlocal steps
         x = stock.lengths[-1]
         stock.take(((x, 1),), 1)
-        out = [(w, (x, *rest)) for w, rest in fillings(stock, size - x)]
+        found, n = fillings(stock, size - x)
         stock.give(((x, 1),), 1)
-        return out[::-1]
-
-    branches.append(options() if stock.lengths else [])
-    while branches and budget:
-        budget -= 1
+        steps -= n
+        return [(w, (x, *rest)) for w, rest in found][::-1]
+
+    def finish() -> None:
+        """The path, and best fit for the rest."""
+        nonlocal best, bins
+        rest = best_fit(stock.count, size)
+        n = used + sum(t for t, _ in rest)
+        if n < bins:
+            best, bins = [(t, f) for t, f, _ in path] + rest, n
+
+    branches = [options()]
+    deepest = 0
+    while branches and bins > least:
+        if steps < 0:
+            finish()
+            break
         if not branches[-1]:
+            if len(path) > deepest:  # the waste is used up here: a solution may still be close
+                deepest = len(path)
+                finish()
             branches.pop()
             if path:
                 times, filling, waste = path.pop()
@@ -230,9 +251,10 @@ def complete_bins(counts: dict[int, int], size: int = SEQUENCE, nodes: int = 20_
         waste, items = branches[-1].pop()
         filling = tuple(sorted(Counter(items).items(), reverse=True))
         times = min(stock.count[x] // k for x, k in filling)
-        if times > 1 and waste:
-            times = 1 if waste * times + wasted >= (bins - 1) * size - total else times
-        if wasted + waste * times > (bins - 1) * size - total:  # no better solution lies this way
+        spare = (bins - 1) * size - total - wasted
+        if waste:
+            times = min(times, spare // waste)
+        if times < 1:  # no better solution lies this way
             continue
         stock.take(filling, times)
         path.append((times, filling, waste))
@@ -240,10 +262,7 @@ def complete_bins(counts: dict[int, int], size: int = SEQUENCE, nodes: int = 20_
         if stock.lengths:
             branches.append(options())
         else:
-            if used < bins:
-                best, bins = [(t, f) for t, f, _ in path], used
-            if bins == least:
-                break
+            best, bins = [(t, f) for t, f, _ in path], used
             branches.append([])
     return best
 

@@ -192,7 +192,7 @@ def test_bins_are_valid_and_never_worse_than_best_fit(seed):
     rng = random.Random(seed)
     low, high, n = rng.choice([(1, 2047, 300), (300, 1100, 60), (600, 1100, 40), (1, 60, 3000), (500, 900, 31), (2048, 2048, 5)])
     counts = Counter(rng.randint(low, high) for _ in range(n))
-    got = packing.complete_bins(counts, nodes=3000)
+    got = packing.complete_bins(counts)
     used = Counter()
     for times, filling in got:
         assert sum(x * k for x, k in filling) <= 2048
