@@ -305,3 +305,31 @@ def _(spark, d):
     v = vectors(spark, d)
     one = F.broadcast(v.where("item_id = 0").select(F.col("tokens").alias("q")))
     return v.crossJoin(one).select(F.col("item_id").alias("vec_id"), F.round(D.dot(F.col("tokens"), F.col("q")), 5).alias("dot"), F.round(D.norm(F.col("tokens")), 5).alias("norm"))
+
+
+@R("vector_cosine", "SELECT a.vec_id, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS cosine FROM embeddings a, (SELECT embedding FROM embeddings WHERE vec_id = 1) b")
+def _(spark, d):
+    v = vectors(spark, d)
+    one = F.broadcast(v.where("item_id = 1").select(F.col("tokens").alias("q")))
+    return v.crossJoin(one).select(F.col("item_id").alias("vec_id"), F.round(D.cosine(F.col("tokens"), F.col("q")), 5).alias("cosine"))
+
+
+@R("user_day_clusters")
+def _(spark, d):
+    """User-days as sets of event types and hours, clustered by shortlists."""
+    e = table(spark, d, "events").select(F.xxhash64("user_id", F.col("ts").cast("date")).alias("item_id"), F.explode(F.array("event_type", F.concat(F.lit("h"), F.hour("ts").cast("string")))).alias("token"))
+    return ShortlistClustering(20, bands=10, rows=2, max_iter=3, problem=Presence()).fit(I.set_items(e, "item_id", "token")).labels
+
+
+@R("co_group_labels", "SELECT o_custkey % 50 AS k, count(*) AS n FROM orders GROUP BY 1")
+def _(spark, d):
+    """Cogrouped Python over two tables by one bounded key."""
+    import pandas as pd
+
+    o = table(spark, d, "orders").select((F.col("o_custkey") % 50).alias("k"), "o_orderkey")
+    c = table(spark, d, "customer").select((F.col("c_custkey") % 50).alias("k"), "c_custkey")
+
+    def count(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
+        return pd.DataFrame({"k": left.k.head(1), "n": [len(left)] * min(len(left), 1)})
+
+    return o.groupBy("k").cogroup(c.groupBy("k")).applyInPandas(count, "k long, n long")

@@ -12,6 +12,7 @@ from bandwagon.functions import theory
 from bandwagon.operators import assign, centroids, index, metrics, planted, textprep
 from bandwagon.operators.items import ItemSpec, categorical_items, set_items
 from bandwagon.plans.clustering import ExhaustiveClustering, ShortlistClustering
+from bandwagon.plans.planner import choose
 from bandwagon.plans.problem import Categorical
 from bandwagon.sources.tables import table, written
 
@@ -331,6 +332,27 @@ for name, form in {"exhaustive_assign": "match", "exhaustive_dense": "dense", "e
         return Categorical(form=form).full_search(items, written(centroids.seed_random(items, K), "modes"), None)
 
 
+@R("shortlist_recompute", f"{ONE} SELECT item_id, list_sort(list(cluster_id)) AS candidates FROM {shortlist_sql('label_0')} GROUP BY 1")
+def _(spark, d):
+    """The query as it is written, with signatures made anew, instead of bands that were written once: the same answer."""
+    items, _, labels = seeded(spark, d)
+    return index.shortlists(bucketed(items), index.label_index(bucketed(items), labels), labels)
+
+
+@R("packed_bucket_index", f"{ONE} SELECT band, bucket, cluster_id, count(*) AS members FROM br JOIN label_0 USING (item_id) GROUP BY 1, 2, 3")
+def _(spark, d):
+    items, _, labels = seeded(spark, d)
+    signed = H.signatures(items.select("item_id", "tokens"), H.AffineFamily(B * ROWS))
+    return index.packed_index(written(index.packed_bands(signed, B, ROWS), "bands"), labels)
+
+
+@R("planner_choice")
+def _(spark, d):
+    """What the planner takes for these items."""
+    c = choose(part_items(spark, d), K)
+    return spark.createDataFrame([(c.form, c.bands, c.rows, c.salts, c.expected_cluster_probability)], "form string, bands int, rows int, salts int, probability double")
+
+
 @R("random_shortlist")
 def _(spark, d):
     items, modes, labels = seeded(spark, d)

@@ -6,6 +6,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 from pyspark.sql.functions import pandas_udf, udtf
 
 from bandwagon.functions.hashing import AffineFamily, affine_minima, md5_int
@@ -38,14 +39,14 @@ def nearest_mode_udf(spark: SparkSession, modes: DataFrame):
     return nearest
 
 
-@pandas_udf("double")
+@pandas_udf(T.DoubleType())
 def purity_agg(cluster: pd.Series, truth: pd.Series) -> float:
     """Purity of one group of rows as a grouped aggregate."""
     cells = pd.crosstab(cluster, truth)
     return float(cells.max(axis=1).sum() / max(len(cluster), 1))
 
 
-@udtf(returnType="band int, bucket bigint")
+@udtf(returnType=T.StructType([T.StructField("band", T.IntegerType()), T.StructField("bucket", T.LongType())]))
 class BandRows:
     """band_rows(tokens, b, r): the buckets of one item, for LATERAL in SQL."""
 

@@ -47,14 +47,23 @@ def votes(items: DataFrame, labels: DataFrame, tokens: str = "tokens") -> DataFr
     return rows.select("cluster_id", F.posexplode("t").alias("pos", "token")).groupBy("cluster_id", "pos", "token").agg(F.count(F.lit(1)).alias("votes"))
 
 
-def apply_vote_delta(old: DataFrame, moved: DataFrame) -> DataFrame:
-    """Votes after moves.  moved: item tokens ``t`` with old_cluster and new_cluster; only these are exploded."""
+def vote_delta(moved: DataFrame) -> DataFrame:
+    """Signed votes of moves.  moved: item tokens ``t`` with old_cluster and new_cluster; only these are exploded."""
     out = moved.select(F.col("old_cluster").alias("cluster_id"), F.lit(-1).cast("long").alias("votes"), F.posexplode("t").alias("pos", "token"))
     into = moved.select(F.col("new_cluster").alias("cluster_id"), F.lit(1).cast("long").alias("votes"), F.posexplode("t").alias("pos", "token"))
-    signed = old.select("cluster_id", "pos", "token", "votes").unionByName(out.select("cluster_id", "pos", "token", "votes")).unionByName(into.select("cluster_id", "pos", "token", "votes"))
+    signed = out.unionByName(into).groupBy("cluster_id", "pos", "token").agg(F.sum("votes").alias("votes"))
+    return signed.select("cluster_id", "pos", "token", "votes")
+
+
+def summed_votes(signed: DataFrame) -> DataFrame:
     return signed.groupBy("cluster_id", "pos", "token").agg(F.sum("votes").alias("votes")).where("votes > 0")
 
 
+def apply_vote_delta(old: DataFrame, moved: DataFrame) -> DataFrame:
+    """Votes after moves."""
+    return summed_votes(old.select("cluster_id", "pos", "token", "votes").unionByName(vote_delta(moved)))
+
+
 def modes_from_votes(counted: DataFrame) -> DataFrame:
     """cluster_id, mode."""
     best = counted.groupBy("cluster_id", "pos").agg(F.min(F.struct((-F.col("votes")).alias("order"), F.col("token").isNull().alias("last"), "token")).alias("x"))

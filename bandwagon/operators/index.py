@@ -21,8 +21,18 @@ def band_rows(items: DataFrame, family: Family, b: int, r: int, tokens: str = "t
 
 def from_signatures(signed: DataFrame, b: int, r: int) -> DataFrame:
     """The first b * r minima of longer signatures serve as well."""
-    found = signed.where("signature is not null").select("item_id", F.explode(bands(F.col("signature"), b, r)).alias("x"))
-    return found.select("item_id", "x.band", "x.bucket")
+    return packed_bands(signed, b, r).select("item_id", F.explode("buckets").alias("x")).select("item_id", "x.band", "x.bucket")
+
+
+def packed_bands(signed: DataFrame, b: int, r: int) -> DataFrame:
+    """item_id, buckets (an array of band and bucket): one row an item."""
+    return signed.where("signature is not null").select("item_id", bands(F.col("signature"), b, r).alias("buckets"))
+
+
+def packed_index(packed: DataFrame, labels: DataFrame) -> DataFrame:
+    """label_index from packed rows: the join with the labels moves one row an item instead of one a band."""
+    rows = packed.join(labels.select("item_id", "cluster_id"), "item_id").select("cluster_id", F.explode("buckets").alias("x"))
+    return rows.groupBy("x.band", "x.bucket", "cluster_id").agg(F.count(F.lit(1)).alias("members"))
 
 
 def label_index(rows: DataFrame, labels: DataFrame) -> DataFrame:

@@ -125,7 +125,7 @@ class ShortlistClustering(ExhaustiveClustering):
     refresh_after_seed: recompute modes before the first shortlist pass (else that pass can't move anything).
     seed_pass: "full" (exact), or "bucket_vote" (approximate, by its own name): a full search for a hash sample of
     1/``sample`` of the items, and for the others among the clusters of their buckets.
-    update: "full" recounts all votes, "delta" only those of moved items.
+    update: "full" recounts all votes, "delta" adds those of moved items and remakes only the modes of clusters that they left or joined.
     skip_clean: only items of changed buckets or changed candidate modes are looked at again; exact.
     """
 
@@ -153,8 +153,8 @@ class ShortlistClustering(ExhaustiveClustering):
         alone = rest.join(pairs.select("item_id").distinct(), "item_id", "left_anti")
         return first.unionByName(near).unionByName(self.problem.full_search(alone, modes, None))
 
-    def _pass(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame) -> DataFrame:
-        pairs = index.shortlist_pairs(rows, index.label_index(rows, labels))
+    def _pass(self, items: DataFrame, rows: DataFrame, packed: DataFrame, labels: DataFrame, modes: DataFrame) -> DataFrame:
+        pairs = index.shortlist_pairs(rows, index.packed_index(packed, labels))
         return assign.assign_pairs(items, pairs, labels, modes, self.problem.distance)
 
     def _blocked(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, blocks: int) -> DataFrame:
@@ -208,19 +208,27 @@ class ShortlistClustering(ExhaustiveClustering):
     def fit(self, items: DataFrame) -> ClusterModel:
         t = time.perf_counter()
         items = written(items.select("item_id", "tokens"), "items")
-        rows = written(index.from_signatures(self.problem.signatures(items, self.bands * self.rows, self.seed), self.bands, self.rows), "band-rows")
+        signed = self.problem.signatures(items, self.bands * self.rows, self.seed)
+        packed = written(index.packed_bands(signed, self.bands, self.rows), "bands")
+        rows = packed.select("item_id", F.explode("buckets").alias("x")).select("item_id", "x.band", "x.bucket")
         modes = self.start(items)
         labels = written(self._seed_pass(items, modes, rows), "labels")
         row = labels.agg(F.count(F.lit(1)).alias("n"), F.sum("distance").alias("cost")).first()
         n = row.n
         trace = [(self.name, 0, time.perf_counter() - t, n, n * self.k, float(self.k), float(row.cost or 0))]
         counted = written(centroids.votes(items, labels), "votes") if self.update == "delta" else None
+        touched = None  # clusters whose votes have changed since the modes were made
         state = None  # for skip_clean: the modes and pairs of the pass before
         for i in range(1, self.max_iter + 1):
             t = time.perf_counter()
             old_modes = modes
             if i > 1 or self.refresh_after_seed:
-                fresh = centroids.modes_from_votes(counted) if counted is not None else self.problem.update(items, labels)
+                if counted is None:
+                    fresh = self.problem.update(items, labels)
+                elif touched is None:
+                    fresh = centroids.modes_from_votes(counted)
+                else:
+                    fresh = centroids.modes_from_votes(centroids.summed_votes(counted.join(touched, "cluster_id", "left_semi")))
                 modes = written(centroids.kept_when_empty(fresh, modes), "modes")
             if self.refresh == "immediate":
                 new = self._immediate(items, rows, labels, modes)
@@ -229,12 +237,16 @@ class ShortlistClustering(ExhaustiveClustering):
             elif self.skip_clean and state is not None:
                 new = self._dirty_pass(items, rows, labels, modes, old_modes, state)
             else:
-                new = self._pass(items, rows, labels, modes)
+                new = self._pass(items, rows, packed, labels, modes)
             new = written(new, "labels")
             row = new.agg(F.count_if(F.col("cluster_id") != F.col("old")).alias("moves"), F.sum("distance").alias("cost"), F.sum("candidates").alias("c")).first()
             if counted is not None and row.moves:
                 moved = new.where("cluster_id <> old").select("item_id", F.col("old").alias("old_cluster"), F.col("cluster_id").alias("new_cluster"))
-                counted = written(centroids.apply_vote_delta(counted, items.select("item_id", F.col("tokens").alias("t")).join(moved, "item_id")), "votes")
+                delta = written(centroids.vote_delta(items.select("item_id", F.col("tokens").alias("t")).join(moved, "item_id")), "votes")
+                counted = counted.unionByName(delta)  # one more small table a pass; the first count is never written again
+                touched = delta.select("cluster_id").distinct()
+            elif counted is not None:
+                touched = labels.select("cluster_id").where("false")
             state = (labels, new)
             labels = new.select("item_id", "cluster_id", "distance")
             trace.append((self.name, i, time.perf_counter() - t, row.moves, row.c, row.c / max(n, 1), float(row.cost or 0)))
