@@ -14,7 +14,7 @@ from bandwagon.llm._tables import free_name, table, written
 from bandwagon.llm.queries import TRAINING_ROWS, vocabulary
 
 #: A document stays if its leading language has at least this share of it.
-LEAST_SHARE = 0.5
+LEAST_SHARE = 0.4
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
