@@ -17,7 +17,7 @@ from bandwagon.sources.tables import fits_broadcast
 
 Distance = Callable[[Column, Column], Column]
 
-#: Largest broadcast of centroids: clusters x attributes x 8 bytes.
+#: Largest broadcast of centroids: clusters x attributes x 8 bytes for codes, 64 for strings.
 BROADCAST_BYTES = 256 << 20
 
 
@@ -60,7 +60,8 @@ def assign_exhaustive(items: DataFrame, centroids: DataFrame, labels: DataFrame
     """
     rows = centroids.select("cluster_id", "mode").orderBy("cluster_id")
     width = centroids.select(F.size("mode").alias("n"), F.lit(1).alias("one")).groupBy("one").agg(F.max("n").alias("n"), F.count("one").alias("k")).first()
-    if width is None or width.k * max(width.n, 1) * 8 > BROADCAST_BYTES:
+    cell = 8 if centroids.schema["mode"].dataType.elementType.typeName() in ("long", "integer") else 64  # bytes, at most
+    if width is None or width.k * max(width.n, 1) * cell > BROADCAST_BYTES:
         return assign_by_postings(items, centroids, labels)
     table = rows.toArrow()  # bounded by the check above
     ids = table.column("cluster_id").to_numpy()
