@@ -288,10 +288,13 @@ def pack(docs: DataFrame, doc_id: Column, text: Column, path: str, size: int = S
     pieces = pieces.withColumn("__bucket", F.pmod(F.xxhash64("doc_id", "piece", "ids_crc32"), F.lit(RANK_BUCKETS)).cast("int"))
     counts = written(pieces.groupBy("length", "__bucket").agg(F.count(F.lit(1)).alias("n")), "lengths")  # at most size * RANK_BUCKETS rows
     histogram = {r.length: r.n for r in counts.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most size rows
-    before = counts.withColumn("__before", F.sum("n").over(Window.partitionBy("length").orderBy("__bucket")) - F.col("n")).drop("n")
+    # one row a length, with the pieces in earlier buckets: at most size rows of RANK_BUCKETS numbers are broadcast
+    earlier = lambda b: F.aggregate(F.filter("found", lambda f: f["__bucket"] < b), F.lit(0).cast("long"), lambda n, f: n + f.n)
+    found = counts.groupBy("length").agg(F.collect_list(F.struct("__bucket", "n")).alias("found"))
+    before = written(found.select("length", F.transform(F.sequence(F.lit(0), F.lit(RANK_BUCKETS - 1)), earlier).alias("__before")), "ranks")
     slots = spark.createDataFrame(places(complete_bins(histogram, size)), "length long, __from long, __to long, __sequence long, __offset long, __each long")
     ranked = pieces.withColumn("__row", F.row_number().over(Window.partitionBy("length", "__bucket").orderBy("doc_id", "piece", "ids_crc32")))
-    ranked = ranked.join(F.broadcast(before), ["length", "__bucket"]).withColumn("__rank", F.col("__before") + F.col("__row") - 1)
+    ranked = ranked.join(F.broadcast(before), "length").withColumn("__rank", F.element_at("__before", F.col("__bucket") + 1) + F.col("__row") - 1)
     at = F.col("__rank") - F.col("__from")
     return (
         ranked.join(F.broadcast(slots.withColumnRenamed("length", "__length")), (F.col("length") == F.col("__length")) & (F.col("__rank") >= F.col("__from")) & (F.col("__rank") < F.col("__to")))
