@@ -183,7 +183,8 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     members = written(banded.join(shared, "key"), "members")
     degrees = members.groupBy("rep").agg(F.sum("n").alias("degree"))
     ranked = members.join(degrees, "rep").groupBy("key").agg(F.max(F.struct("degree", (-F.col("rep")).alias("rep"))).alias("c"))
-    stars = members.join(ranked.select("key", (-F.col("c.rep")).alias("centre")), "key").where("rep <> centre").groupBy("rep", "centre").agg(F.count(F.lit(1)).alias("n"))
+    centres = written(ranked.select("key", (-F.col("c.rep")).alias("centre")), "centres")  # so that the join below can split hot keys
+    stars = members.join(centres, "key").where("rep <> centre").groupBy("rep", "centre").agg(F.count(F.lit(1)).alias("n"))
     best = stars.groupBy("rep").agg(F.max(F.struct("n", (-F.col("centre")).alias("c"))).alias("x")).select(F.col("rep").alias("a"), (-F.col("x.c")).alias("b"))
     texts = written(narrow.join(degrees.select(F.col("rep").alias("id")), "id", "left_semi"), "texts")
     planes = classes.select("rep", "low", "high", "n_shingles")
@@ -198,6 +199,7 @@ def near_duplicates(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     roots = members.select("key", "rep").join(labels.withColumnRenamed("node", "rep"), "rep", "left").select("key", "rep", F.coalesce("root", "rep").alias("root"))
     placed = written(roots.join(labels.groupBy("root").agg(F.count(F.lit(1)).alias("size")), "root", "left").select("key", "rep", "root", F.coalesce("size", F.lit(1)).alias("size")), "placed")
     mixed = placed.groupBy("key").agg(F.min("root").alias("x"), F.max("root").alias("y"), F.max(F.struct("size", (-F.col("root")).alias("r"))).alias("top")).where("x <> y").select("key", "top")
+    mixed = written(mixed, "mixed")
     open_ = written(placed.join(mixed, "key").join(planes, "rep"), "open")
     hubs = open_.groupBy("rep").agg(F.max("top").alias("top"), F.first("root").alias("root"), F.first("n_shingles").alias("n_shingles"), *(F.first(c).alias(c) for c in ("low", "high"))).withColumn("hub", -F.col("top.r")).drop("top")
     open_rows = written(hubs, "hubs")
