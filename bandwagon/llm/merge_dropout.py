@@ -34,8 +34,13 @@ KEYS = 4
 VARIED = 6
 #: Units that a worker remembers, in two generations: the old one goes when the young one is full.
 REMEMBERED = 300_000
-#: Longer units aren't remembered.
+#: Longer units are segmented one by one.
 SHORT = 48
+#: Texts whose units are worked out together, in characters.
+TOGETHER = 1 << 20
+
+NONE = np.iinfo(np.int32).max
+_SPREAD = 0x9E3779B97F4A7C15
 
 _UNIT = re.compile(r"\n| *[^ \n]+| +")
 
@@ -63,6 +68,111 @@ class Pieces:
         self.known: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}
         self.varied: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
+        self._tables(n)
+
+    def _tables(self, n: int) -> None:
+        """What the vectorised form reads: ids of single characters, and an open hash table from pairs of ids to merges.
+
+        A character without a piece is -(code point + 2); -1 is padding.
+        """
+        ranked = sorted(self.order, key=self.order.get)
+        self.rank_id = np.array([self.ids[x] for x in ranked], np.int32)
+        self.rank_salt = np.array([self.salt[x] for x in ranked], np.uint64)
+        self.char_id = -(np.arange(0x110000, dtype=np.int32) + 2)
+        for piece, i in self.ids.items():
+            if len(piece) == 1 and piece != MARK:
+                self.char_id[ord(piece)] = i
+        self.char_id[32] = self.ids.get(MARK, -34)
+        self.width = n
+        pairs = {self.ids[x[:k]] * n + self.ids[x[k:]]: r for r, x in enumerate(ranked) for k in range(1, len(x)) if x[:k] in self.ids and x[k:] in self.ids}
+        self.slots = max(10, (8 * len(pairs)).bit_length())
+        self.pair_keys = np.full(1 << self.slots, -1, np.int64)
+        self.pair_rank = np.full(1 << self.slots, NONE, np.int32)
+        for key, r in pairs.items():
+            at = key * _SPREAD % (1 << 64) >> 64 - self.slots
+            while self.pair_keys[at] >= 0:
+                at = (at + 1) % (1 << self.slots)
+            self.pair_keys[at], self.pair_rank[at] = key, r
+
+    def _candidates(self, left: np.ndarray, right: np.ndarray, place: np.ndarray, base: np.ndarray, limit: int) -> np.ndarray:
+        """Rank of each pair's merge; NONE without one, or where it is skipped."""
+        out = np.full(len(left), NONE, np.int32)
+        todo = np.flatnonzero((left >= 0) & (right >= 0))
+        keys = left[todo].astype(np.int64) * self.width + right[todo]
+        at = (keys.astype(np.uint64) * np.uint64(_SPREAD) >> np.uint64(64 - self.slots)).astype(np.int64)
+        while len(todo):
+            there = self.pair_keys[at]
+            hit = there == keys
+            out[todo[hit]] = self.pair_rank[at[hit]]
+            on = ~hit & (there >= 0)
+            todo, keys, at = todo[on], keys[on], (at[on] + 1) % len(self.pair_keys)
+        if limit:
+            some = np.flatnonzero(out != NONE)
+            h = (base[some] + place[some].astype(np.uint64) * np.uint64(0x9E3779B1)) ^ self.rank_salt[out[some]]
+            out[some[(h * np.uint64(0x85EBCA6B) >> np.uint64(11) & np.uint64(0xFFFFFF)) < limit]] = NONE
+        return out
+
+    def segment_many(self, units: list[str], keys: list[int], dropout: float) -> list[tuple[int, ...]]:
+        """segment() for many units at once, as array steps over all of them: one merge of each unit a round."""
+        out: list[tuple[int, ...]] = [()] * len(units)
+        limit = int(dropout * (1 << 24))
+        groups: dict[int, list[int]] = {}
+        for k, u in enumerate(units):
+            n = len(u)
+            groups.setdefault(8 if n <= 8 else 12 if n <= 12 else 20 if n <= 20 else SHORT if n <= SHORT else 0, []).append(k)
+        for k in groups.pop(0, []):
+            out[k] = self.segment(units[k], keys[k], dropout)
+        for width, members in groups.items():
+            for start in range(0, len(members), 20_000):
+                part = members[start : start + 20_000]
+                for k, ids in zip(part, self._rounds([units[k] for k in part], [keys[k] for k in part], width, limit), strict=True):
+                    out[k] = ids
+        return out
+
+    def _rounds(self, units: list[str], keys: list[int], width: int, limit: int) -> list[tuple[int, ...]]:
+        n = len(units)
+        out: list[tuple[int, ...]] = [()] * n
+        base = np.array([xxhash.xxh32_intdigest(u, k & 0xFFFFFFFF) for u, k in zip(units, keys, strict=True)], np.uint64)
+        points = np.array(units, f"<U{width}").view(np.uint32).reshape(n, width)
+        columns = np.arange(width)
+        symbols = np.where(columns < np.array([len(u) for u in units])[:, None], self.char_id[points], -1).astype(np.int32)
+        places = np.tile(columns, (n, 1))
+        spread = lambda x: np.repeat(x, width - 1)
+        agenda = self._candidates(symbols[:, :-1].ravel(), symbols[:, 1:].ravel(), places[:, :-1].ravel(), spread(base), limit).reshape(n, width - 1)
+        live = np.arange(n)
+        while len(live):
+            k = agenda.argmin(1)
+            rows = np.arange(len(live))
+            best = agenda[rows, k]
+            over = best == NONE
+            if over.any():
+                for i, row in zip(live[over].tolist(), symbols[over].tolist(), strict=True):
+                    out[i] = self._ids(row)
+                on = ~over
+                live, symbols, places, agenda, base, k, best = live[on], symbols[on], places[on], agenda[on], base[on], k[on], best[on]
+                rows = np.arange(len(live))
+                if not len(live):
+                    break
+            symbols[rows, k] = self.rank_id[best]
+            take = np.minimum(columns + (columns > k[:, None]), width - 1)
+            symbols, places = np.take_along_axis(symbols, take, 1), np.take_along_axis(places, take, 1)
+            symbols[:, -1] = -1
+            take = np.minimum(columns[:-1] + (columns[:-1] >= k[:, None]), width - 2)
+            agenda = np.take_along_axis(agenda, take, 1)
+            agenda[:, -1] = NONE
+            for shift in (-1, 0):
+                at = k + shift
+                some = np.flatnonzero((at >= 0) & (at < width - 1))
+                c = at[some]
+                agenda[some, c] = self._candidates(symbols[some, c], symbols[some, c + 1], places[some, c], base[some], limit)
+        return out
+
+    def _ids(self, row: list[int]) -> tuple[int, ...]:
+        """Ids of a row of symbols up to its padding; characters without a piece become bytes."""
+        ids = tuple(row[: row.index(-1)] if row[-1] == -1 else row)
+        if ids and min(ids) < 0:
+            return tuple(x for i in ids for x in ([i] if i >= 0 else [self.byte_ids[b] for b in chr(-i - 2).encode()]))
+        return ids
 
     def segment(self, unit: str, key: int, dropout: float) -> tuple[int, ...]:
         """Ids of one unit."""
@@ -118,22 +228,40 @@ class Pieces:
 
     def encode(self, text: str, key: int, seed: int = 0, dropout: float = DROPOUT) -> list[int]:
         """Ids of a text. key: which of the KEYS segmentations."""
+        return self.encode_many([text], [key], seed, dropout)[0]
+
+    def encode_many(self, texts: list[str], keys: list[int], seed: int = 0, dropout: float = DROPOUT) -> list[list[int]]:
+        """Ids of texts; units that aren't remembered are worked out together."""
         if len(self.known) > REMEMBERED:
             self.known, self.older = {}, self.known
-        if len(self.varied[key]) > REMEMBERED:
-            self.varied[key] = {}
-        known, older, varied = self.known, self.older, self.varied[key]
-        out: list[int] = []
-        for unit in _UNIT.findall(text):
-            ids = varied.get(unit) or known.get(unit)
-            if ids is None:
-                if len(unit) <= VARIED:
-                    ids = varied[unit] = self.segment(unit, seed * (KEYS + 1) + 1 + key, dropout)
+        known, older = self.known, self.older
+        for varied in self.varied:
+            if len(varied) > REMEMBERED:
+                varied.clear()
+        split = [_UNIT.findall(t) for t in texts]
+        fresh: dict[tuple[str, int], None] = {}
+        for units, key in zip(split, keys, strict=True):
+            varied = self.varied[key]
+            for u in set(units):
+                if u not in varied and u not in known:
+                    if len(u) > VARIED and (ids := older.get(u)):
+                        known[u] = ids
+                    else:
+                        fresh[u, key if len(u) <= VARIED else -1] = None
+        if fresh:
+            made = self.segment_many([u for u, _ in fresh], [seed * (KEYS + 1) + 1 + k for _, k in fresh], dropout)
+            for (u, k), ids in zip(fresh, made, strict=True):
+                if k < 0:
+                    known[u] = ids
                 else:
-                    ids = older.get(unit) or self.segment(unit, seed * (KEYS + 1), dropout)
-                    if len(unit) <= SHORT:
-                        known[unit] = ids
-            out += ids
+                    self.varied[k][u] = ids
+        out = []
+        for units, key in zip(split, keys, strict=True):
+            varied = self.varied[key]
+            ids: list[int] = []
+            for u in units:
+                ids += varied.get(u) or known[u]
+            out.append(ids)
         return out
 
     def decode(self, ids: list[int]) -> str:
@@ -147,13 +275,28 @@ def pieces(path: str, seed: int, dropout: float) -> Pieces:
     return Pieces(path)
 
 
+def _encoded(p: Pieces, batch: pa.RecordBatch, seed: int, dropout: float) -> Iterator[tuple[str, list[int]]]:
+    """(text, ids) of each row of (doc_id, text), in groups of about TOGETHER characters."""
+    texts: list[str] = []
+    keys: list[int] = []
+    size = 0
+    for d, t in zip(batch.column(0), batch.column(1), strict=True):
+        texts.append(t.as_py() or "")
+        keys.append(xxhash.xxh64_intdigest(str(d.as_py()), seed) % KEYS)
+        size += len(texts[-1])
+        if size > TOGETHER:
+            yield from zip(texts, p.encode_many(texts, keys, seed, dropout), strict=True)
+            texts, keys, size = [], [], 0
+    yield from zip(texts, p.encode_many(texts, keys, seed, dropout), strict=True)
+
+
 def encode_documents(docs: DataFrame, doc_id: Column, text: Column, path: str, seed: int = 0, dropout: float = DROPOUT) -> DataFrame:
     """doc_id and ids (array<int>)."""
 
     def encode(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         p = pieces(path, seed, dropout)
         for batch in batches:
-            ids = [p.encode(t or "", xxhash.xxh64_intdigest(str(d), seed) % KEYS, seed, dropout) for d, t in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True)]
+            ids = [x for _, x in _encoded(p, batch, seed, dropout)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids, pa.list_(pa.int32()))], names=["doc_id", "ids"])
 
     return docs.select(doc_id.cast("long").alias("doc_id"), text.alias("text")).mapInArrow(encode, "doc_id long, ids array<int>")
@@ -177,9 +320,7 @@ def round_trip(docs: DataFrame, doc_id: Column, text: Column, path: str, seed: i
         p = pieces(path, seed, dropout)
         for batch in batches:
             made = []
-            for d, t in zip(batch.column(0), batch.column(1), strict=True):
-                t = t.as_py() or ""
-                ids = p.encode(t, xxhash.xxh64_intdigest(str(d.as_py()), seed) % KEYS, seed, dropout)
+            for t, ids in _encoded(p, batch, seed, dropout):
                 back = p.decode(ids)
                 made.append((len(t), len(ids), zlib.crc32(np.array(ids, "<u4")), hashlib.sha256(back.encode()).hexdigest(), back == t))
             cols = list(zip(*made, strict=True)) or [[]] * 5

@@ -41,6 +41,13 @@ def test_round_trip_of_odd_texts(text):
         assert p.decode(p.encode(text, 1, 5, dropout)) == text
 
 
+def test_vectorised_form_equals_the_plain_one(documents):
+    p = merge_dropout.Pieces(vocabulary(PIECES))
+    units = sorted({u for r in documents.limit(60).collect() for u in merge_dropout._UNIT.findall(r.text)} | {"▁", " ▁x", "日本", "a\0", "\n", "  two", "ü" * 30, "é" * 60})
+    for dropout in (0.0, 0.1, 0.6, 1.0):
+        assert p.segment_many(units, [7] * len(units), dropout) == [p.segment(u, 7, dropout) for u in units]
+
+
 def test_keys_vary_and_repeat(documents):
     path = vocabulary(PIECES)
     run = lambda seed: {r.doc_id: r.ids for r in merge_dropout.encode_documents(documents, F.col("doc_id"), F.col("text"), path, seed).collect()}
