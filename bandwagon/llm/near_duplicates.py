@@ -274,7 +274,7 @@ def _near_hubs(rows: DataFrame, texts: DataFrame, p: Params) -> DataFrame:
 
 def _across(rows: DataFrame, p: Params) -> DataFrame:
     """Likely pairs of one bucket with different components and different hubs; few, and all confirmed on their texts."""
-    several = rows.groupBy("key").agg(F.min("hub").alias("x"), F.max("hub").alias("y")).where("x <> y").select("key")
+    several = written(rows.groupBy("key").agg(F.min("hub").alias("x"), F.max("hub").alias("y")).where("x <> y").select("key"), "several")
     rows = rows.join(several, "key")
     left = rows.select("key", F.col("root").alias("ra"), F.col("hub").alias("ha"), *_side("a"))
     right = rows.select(F.col("key").alias("k"), F.col("root").alias("rb"), F.col("hub").alias("hb"), *_side("b"))
