@@ -10,7 +10,7 @@ ones.  The trees are built in two steps so that the text itself is never sent:
 * Full depth.  Only windows below such nodes go on, dealt by the leading bits of a 96-bit digest of
   all their words, and each group finds the smallest doc_id below every deep node.
 
-What comes back to a document is one bit for each suffix it had sent.  Within a batch of documents a
+What comes back to a document is one bit for each suffix it had sent.  Within some megabytes of documents a
 window is sent once, from the smallest doc_id, so copies shrink before the shuffle.
 
 Defined results: null text has no words; texts shorter than a window stay whole; a null doc_id counts
@@ -228,8 +228,10 @@ def _collected(found: DataFrame, name: str) -> DataFrame:
 
 
 #: Suffix groups: at least so many, and one for each so many bytes of input.  A group then holds some tens of MB.
-LEAST_GROUPS = 24
+LEAST_GROUPS = 32
 BYTES_PER_GROUP = 64 << 20
+#: Chunks of about a megabyte that are sent together.
+CHUNKS = 8
 
 
 def groups_for(docs: DataFrame) -> int:
@@ -260,8 +262,9 @@ def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, sche
             for i, j, s in suffixes(batch.column(2), batch.column(3)):
                 rows.append(np.repeat(np.arange(i, j), np.diff(s.anchor_bounds)))
                 digests.append(s.anchors & np.uint64(0xFFFFFFFFFFFF0000))
-            if rows:
-                yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(digests), None, groups)))
+                if len(rows) == CHUNKS or j == batch.num_rows:
+                    yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(digests), None, groups)))
+                    rows, digests = [], []
 
     def send_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -272,8 +275,9 @@ def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, sche
                 rows.append(i + np.searchsorted(s.bounds, chosen, side="right") - 1)
                 main.append(a)
                 extra.append(b)
-            if rows:
-                yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(main), np.concatenate(extra), groups)))
+                if len(rows) == CHUNKS or j == batch.num_rows:
+                    yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(main), np.concatenate(extra), groups)))
+                    rows, main, extra = [], [], []
 
     def end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         at = len(cols)
