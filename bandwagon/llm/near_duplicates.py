@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from bandwagon.llm._tables import written
+from bandwagon.llm._tables import free_name, written
 from bandwagon.llm._words import Words, mix, text_chunks
 
 MINIMA = 256
@@ -283,5 +283,6 @@ def _across(rows: DataFrame, p: Params) -> DataFrame:
 
 def keep_first(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", p: Params = Params()) -> DataFrame:
     """docs without the documents that have a smaller one in their group; columns stay. Repeated rows of a kept id stay."""
-    gone = near_duplicates(docs, doc_id, text, p).where("not kept").select(F.col("doc_id").alias("__gone")).distinct().hint("shuffle_hash")
-    return docs.join(gone, F.col(f"`{doc_id}`") == F.col("__gone"), "left_anti")
+    other = free_name(docs, "__gone")
+    gone = near_duplicates(docs, doc_id, text, p).where("not kept").select(F.col("doc_id").alias(other)).distinct().hint("shuffle_hash")
+    return docs.join(gone, F.col(f"`{doc_id}`") == F.col(other), "left_anti")
