@@ -20,7 +20,6 @@ import re
 import zlib
 from collections.abc import Iterator
 from heapq import heapify, heappop, heappush
-from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -31,7 +30,7 @@ MARK = "▁"
 DROPOUT = 0.1
 #: Documents are dealt to so many keys.  Units of up to VARIED characters follow their document's key, so common words
 #: vary between documents; longer ones, most of which are rare, follow the seed alone and so are worked out once.
-KEYS = 2
+KEYS = 4
 VARIED = 6
 #: Units that a worker remembers, in two generations: the old one goes when the young one is full.
 REMEMBERED = 300_000
@@ -68,8 +67,7 @@ class Pieces:
         self.salt = {piece: xxhash.xxh32_intdigest(piece) for piece in self.order}
         self.known: dict[str, tuple[int, ...]] = {}
         self.older: dict[str, tuple[int, ...]] = {}
-        #: by document key: all units seen lately, so that a text is one look-up a unit
-        self.tables: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
+        self.varied: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
         self._tables(n)
 
     def _tables(self, n: int) -> None:
@@ -236,32 +234,34 @@ class Pieces:
         """Ids of texts; units that aren't remembered are worked out together."""
         if len(self.known) > REMEMBERED:
             self.known, self.older = {}, self.known
-        for table in self.tables:
-            if len(table) > REMEMBERED:
-                table.clear()
+        known, older = self.known, self.older
+        for varied in self.varied:
+            if len(varied) > REMEMBERED:
+                varied.clear()
         split = [_UNIT.findall(t) for t in texts]
-        fresh: dict[tuple[str, int], set[int]] = {}  # unit and own key, or -1 where the seed alone counts: the keys that ask for it
+        fresh: dict[tuple[str, int], None] = {}
         for units, key in zip(split, keys, strict=True):
-            table = self.tables[key]
-            for u in set(units).difference(table):
-                if len(u) <= VARIED:
-                    fresh[u, key] = {key}
-                elif ids := self.known.get(u) or self.older.get(u):
-                    self.known[u] = table[u] = ids
+            varied = self.varied[key]
+            for u in set(units):
+                if u not in varied and u not in known:
+                    if len(u) > VARIED and (ids := older.get(u)):
+                        known[u] = ids
+                    else:
+                        fresh[u, key if len(u) <= VARIED else -1] = None
+        if fresh:
+            made = self.segment_many([u for u, _ in fresh], [seed * (KEYS + 1) + 1 + k for _, k in fresh], dropout)
+            for (u, k), ids in zip(fresh, made, strict=True):
+                if k < 0:
+                    known[u] = ids
                 else:
-                    fresh.setdefault((u, -1), set()).add(key)
-        long = []
-        made = self.segment_many([u for u, _ in fresh], [seed * (KEYS + 1) + 1 + k for _, k in fresh], dropout) if fresh else []
-        for ((u, k), asked), ids in zip(fresh.items(), made, strict=True):
-            for key in asked:
-                self.tables[key][u] = ids
-                if len(u) > SHORT:
-                    long.append((key, u))
-            if k < 0 and len(u) <= SHORT:
-                self.known[u] = ids
-        out = [list(chain.from_iterable(map(self.tables[key].__getitem__, units))) for units, key in zip(split, keys, strict=True)]
-        for key, u in long:  # not remembered: they may be of any size
-            del self.tables[key][u]
+                    self.varied[k][u] = ids
+        out = []
+        for units, key in zip(split, keys, strict=True):
+            varied = self.varied[key]
+            ids: list[int] = []
+            for u in units:
+                ids += varied.get(u) or known[u]
+            out.append(ids)
         return out
 
     def decode(self, ids: list[int]) -> str:
