@@ -1,8 +1,12 @@
 """SentencePiece encoding with seeded merge dropout, and lossless decoding.
 
 Merges are processed from an agenda, best score first.  Each candidate is skipped with probability
-``dropout``, decided by a hash of the key, the unit, the place and the piece: one key always gives the
-same segmentation, another key another one, and all of them decode to the same bytes.
+``dropout``, drawn from the seed, the document and the place of the unit in it: every occurrence of every
+unit has draws of its own, one key always gives the same segmentation, and all decode to the same bytes.
+
+Instead of one draw a candidate, a draw says how many candidates are taken before the next one is skipped.
+So a segmentation depends on the places of its skips on the agenda only, and is remembered by them: a tree
+for each unit, whose root has no skip and whose children have one more.  What is remembered never changes a result.
 
 Text is encoded as it is: no normalisation, no leading space is added.  A unit is a run of spaces with
 the word after it, or a line break; no piece of the vocabulary crosses these borders.  Characters
@@ -16,10 +20,14 @@ from __future__ import annotations
 
 import functools
 import hashlib
+import itertools
 import re
 import zlib
+from bisect import bisect_right
+from collections import Counter
 from collections.abc import Iterator
 from heapq import heapify, heappop, heappush
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
@@ -28,23 +36,105 @@ from pyspark.sql import Column, DataFrame
 
 MARK = "▁"
 DROPOUT = 0.1
-#: Documents are dealt to so many keys.  Units of up to VARIED characters follow their document's key, so common words
-#: vary between documents; longer ones, most of which are rare, follow the seed alone and so are worked out once.
-KEYS = 4
-VARIED = 6
-#: Units that a worker remembers, in two generations: the old one goes when the young one is full.
-REMEMBERED = 300_000
+#: Segmentations that a worker remembers at most, and units it has seen once; then it begins anew.
+REMEMBERED = 600_000
 #: Longer units are segmented one by one.
 SHORT = 48
 #: Texts whose units are worked out together, in characters.
 TOGETHER = 1 << 20
 
 NONE = np.iinfo(np.int32).max
+NEVER = np.int64(1 << 40)
+#: A draw of so many taken candidates goes on with the next draw.
+FURTHEST = 1 << 16
 _SPREAD = 0x9E3779B97F4A7C15
+_DEEPER = 0xD1B54A32D192ED03
+_ALL = (1 << 64) - 1
 
 _UNIT = re.compile(r"\n| *[^ \n]+| +")
 
 
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ x >> np.uint64(30)) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ x >> np.uint64(27)) * np.uint64(0x94D049BB133111EB)
+    return x ^ x >> np.uint64(31)
+
+
+def occurrence_keys(key: int, seed: int, n: int) -> np.ndarray:
+    """Keys of the first n units of a document."""
+    start = _mixed(np.array([(key + seed * _DEEPER) & _ALL], np.uint64))
+    return _mixed(start + np.arange(n, dtype=np.uint64) * np.uint64(_SPREAD))
+
+
+@functools.lru_cache(16)
+def _reach(dropout: float) -> np.ndarray:
+    """Ascending bounds of a 53-bit draw: as many as are above it are taken before the next skip."""
+    out, x = [], 1.0
+    while dropout > 0 and len(out) < FURTHEST and int((x := x * (1 - dropout)) * (1 << 53)):
+        out.append(int(x * (1 << 53)))
+    return np.array(out[::-1], np.int64)
+
+
+def _taken(keys: np.ndarray, depth: int | np.ndarray, dropout: float) -> np.ndarray:
+    """Candidates taken before the next skip, after depth skips."""
+    if dropout <= 0:
+        return np.full(len(keys), NEVER)
+    reach = _reach(dropout)
+    draw = _mixed(keys + np.asarray(depth, np.uint64) * np.uint64(_DEEPER)) >> np.uint64(11)
+    return len(reach) - np.searchsorted(reach, draw.astype(np.int64), "right")
+
+
+class Grown:
+    """An array that grows by doubling."""
+
+    def __init__(self, dtype: type):
+        self.all, self.n = np.empty(1 << 12, dtype), 0
+
+    def add(self, values: np.ndarray) -> None:
+        n = self.n + len(values)
+        if n > len(self.all):
+            self.all = np.resize(self.all, max(n, 2 * len(self.all)))
+        self.all[self.n : n] = values
+        self.n = n
+
+
+class Made(NamedTuple):
+    """Segmentations of units: ids in one pool, place and size in it, and the number of candidates on the agenda."""
+
+    pool: np.ndarray
+    at: np.ndarray
+    size: np.ndarray
+    steps: np.ndarray
+
+
+class Memory:
+    """Remembered segmentations: a tree for each unit, as flat arrays by node."""
+
+    def __init__(self) -> None:
+        self.roots: dict[str, int] = {}
+        self.once: set[str] = set()
+        self.units: list[str] = []
+        self.skips: list[tuple[int, ...]] = []
+        self.pool = Grown(np.int32)  # ids of all nodes
+        self.at, self.size = Grown(np.int64), Grown(np.int64)
+        self.left, self.base = Grown(np.int64), Grown(np.int64)  # candidates after the last skip, and the first one's slot
+        self.child = Grown(np.int32)  # by slot: -1 never asked for, -2 asked for once, else a node
+
+    def add(self, units: list[str], skips: list[tuple[int, ...]], made: Made) -> np.ndarray:
+        """New nodes."""
+        first = len(self.units)
+        left = made.steps - np.array([x[-1] + 1 if x else 0 for x in skips], np.int64)
+        self.units += units
+        self.skips += skips
+        self.at.add(self.pool.n + made.at)
+        self.size.add(made.size)
+        self.pool.add(made.pool)
+        self.base.add(self.child.n + np.cumsum(left) - left)
+        self.left.add(left)
+        self.child.add(np.full(int(left.sum()), -1, np.int32))
+        return np.arange(first, first + len(units))
+
+
 class Pieces:
     """A BPE vocabulary: the order of merges, ids and bytes of pieces."""
 
@@ -64,10 +154,7 @@ class Pieces:
                 self.order[piece] = -model.get_score(i)
                 self.bytes[i] = piece.replace(MARK, " ").encode()
         self.byte_ids = byte_ids
-        self.salt = {piece: xxhash.xxh32_intdigest(piece) for piece in self.order}
-        self.known: dict[str, tuple[int, ...]] = {}
-        self.older: dict[str, tuple[int, ...]] = {}
-        self.varied: list[dict[str, tuple[int, ...]]] = [{} for _ in range(KEYS)]
+        self.memory: dict[float, Memory] = {}
         self._tables(n)
 
     def _tables(self, n: int) -> None:
@@ -77,7 +164,6 @@ class Pieces:
         """
         ranked = sorted(self.order, key=self.order.get)
         self.rank_id = np.array([self.ids[x] for x in ranked], np.int32)
-        self.rank_salt = np.array([self.salt[x] for x in ranked], np.uint64)
         self.char_id = -(np.arange(0x110000, dtype=np.int32) + 2)
         for piece, i in self.ids.items():
             if len(piece) == 1 and piece != MARK:
@@ -94,8 +180,8 @@ class Pieces:
                 at = (at + 1) % (1 << self.slots)
             self.pair_keys[at], self.pair_rank[at] = key, r
 
-    def _candidates(self, left: np.ndarray, right: np.ndarray, place: np.ndarray, base: np.ndarray, limit: int) -> np.ndarray:
-        """Rank of each pair's merge; NONE without one, or where it is skipped."""
+    def _candidates(self, left: np.ndarray, right: np.ndarray) -> np.ndarray:
+        """Rank of each pair's merge; NONE without one."""
         out = np.full(len(left), NONE, np.int32)
         todo = np.flatnonzero((left >= 0) & (right >= 0))
         keys = left[todo].astype(np.int64) * self.width + right[todo]
@@ -106,66 +192,100 @@ class Pieces:
             out[todo[hit]] = self.pair_rank[at[hit]]
             on = ~hit & (there >= 0)
             todo, keys, at = todo[on], keys[on], (at[on] + 1) % len(self.pair_keys)
-        if limit:
-            some = np.flatnonzero(out != NONE)
-            h = (base[some] + place[some].astype(np.uint64) * np.uint64(0x9E3779B1)) ^ self.rank_salt[out[some]]
-            out[some[(h * np.uint64(0x85EBCA6B) >> np.uint64(11) & np.uint64(0xFFFFFF)) < limit]] = NONE
         return out
 
     def segment_many(self, units: list[str], keys: list[int], dropout: float) -> list[tuple[int, ...]]:
-        """segment() for many units at once, as array steps over all of them: one merge of each unit a round."""
-        out: list[tuple[int, ...]] = [()] * len(units)
-        limit = int(dropout * (1 << 24))
-        groups: dict[int, list[int]] = {}
-        for k, u in enumerate(units):
-            n = len(u)
-            groups.setdefault(8 if n <= 8 else 12 if n <= 12 else 20 if n <= 20 else SHORT if n <= SHORT else 0, []).append(k)
-        for k in groups.pop(0, []):
-            out[k] = self.segment(units[k], keys[k], dropout)
-        for width, members in groups.items():
+        """segment() for many units at once, as array steps over all of them: one candidate of each unit a round."""
+        made = self._replayed(units, np.array([k & _ALL for k in keys], np.uint64), None, dropout)
+        return [tuple(made.pool[a : a + n].tolist()) for a, n in zip(made.at.tolist(), made.size.tolist(), strict=True)]
+
+    def _replayed(self, units: list[str], keys: np.ndarray | None, skips: list[tuple[int, ...]] | None, dropout: float) -> Made:
+        """Segmentations of units, with skips drawn by keys or at given places."""
+        at, size, steps = (np.zeros(len(units), np.int64) for _ in range(3))
+        pools: list[np.ndarray] = []
+        n = 0
+        widths = (8, 12, 20, SHORT)
+        group = np.searchsorted(widths, np.fromiter(map(len, units), np.int64, len(units)))
+        for g, width in enumerate(widths):
+            members = np.flatnonzero(group == g)
             for start in range(0, len(members), 20_000):
                 part = members[start : start + 20_000]
-                for k, ids in zip(part, self._rounds([units[k] for k in part], [keys[k] for k in part], width, limit), strict=True):
-                    out[k] = ids
-        return out
-
-    def _rounds(self, units: list[str], keys: list[int], width: int, limit: int) -> list[tuple[int, ...]]:
+                rows = part.tolist()
+                fixed = None
+                if keys is None:
+                    fixed = np.full((len(rows), 1 + max(len(skips[k]) for k in rows)), NEVER)
+                    for row, k in enumerate(rows):
+                        if skips[k]:
+                            fixed[row, : len(skips[k])] = skips[k]
+                made = self._rounds([units[k] for k in rows], None if keys is None else keys[part], fixed, width, dropout)
+                at[part], size[part], steps[part] = n + made.at, made.size, made.steps
+                pools.append(made.pool)
+                n += len(made.pool)
+        for k in np.flatnonzero(group == len(widths)).tolist():
+            ids = self.segment(units[k], int(keys[k]), dropout)
+            at[k], size[k] = n, len(ids)
+            pools.append(np.array(ids, np.int32))
+            n += len(ids)
+        return Made(np.concatenate(pools) if pools else np.empty(0, np.int32), at, size, steps)
+
+    def _rounds(self, units: list[str], keys: np.ndarray | None, fixed: np.ndarray | None, width: int, dropout: float) -> Made:
         n = len(units)
-        out: list[tuple[int, ...]] = [()] * n
-        base = np.array([xxhash.xxh32_intdigest(u, k & 0xFFFFFFFF) for u, k in zip(units, keys, strict=True)], np.uint64)
+        at, size, steps = (np.zeros(n, np.int64) for _ in range(3))
+        pools: list[np.ndarray] = []
+        total = 0
         points = np.array(units, f"<U{width}").view(np.uint32).reshape(n, width)
         columns = np.arange(width)
         symbols = np.where(columns < np.array([len(u) for u in units])[:, None], self.char_id[points], -1).astype(np.int32)
-        places = np.tile(columns, (n, 1))
-        spread = lambda x: np.repeat(x, width - 1)
-        agenda = self._candidates(symbols[:, :-1].ravel(), symbols[:, 1:].ravel(), places[:, :-1].ravel(), spread(base), limit).reshape(n, width - 1)
-        live = np.arange(n)
-        while len(live):
+        agenda = self._candidates(symbols[:, :-1].ravel(), symbols[:, 1:].ravel()).reshape(n, width - 1)
+        live, depth = np.arange(n), np.zeros(n, np.int64)
+        skip = fixed[:, 0].copy() if keys is None else _taken(keys, 0, dropout)
+        for step in itertools.count():
+            if not len(live):
+                break
             k = agenda.argmin(1)
-            rows = np.arange(len(live))
-            best = agenda[rows, k]
+            best = agenda[np.arange(len(live)), k]
             over = best == NONE
             if over.any():
-                for i, row in zip(live[over].tolist(), symbols[over].tolist(), strict=True):
-                    out[i] = self._ids(row)
+                done, row = live[over], symbols[over]
+                steps[done] = step
+                by_bytes = (row < -1).any(1)
+                for i, x in zip(done[by_bytes].tolist(), row[by_bytes].tolist(), strict=True):
+                    pools.append(np.array(self._ids(x), np.int32))
+                    at[i], size[i] = total, len(pools[-1])
+                    total += len(pools[-1])
+                done, row = done[~by_bytes], row[~by_bytes]
+                there = row >= 0
+                size[done] = some = there.sum(1)
+                at[done] = total + np.cumsum(some) - some
+                pools.append(row[there])
+                total += len(pools[-1])
                 on = ~over
-                live, symbols, places, agenda, base, k, best = live[on], symbols[on], places[on], agenda[on], base[on], k[on], best[on]
-                rows = np.arange(len(live))
+                live, symbols, agenda, k, best = live[on], symbols[on], agenda[on], k[on], best[on]
                 if not len(live):
                     break
-            symbols[rows, k] = self.rank_id[best]
-            take = np.minimum(columns + (columns > k[:, None]), width - 1)
-            symbols, places = np.take_along_axis(symbols, take, 1), np.take_along_axis(places, take, 1)
-            symbols[:, -1] = -1
-            take = np.minimum(columns[:-1] + (columns[:-1] >= k[:, None]), width - 2)
-            agenda = np.take_along_axis(agenda, take, 1)
-            agenda[:, -1] = NONE
+            rows = np.arange(len(live))
+            skipped = skip[live] == step
+            if skipped.any():
+                rows = np.flatnonzero(skipped)
+                agenda[rows, k[rows]] = NONE
+                i = live[rows]
+                depth[i] += 1
+                skip[i] = fixed[i, depth[i]] if keys is None else step + 1 + _taken(keys[i], depth[i], dropout)
+                rows = np.flatnonzero(~skipped)
+                k[skipped] = width  # nothing moves
+            symbols[rows, k[rows]] = self.rank_id[best[rows]]
+            symbols = np.take_along_axis(symbols, np.minimum(columns + (columns > k[:, None]), width - 1), 1)
+            symbols[rows, -1] = -1
+            agenda = np.take_along_axis(agenda, np.minimum(columns[:-1] + (columns[:-1] >= k[:, None]), width - 2), 1)
+            agenda[rows, -1] = NONE
             for shift in (-1, 0):
-                at = k + shift
-                some = np.flatnonzero((at >= 0) & (at < width - 1))
-                c = at[some]
-                agenda[some, c] = self._candidates(symbols[some, c], symbols[some, c + 1], places[some, c], base[some], limit)
-        return out
+                c = k[rows] + shift
+                on = (c >= 0) & (c < width - 1)
+                some, c = rows[on], c[on]
+                agenda[some, c] = self._candidates(symbols[some, c], symbols[some, c + 1])
+        return Made(np.concatenate(pools) if pools else np.empty(0, np.int32), at, size, steps)
+
+        return out, steps
 
     def _ids(self, row: list[int]) -> tuple[int, ...]:
         """Ids of a row of symbols up to its padding; characters without a piece become bytes."""
@@ -177,7 +297,7 @@ class Pieces:
     def segment(self, unit: str, key: int, dropout: float) -> tuple[int, ...]:
         """Ids of one unit."""
         symbols = [*unit.replace(MARK, "\0").replace(" ", MARK)] if MARK in unit else [*unit.replace(" ", MARK)]
-        merged = self._merged(symbols, xxhash.xxh32_intdigest(unit, key & 0xFFFFFFFF), int(dropout * (1 << 24)))
+        merged = self._merged(symbols, key & _ALL, dropout)
         ids = self.ids
         try:
             return tuple([ids[s] for s in merged])
@@ -192,12 +312,31 @@ class Pieces:
                 out.append(i)
         return tuple(out)
 
-    def _merged(self, symbols: list[str], base: int, limit: int) -> list[str]:
+    def _merged(self, symbols: list[str], key: int, dropout: float) -> list[str]:
         """Merges from the agenda, best score first and leftmost among equals.
 
-        A candidate is skipped for good by a hash of the key and unit (base), its place and its piece.
+        A skipped candidate is skipped for good.
         """
-        order, salt = self.order, self.salt
+        order = self.order
+        reach = _reach(dropout).tolist()
+        depth = step = 0
+
+        def taken() -> int:
+            nonlocal depth
+            if dropout <= 0:
+                return int(NEVER)
+            n = 0
+            while True:
+                x = (key + depth * _DEEPER) & _ALL
+                x = (x ^ x >> 30) * 0xBF58476D1CE4E5B9 & _ALL
+                x = (x ^ x >> 27) * 0x94D049BB133111EB & _ALL
+                more = len(reach) - bisect_right(reach, (x ^ x >> 31) >> 11)
+                depth += 1
+                n += more
+                if more < FURTHEST:
+                    return n
+
+        skip = taken()
         n = len(symbols)
         agenda = [(order[piece], k, piece) for k in range(n - 1) if (piece := symbols[k] + symbols[k + 1]) in order]
         if not agenda:
@@ -210,7 +349,9 @@ class Pieces:
             left = symbols[k]
             if not left or j < 0 or left + symbols[j] != piece:
                 continue  # one of its sides has merged already
-            if ((base + k * 0x9E3779B1 ^ salt[piece]) * 0x85EBCA6B >> 11 & 0xFFFFFF) < limit:
+            step += 1
+            if step > skip:
+                skip = step + taken()
                 continue
             symbols[k], symbols[j] = piece, ""
             right = after[k] = after[j]
@@ -227,46 +368,68 @@ class Pieces:
         return [s for s in symbols if s]
 
     def encode(self, text: str, key: int, seed: int = 0, dropout: float = DROPOUT) -> list[int]:
-        """Ids of a text. key: which of the KEYS segmentations."""
-        return self.encode_many([text], [key], seed, dropout)[0]
-
-    def encode_many(self, texts: list[str], keys: list[int], seed: int = 0, dropout: float = DROPOUT) -> list[list[int]]:
-        """Ids of texts; units that aren't remembered are worked out together."""
-        if len(self.known) > REMEMBERED:
-            self.known, self.older = {}, self.known
-        known, older = self.known, self.older
-        for varied in self.varied:
-            if len(varied) > REMEMBERED:
-                varied.clear()
+        """Ids of a text. key: of its document."""
+        return self.encode_many([text], [key], seed, dropout)[0].tolist()
+
+    def encode_many(self, texts: list[str], keys: list[int], seed: int = 0, dropout: float = DROPOUT) -> list[np.ndarray]:
+        """Ids of texts; segmentations that aren't remembered are worked out together."""
         split = [_UNIT.findall(t) for t in texts]
-        fresh: dict[tuple[str, int], None] = {}
-        for units, key in zip(split, keys, strict=True):
-            varied = self.varied[key]
-            for u in set(units):
-                if u not in varied and u not in known:
-                    if len(u) > VARIED and (ids := older.get(u)):
-                        known[u] = ids
-                    else:
-                        fresh[u, key if len(u) <= VARIED else -1] = None
-        if fresh:
-            made = self.segment_many([u for u, _ in fresh], [seed * (KEYS + 1) + 1 + k for _, k in fresh], dropout)
-            for (u, k), ids in zip(fresh, made, strict=True):
-                if k < 0:
-                    known[u] = ids
-                else:
-                    self.varied[k][u] = ids
-        out = []
-        for units, key in zip(split, keys, strict=True):
-            varied = self.varied[key]
-            ids: list[int] = []
-            for u in units:
-                ids += varied.get(u) or known[u]
-            out.append(ids)
-        return out
+        units = [*itertools.chain.from_iterable(split)]
+        if not units:
+            return [np.empty(0, np.int32) for _ in texts]
+        own = np.concatenate([occurrence_keys(key, seed, len(x)) for key, x in zip(keys, split, strict=True)])
+        memory = self.memory.get(dropout)
+        if memory is None or len(memory.units) > REMEMBERED or len(memory.once) > REMEMBERED:
+            memory = self.memory[dropout] = Memory()
+        node = np.fromiter(map(memory.roots.get, units, itertools.repeat(-1)), np.int64, len(units))
+        new = np.flatnonzero(node < 0)
+        often = Counter(units[i] for i in new.tolist())
+        roots = [u for u, n in often.items() if len(u) <= SHORT and (n > 1 or u in memory.once)]
+        if roots:
+            bare = [()] * len(roots)
+            memory.roots |= zip(roots, memory.add(roots, bare, self._replayed(roots, None, bare, dropout)).tolist(), strict=True)
+            memory.once.difference_update(roots)
+            node[new] = [memory.roots.get(units[i], -1) for i in new.tolist()]
+        new = new[node[new] < 0]
+        memory.once.update(u for i in new.tolist() if len(u := units[i]) <= SHORT)
+        single = [new]  # worked out for this occurrence alone
+        walking = np.flatnonzero(node >= 0)
+        for depth in itertools.count():
+            taken = _taken(own[walking], depth, dropout)
+            on = taken < memory.left.all[node[walking]]
+            walking, taken = walking[on], taken[on]
+            if not len(walking):
+                break
+            slot = memory.base.all[node[walking]] + taken
+            rare, first, n = np.unique(slot[memory.child.all[slot] < 0], return_index=True, return_counts=True)
+            if len(rare):
+                missing = np.flatnonzero(memory.child.all[slot] < 0)
+                again = (n > 1) | (memory.child.all[rare] == -2)
+                memory.child.all[rare[~again]] = -2
+                if again.any():
+                    at = missing[first[again]]
+                    parents = node[walking[at]].tolist()
+                    names = [memory.units[x] for x in parents]
+                    skips = [(*(old := memory.skips[x]), (old[-1] + 1 if old else 0) + g) for x, g in zip(parents, taken[at].tolist(), strict=True)]
+                    ids = memory.add(names, skips, self._replayed(names, None, skips, dropout))
+                    memory.child.all[rare[again]] = ids
+            node[walking] = memory.child.all[slot]
+            single.append(walking[node[walking] < 0])
+            walking = walking[node[walking] >= 0]
+        alone = np.concatenate(single)
+        made = self._replayed([units[i] for i in alone.tolist()], own[alone], None, dropout)
+        known = node >= 0
+        at, size = np.empty(len(units), np.int64), np.empty(len(units), np.int64)
+        at[known], size[known] = memory.at.all[node[known]], memory.size.all[node[known]]
+        at[alone], size[alone] = memory.pool.n + made.at, made.size
+        pool = np.concatenate([memory.pool.all[: memory.pool.n], made.pool])
+        ends = np.cumsum(size)
+        ids = pool[np.repeat(at - (ends - size), size) + np.arange(ends[-1])]
+        borders = np.concatenate([[0], ends])[np.cumsum([0, *map(len, split)])]
+        return [ids[a:b] for a, b in itertools.pairwise(borders.tolist())]
 
     def decode(self, ids: list[int]) -> str:
-        pieces = self.bytes
-        return b"".join([pieces[i] for i in ids]).decode("utf-8", "replace")
+        return b"".join(map(self.bytes.__getitem__, ids)).decode("utf-8", "replace")
 
 
 @functools.lru_cache(4)
@@ -275,14 +438,14 @@ def pieces(path: str, seed: int, dropout: float) -> Pieces:
     return Pieces(path)
 
 
-def _encoded(p: Pieces, batch: pa.RecordBatch, seed: int, dropout: float) -> Iterator[tuple[str, list[int]]]:
+def _encoded(p: Pieces, batch: pa.RecordBatch, seed: int, dropout: float) -> Iterator[tuple[str, np.ndarray]]:
     """(text, ids) of each row of (doc_id, text), in groups of about TOGETHER characters."""
     texts: list[str] = []
     keys: list[int] = []
     size = 0
     for d, t in zip(batch.column(0), batch.column(1), strict=True):
         texts.append(t.as_py() or "")
-        keys.append(xxhash.xxh64_intdigest(str(d.as_py()), seed) % KEYS)
+        keys.append(xxhash.xxh64_intdigest(str(d.as_py()), seed & _ALL))
         size += len(texts[-1])
         if size > TOGETHER:
             yield from zip(texts, p.encode_many(texts, keys, seed, dropout), strict=True)
@@ -321,8 +484,8 @@ def round_trip(docs: DataFrame, doc_id: Column, text: Column, path: str, seed: i
         for batch in batches:
             made = []
             for t, ids in _encoded(p, batch, seed, dropout):
-                back = p.decode(ids)
-                made.append((len(t), len(ids), zlib.crc32(np.array(ids, "<u4")), hashlib.sha256(back.encode()).hexdigest(), back == t))
+                back = p.decode(ids.tolist())
+                made.append((len(t), len(ids), zlib.crc32(ids.astype("<u4")), hashlib.sha256(back.encode()).hexdigest(), back == t))
             cols = list(zip(*made, strict=True)) or [[]] * 5
             kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(c, k) for c, k in zip(cols, kinds, strict=True))], names=["doc_id", "n_chars", "n_pieces", "ids_crc32", "decoded_sha256", "lossless"])

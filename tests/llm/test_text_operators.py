@@ -58,6 +58,28 @@ def test_keys_vary_and_repeat(documents):
     assert back == {r.doc_id: r.text for r in documents.collect()}
 
 
+def test_every_occurrence_of_every_unit_has_its_own_draws():
+    p = merge_dropout.Pieces(vocabulary(PIECES))
+    text = " information processing of the internationalisation" * 40 + " x" * 60
+    for _ in range(3):  # new, seen once and remembered
+        for key in range(6):
+            units = merge_dropout._UNIT.findall(text)
+            plain = [p.segment(u, k, 0.1) for u, k in zip(units, merge_dropout.occurrence_keys(key, 5, len(units)).tolist(), strict=True)]
+            assert p.encode(text, key, 5, 0.1) == [i for x in plain for i in x]
+    ways = {u: set() for u in set(units)}
+    for key in range(6):
+        for u, k in zip(units, merge_dropout.occurrence_keys(key, 5, len(units)).tolist(), strict=True):
+            ways[u].add(p.segment(u, k, 0.1))
+    assert len(ways[" information"]) > 4 and len(ways[" internationalisation"]) > 10
+    assert len({tuple(p.encode(" information", key, 5, 0.1)) for key in range(300)}) > 4
+
+
+def test_share_of_skips():
+    p = merge_dropout.Pieces(vocabulary(PIECES))
+    kept = sum(len(p.encode(" a", key, 1, 0.1)) == 1 for key in range(4000))
+    assert abs(kept / 4000 - 0.9) < 0.02  # one candidate, taken nine times in ten
+
+
 def test_dropout_skips_about_its_share():
     p = merge_dropout.Pieces(vocabulary(PIECES))
     text = " ".join(f"information{i} processing" for i in range(400))
