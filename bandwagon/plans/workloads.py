@@ -17,12 +17,12 @@ from bandwagon.sources.tables import table, written
 #: number: (items over the first workload's, items per cluster, attributes)
 PLANTED = {1: (1.0, 4.5, 100), 2: (1.0, 2.25, 100), 3: (2.8, 12.5, 100), 4: (1.0, 4.5, 200), 5: (1.0, 4.5, 400), 6: (2.8, 6.25, 100)}
 SETTINGS = ((1, 1), (20, 2), (20, 5), (50, 5))
-#: One in so many orders is an item of the registered workloads: 1,500 at sf0.01, 15,000 at sf0.1. bench.py has all.
-ONE_IN = 10
+#: More passes than any run needs: the runs of the workloads end when no item moves, as cost falls with every move.
+SETTLED = 1000
 
 
-def planted_workload(spark: SparkSession, sf_dir: str, number: int, one_in: int = ONE_IN) -> tuple[DataFrame, int]:
-    """Items and the number of clusters."""
+def planted_workload(spark: SparkSession, sf_dir: str, number: int, one_in: int = 1) -> tuple[DataFrame, int]:
+    """Items and the number of clusters. one_in: of so many ids one is an item; all by default."""
     times, per_cluster, m = PLANTED[number]
     if times == 1.0:
         ids = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("id"))
@@ -55,7 +55,7 @@ def compare(spark: SparkSession, rows: DataFrame, k: int, settings: tuple = SETT
     return spark.createDataFrame(out, "run string, iterations int, total_seconds double, pass_seconds double, comparisons long, first_moves long, last_moves long, first_shortlist double, last_shortlist double, cost double, purity double")
 
 
-def planted_comparison(spark: SparkSession, sf_dir: str, number: int, one_in: int = ONE_IN, settings: tuple = SETTINGS, max_iter: int = 3) -> DataFrame:
+def planted_comparison(spark: SparkSession, sf_dir: str, number: int, one_in: int = 1, settings: tuple = SETTINGS, max_iter: int = SETTLED) -> DataFrame:
     rows, k = planted_workload(spark, sf_dir, number, one_in)
     return compare(spark, rows, k, settings, max_iter=max_iter).withColumn("workload", F.lit(number))
 

@@ -46,9 +46,9 @@ def main() -> None:
         queries[name](spark, sf).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - t, 3)
 
-    # planted items over all orders: n of 150,000 x 100 attributes at sf0.1 with 4.5 items a cluster
+    # planted items over all orders: 150,000 x 100 attributes at sf0.1 with 4.5 items a cluster; BENCH_ONE_IN=5 is a subset of one in five
     runs = []
-    items, k = workloads.planted_workload(spark, sf, 1, int(os.environ.get("BENCH_ONE_IN", "5")))
+    items, k = workloads.planted_workload(spark, sf, 1, int(os.environ.get("BENCH_ONE_IN", "1")))
     n = items.count()
     modes = written(centroids.seed_random(items, k), "modes")
     settings = [ExhaustiveClustering(k, modes_0=modes, max_iter=4, problem=Categorical(form="dense"), name="exhaustive dense"), ExhaustiveClustering(k, modes_0=modes, max_iter=4, name="exhaustive by value")]

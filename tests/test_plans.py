@@ -6,6 +6,7 @@ from pyspark.sql import functions as F
 
 from bandwagon.functions import hashing as H
 from bandwagon.operators import assign, centroids, index, joins, planted
+from bandwagon.plans import workloads
 from bandwagon.sources.tables import table, written
 
 
@@ -55,3 +56,10 @@ def test_range_join_against_a_cross_join(spark):
     r = spark.createDataFrame([(1, 0.0, 3.5), (2, 3.0, 20.0), (3, 34.0, 35.0)], "i int, low double, high double")
     plain = p.crossJoin(r).where("x >= low and x < high").select("x", "i")
     assert sorted(map(tuple, joins.range_join(p, r, "x", "low", "high", 5.0).select("x", "i").collect())) == sorted(map(tuple, plain.collect()))
+
+
+def test_workloads_have_all_orders_and_run_until_settled(spark, sf):
+    rows, k = workloads.planted_workload(spark, sf, 1)
+    n = table(spark, sf, "orders").count()
+    assert (rows.count(), k) == (n, round(n / 4.5))
+    assert workloads.planted_comparison(spark, sf, 1, settings=()).first().last_moves == 0
