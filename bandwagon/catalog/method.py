@@ -368,8 +368,18 @@ def _(spark, d):
 SELECT left_id, right_id, round(c / (na + nb - c), 6) AS jaccard FROM c WHERE c / (na + nb - c) >= 0.2""",
 )
 def _(spark, d):
+    return jaccard_pairs(baskets(spark, d).where("item_id <= 300"))
+
+
+@R("jaccard_pairs_whole")
+def _(spark, d):
+    """The same over all customers; its SQL has a slice."""
+    return jaccard_pairs(baskets(spark, d))
+
+
+def jaccard_pairs(items: DataFrame) -> DataFrame:
     """All pairs with a similarity, from the postings of common tokens; the baseline for small sets of items."""
-    e = baskets(spark, d).where("item_id <= 300").select("item_id", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
+    e = items.select("item_id", F.size("tokens").alias("n"), F.explode("tokens").alias("t"))
     a, b = e.withColumnsRenamed({"item_id": "left_id", "n": "na"}), e.withColumnsRenamed({"item_id": "right_id", "n": "nb"})
     c = a.join(b, "t").where("left_id < right_id").groupBy("left_id", "right_id", "na", "nb").agg(F.count(F.lit(1)).alias("c"))
     j = F.col("c") / (F.col("na") + F.col("nb") - F.col("c"))
@@ -555,6 +565,27 @@ for name, b, r in (("planted_shortlist_20x2", 20, 2), ("planted_exhaustive", 0,
         return method.fit(planted_slice(spark, d)).labels
 
 
+def planted_whole(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
+    """Planted items of all orders, and the number of clusters: ten items a cluster, as in the slice."""
+    ids = table(spark, d, "orders").select("o_orderkey")
+    k = max(2, round(ids.count() / 10))
+    return planted.portable_planted(ids, "o_orderkey", 20, k, 2000), k
+
+
+@R("planted_items_whole")
+def _(spark, d):
+    return planted_whole(spark, d)[0].drop("width")
+
+
+for name, b, r in (("planted_shortlist_20x2_whole", 20, 2), ("planted_exhaustive_whole", 0, 0)):
+
+    @R(name)
+    def _(spark, d, b=b, r=r):
+        items, k = planted_whole(spark, d)
+        method = ShortlistClustering(k, bands=b, rows=r, max_iter=2) if b else ExhaustiveClustering(k, max_iter=2)
+        return method.fit(items).labels
+
+
 WORDS = r"regexp_extract_all(lower(text), '\p{L}+')"
 TF = f"tf AS MATERIALIZED (SELECT {{by}}, word, count(*) AS n FROM (SELECT {{by}}, unnest({WORDS}) AS word FROM documents) GROUP BY ALL)"
 TOPIC = "lang || '/' || source AS topic"
@@ -639,6 +670,11 @@ def _(spark, d):
     return textprep.cap_per_topic(table(spark, d, "documents").select("doc_id", "lang", "source"), ["lang", "source"], 5, "doc_id")
 
 
+@R("shingle_documents")
+def _(spark, d):
+    return table(spark, d, "documents").select(F.col("doc_id").alias("item_id"), F.sort_array(textprep.shingles(F.col("text"), 5)).alias("tokens"))
+
+
 @R("shingle_items", f"SELECT item_id, list_sort(list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))) AS tokens FROM (SELECT item_id, {WORDS} AS w FROM benchmark)")
 def _(spark, d):
     return table(spark, d, "benchmark").select("item_id", F.sort_array(textprep.shingles(F.col("text"), 5)).alias("tokens"))

@@ -133,7 +133,7 @@ def _(spark, d):
     old = spark.conf.get(key, None)
     spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
-        stream = event_stream(spark, d).where("event_id < 500").select(F.col("event_id").alias("item_id"), (F.col("event_id") % 7).cast("int").alias("cluster_id"), F.col("event_type").alias("key"))
+        stream = event_stream(spark, d).select(F.col("event_id").alias("item_id"), (F.col("event_id") % 7).cast("int").alias("cluster_id"), F.col("event_type").alias("key"))
         return drained(spark, assigners.bucket_state_stream(stream))
     finally:
         if old is None:
