@@ -34,6 +34,11 @@ def op3_bbit_minhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates.near_duplicates(table(spark, sf_dir, "documents"), p=near_duplicates.Params(shingle=2))
 
 
+def near_copy_classes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Near copies on five-word shingles from Jaccard 0.8, short texts as one shingle: each document's representative."""
+    return near_duplicates.near_duplicates(table(spark, sf_dir, "documents"), p=near_duplicates.Params(shingle=5))
+
+
 def op4_suffix_trees(spark: SparkSession, sf_dir: str) -> DataFrame:
     return repeated_passages.report(table(spark, sf_dir, "documents"))
 
@@ -68,7 +73,7 @@ def op10_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_merge_dropout, op2_merkle_fixity, op3_bbit_minhash, op4_suffix_trees, op5_host_suffix_array, op6_shard_table, op7_language_mixture, op8_media_columns, op9_bin_completion, op10_host_rules)}
+    return {f.__name__: f for f in (op1_merge_dropout, op2_merkle_fixity, op3_bbit_minhash, op4_suffix_trees, op5_host_suffix_array, op6_shard_table, op7_language_mixture, op8_media_columns, op9_bin_completion, op10_host_rules, near_copy_classes)}
 
 
 #: Fixed value: a word in the patterns of the SQL below.

@@ -12,6 +12,7 @@ from hypothesis import strategies as st
 from bandwagon.llm import near_duplicates as nd
 from bandwagon.llm import repeated_passages as rp
 from bandwagon.llm._words import Words
+from bandwagon.llm.queries import queries
 
 
 def words_of(text):
@@ -147,3 +148,13 @@ def test_words_are_those_of_the_pattern(texts):
     runs, bounds = w.runs(digests, 2)
     assert np.diff(bounds).tolist() == [max(len(r) - 1, 0) for r in want]
     assert len(set(runs.tolist())) == len({p for r in want for p in zip(r, r[1:], strict=False)})
+
+
+def test_near_copy_classes_from_the_threshold_and_short_texts(spark, tmp_path):
+    words = [f"w{i}" for i in range(104)]  # 100 shingles, of which the copy has 92: 92 of 108
+    texts = {1: " ".join(words), 2: " ".join(words[:-8] + [f"x{i}" for i in range(8)]), 3: "three short words", 4: "three short words", 5: "other short words"}
+    sets = {k: {tuple(w[i : i + 5]) for i in range(len(w) - 4)} for k, w in ((k, t.split()) for k, t in texts.items())}
+    assert 0.8 <= len(sets[1] & sets[2]) / len(sets[1] | sets[2]) < 0.9
+    spark.createDataFrame([*texts.items()], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    got = {r.doc_id: r.component_id for r in queries()["near_copy_classes"](spark, str(tmp_path)).collect()}
+    assert got == {1: 1, 2: 1, 3: 3, 4: 3, 5: 5}
