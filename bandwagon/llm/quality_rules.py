@@ -1,9 +1,15 @@
 """Host-level quality rules.
 
 Each document is measured against simple rules.  Rule failures are added up by host
-(the source of a document), each host's failure rates are shrunk with a beta prior that
-is fitted to all hosts by moments, and hosts whose shrunk rate is too high are rejected
-with all their documents.
+(the source of a document), and each host's failure rates are shrunk with a beta prior that
+is fitted to all hosts by moments.  The prior also sets the limits, so hosts are compared with each other:
+
+* ``rejected``: for some rule the rate lies surely (SURE posterior standard deviations) over the limit,
+  which is FAR prior standard deviations above the mean of all hosts, within [least_rate, max_rate].  All
+  its documents go.
+* ``watched``: for some rule the rate lies over the mean of all hosts by WATCH posterior standard
+  deviations.  Its documents are held to all rules, not only to the base rule.
+* ``trusted``: any other host.
 
 Defined results: null or empty text has no words and fails the word rule; a null host is
 a host of its own; repeated rows are measured and counted one by one; an empty table
@@ -26,25 +32,26 @@ from bandwagon.llm._words import row_texts, text_chunks
 SYMBOLS = b"#*$%&|<>"
 WHITE = b" \t\n\x0b\x0c\r"
 
-#: Standard deviations by which a host's rate must exceed the limit.
-SURE = 2.0
+#: Posterior standard deviations by which a rejected host's rate exceeds the limit, and a watched one's the mean.
+SURE, WATCH = 2.0, 1.0
+#: Prior standard deviations from the mean of all hosts to the limit.
+FAR = 3.0
 
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
 @dataclass(frozen=True)
 class Rules:
-    """A document fails the base rule if it has few words or is mostly repeated windows.
+    """A document fails the base rule if it has few words or is mostly repeated windows, the others by its symbols or repeated lines.
 
-    The host rules look at all documents of a host: for each rule, its shrunk share of failing documents may
-    not lie over ``max_rate`` by more than SURE standard deviations of its beta posterior, so that a host with
-    few documents isn't condemned by the others' average.
+    A host is never rejected for a rate below ``least_rate``, and always for one that is surely over ``max_rate``.
     """
 
     min_words: int = 50
     max_repeat_percent: int = 50
     max_symbol_percent: int = 10
     max_dup_lines: int = 3
+    least_rate: float = 0.25
     max_rate: float = 0.5
 
 
@@ -98,6 +105,9 @@ def rule_failures(r: Rules) -> dict[str, Column]:
     }
 
 
+VERDICTS = ("trusted", "watched", "rejected")
+
+
 def host_verdicts(measured: DataFrame, host: str, r: Rules) -> DataFrame:
     """One row per host: documents, failures by rule, shrunk rates and the verdict.
 
@@ -108,39 +118,51 @@ def host_verdicts(measured: DataFrame, host: str, r: Rules) -> DataFrame:
     rates = [c for k in rules for c in (F.avg(F.col(f"f_{k}") / F.col("n")).alias(f"m_{k}"), F.var_pop(F.col(f"f_{k}") / F.col("n")).alias(f"v_{k}"))]
     prior = per_host.agg(*rates)
     out = per_host.crossJoin(F.broadcast(prior))  # one row on the right
-    rejected = F.lit(False)
+    rejected = watched = F.lit(False)
     for k in rules:
         m, v = F.col(f"m_{k}"), F.col(f"v_{k}")
         fits = (v > 0) & (m > 0) & (m < 1)
         weight = F.when(fits, F.greatest(m * (1 - m) / F.when(v > 0, v) - 1, F.lit(1.0))).otherwise(F.lit(1.0))
         out = out.withColumn(f"rate_{k}", (F.col(f"f_{k}") + weight * m) / (F.col("n") + weight))
         p = F.col(f"rate_{k}")
-        rejected = rejected | (p - SURE * F.sqrt(p * (1 - p) / (F.col("n") + weight + 1)) > r.max_rate)
-    return out.select(host, "n", *(f"f_{k}" for k in rules), *(f"rate_{k}" for k in rules), rejected.alias("rejected"))
+        spread = F.sqrt(p * (1 - p) / (F.col("n") + weight + 1))
+        limit = F.least(F.greatest(m + FAR * F.sqrt(v), F.lit(r.least_rate)), F.lit(r.max_rate))
+        rejected = rejected | (p - SURE * spread > limit)
+        watched = watched | (p - WATCH * spread > m)
+    verdict = F.when(rejected, VERDICTS[2]).when(watched, VERDICTS[1]).otherwise(VERDICTS[0])
+    return out.select(host, "n", *(f"f_{k}" for k in rules), *(f"rate_{k}" for k in rules), verdict.alias("verdict"))
 
 
-#: Up to so many rejected hosts are broadcast; more are joined by a shuffle that AQE can split.
+#: Up to so many hosts are broadcast; more are joined by a shuffle that AQE can split.
 BROADCAST_HOSTS = 50_000
 
 
-def without_hosts(rows: DataFrame, host: str, verdicts: DataFrame, mark: str) -> DataFrame:
-    """rows with a boolean column ``mark``: whether the row's host is rejected.  The host is the first column of verdicts."""
-    bad = verdicts.where("rejected").select(F.col(verdicts.columns[0]).alias("__host"), F.lit(True).alias("__bad"))
-    few = len(bad.limit(BROADCAST_HOSTS + 1).select("__bad").collect()) <= BROADCAST_HOSTS
-    joined = rows.join(F.broadcast(bad) if few else bad, F.col(host).eqNullSafe(F.col("__host")), "left")
-    return joined.withColumn(mark, F.coalesce("__bad", F.lit(False))).drop("__host", "__bad")
+def with_hosts(rows: DataFrame, host: str, verdicts: DataFrame, columns: list[str]) -> DataFrame:
+    """rows with ``columns`` of their host's line of verdicts, prefixed by two underscores.  The host is the first column of verdicts."""
+    lines = verdicts.select(F.col(verdicts.columns[0]).alias("__host"), *(F.col(c).alias(f"__{c}") for c in columns))
+    few = verdicts.count() <= BROADCAST_HOSTS
+    return rows.join(F.broadcast(lines) if few else lines, F.col(host).eqNullSafe(F.col("__host")), "left").drop("__host")
+
+
+def stays(r: Rules) -> Column:
+    """Whether a measured document with its host's ``__verdict`` is kept."""
+    any_rule = F.lit(False)
+    for failed in rule_failures(r).values():
+        any_rule = any_rule | failed
+    return ~base_failed(r) & F.when(F.col("__verdict") == VERDICTS[2], False).when(F.col("__verdict") == VERDICTS[1], ~any_rule).otherwise(True)
 
 
 def judge(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", host: str = "source", r: Rules = Rules()) -> DataFrame:
-    """doc_id, the measures, base_failed and kept; one row per row of docs."""
+    """doc_id, the measures, base_failed, kept, and the host's verdict and shrunk rates (six decimals); one row per row of docs."""
     measured = written(measures(docs, [F.col(doc_id).alias("doc_id"), F.col(host).alias("__source")], F.col(text)), "measures")
     verdicts = written(host_verdicts(measured, "__source", r), "hosts")
-    out = without_hosts(measured, "__source", verdicts, "__rejected").withColumn("base_failed", base_failed(r))
-    return out.select("doc_id", *MEASURES, "base_failed", (~F.col("base_failed") & ~F.col("__rejected")).alias("kept"))
+    rates = [f"rate_{k}" for k in rule_failures(r)]
+    out = with_hosts(measured, "__source", verdicts, ["verdict", *rates]).withColumn("base_failed", base_failed(r))
+    return out.select("doc_id", *MEASURES, "base_failed", stays(r).alias("kept"), F.col("__verdict").alias("host_verdict"), *(F.round(f"__{c}", 6).alias(f"host_{c}") for c in rates))
 
 
 def keep_documents(docs: DataFrame, text: str = "text", host: str = "source", r: Rules = Rules()) -> DataFrame:
-    """The rows of docs that pass the base rule and whose host passes; the columns stay.
+    """The rows of docs that pass the base rule and what their host's verdict asks of them; the columns stay.
 
     Measuring twice is cheaper than writing all texts: the first pass keeps three flags per row.
     """
@@ -149,5 +171,5 @@ def keep_documents(docs: DataFrame, text: str = "text", host: str = "source", r:
     cols = docs.columns
     ids = docs.select(*(F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(cols)))
     measured = measures(ids, [F.col(f"c{i}") for i in range(len(cols))], F.col(f"c{cols.index(text)}"))
-    good = without_hosts(measured.where(~base_failed(r)), f"c{cols.index(host)}", verdicts, "__rejected").where("not __rejected")
+    good = with_hosts(measured.where(~base_failed(r)), f"c{cols.index(host)}", verdicts, ["verdict"]).where(stays(r))
     return good.select(*(F.col(f"c{i}").alias(c) for i, c in enumerate(cols)))

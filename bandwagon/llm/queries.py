@@ -103,10 +103,13 @@ def oracle_sql() -> dict[str, str]:
     hashed = "('0x' || substr(md5({}), 1, 8))::BIGINT"
     slots = ", ".join(f"({i}, '{s}')" for i, s in enumerate(_slots_by_turns(shard_table.shard_names(), shard_table.SLOTS)))
     page_hash = hashed.format("coalesce(page_id::VARCHAR, '')")
-    limits = " OR ".join(f"rate_{k} - {quality_rules.SURE} * sqrt(rate_{k} * (1 - rate_{k}) / (n + wt_{k} + 1)) > {r.max_rate}" for k in ("base", "symbols", "lines"))
-    verdicts = ", ".join(f"(f_{k} + wt_{k} * m_{k}) / (n + wt_{k}) AS rate_{k}" for k in ("base", "symbols", "lines"))
-    weights = ", ".join(f"CASE WHEN v_{k} > 0 AND m_{k} > 0 AND m_{k} < 1 THEN greatest(m_{k} * (1 - m_{k}) / v_{k} - 1, 1.0) ELSE 1.0 END AS wt_{k}" for k in ("base", "symbols", "lines"))
-    moments = ", ".join(f"avg(f_{k} / n) AS m_{k}, var_pop(f_{k} / n) AS v_{k}" for k in ("base", "symbols", "lines"))
+    rules = ("base", "symbols", "lines")
+    spread = {k: f"sqrt(rate_{k} * (1 - rate_{k}) / (n + wt_{k} + 1))" for k in rules}
+    rejected = " OR ".join(f"rate_{k} - {quality_rules.SURE} * {spread[k]} > least(greatest(m_{k} + {quality_rules.FAR} * sqrt(v_{k}), {r.least_rate}), {r.max_rate})" for k in rules)
+    watched = " OR ".join(f"rate_{k} - {quality_rules.WATCH} * {spread[k]} > m_{k}" for k in rules)
+    verdicts = ", ".join(f"(f_{k} + wt_{k} * m_{k}) / (n + wt_{k}) AS rate_{k}" for k in rules)
+    weights = ", ".join(f"CASE WHEN v_{k} > 0 AND m_{k} > 0 AND m_{k} < 1 THEN greatest(m_{k} * (1 - m_{k}) / v_{k} - 1, 1.0) ELSE 1.0 END AS wt_{k}" for k in rules)
+    moments = ", ".join(f"avg(f_{k} / n) AS m_{k}, var_pop(f_{k} / n) AS v_{k}" for k in rules)
     return {
         "op2_merkle_fixity": f"""
 WITH rec AS (
@@ -150,11 +153,13 @@ m AS (
   SELECT doc_id, source, len(w)::BIGINT AS n_words, coalesce(list_sum(list_transform(w, lambda x: length(x))), 0)::BIGINT AS word_chars,
          len(regexp_extract_all(t, '[#*$%&|<>]'))::BIGINT AS n_symbols, (len(l) - len(list_distinct(l)))::BIGINT AS n_dup_lines, coalesce(rep.n, 0)::BIGINT AS n_repeat_words
   FROM d LEFT JOIN rep USING (doc_id)),
-f AS (SELECT *, n_words < {r.min_words} OR 100 * n_repeat_words > {r.max_repeat_percent} * n_words AS base_failed FROM m),
-h AS (SELECT source, count(*)::DOUBLE AS n, sum(base_failed::INT)::DOUBLE AS f_base, sum((100 * n_symbols > {r.max_symbol_percent} * word_chars)::INT)::DOUBLE AS f_symbols, sum((n_dup_lines > {r.max_dup_lines})::INT)::DOUBLE AS f_lines FROM f GROUP BY 1),
+f AS (SELECT *, n_words < {r.min_words} OR 100 * n_repeat_words > {r.max_repeat_percent} * n_words AS base_failed, 100 * n_symbols > {r.max_symbol_percent} * word_chars AS symbols_failed, n_dup_lines > {r.max_dup_lines} AS lines_failed FROM m),
+h AS (SELECT source, count(*)::DOUBLE AS n, sum(base_failed::INT)::DOUBLE AS f_base, sum(symbols_failed::INT)::DOUBLE AS f_symbols, sum(lines_failed::INT)::DOUBLE AS f_lines FROM f GROUP BY 1),
 prior AS (SELECT {moments} FROM h),
-v AS (SELECT source, n, wt_base, wt_symbols, wt_lines, {verdicts} FROM (SELECT * FROM h, (SELECT *, {weights} FROM prior)))
+s AS (SELECT *, {verdicts} FROM (SELECT * FROM h, (SELECT *, {weights} FROM prior))),
+v AS (SELECT *, CASE WHEN {rejected} THEN 'rejected' WHEN {watched} THEN 'watched' ELSE 'trusted' END AS verdict FROM s)
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND NOT ({limits}) AS kept
+       NOT base_failed AND verdict <> 'rejected' AND (verdict <> 'watched' OR NOT (symbols_failed OR lines_failed)) AS kept,
+       verdict AS host_verdict, round(rate_base, 6) AS host_rate_base, round(rate_symbols, 6) AS host_rate_symbols, round(rate_lines, 6) AS host_rate_lines
 FROM f JOIN v ON f.source IS NOT DISTINCT FROM v.source""",
     }

@@ -152,9 +152,24 @@ def test_bad_hosts_fall_and_small_ones_are_shrunk(spark):
     assert out[0].kept
     assert out[2001].kept
     assert not out[2000].kept
+    assert (out[1100].host_verdict, out[0].host_verdict) == ("rejected", "trusted")
+    assert 0.1 < out[2001].host_rate_base < 0.5  # two documents, one bad: shrunk towards the others
     assert sorted(r.doc_id for r in quality_rules.keep_documents(docs).collect()) == sorted(i for i, r in out.items() if r.kept)
 
 
+def test_watched_hosts_answer_for_all_rules(spark):
+    good, noisy = " ".join(f"w{i}" for i in range(60)), " ".join(f"w{i}#&" for i in range(60))
+    rows = [(100 * h + i, noisy if i < (1, 3, 20)[(h > 5) + (h == 9)] else good, f"h{h}") for h in range(10) for i in range(100)]
+    out = {r.doc_id: r for r in quality_rules.judge(spark.createDataFrame(rows, "doc_id long, text string, source string")).collect()}
+    assert {r.host_verdict for i, r in out.items() if i < 600} == {"trusted"}
+    assert {r.host_verdict for i, r in out.items() if i >= 900} == {"watched"}
+    assert out[0].kept and not out[0].base_failed  # the same text: kept at a trusted host, not at a watched one
+    assert not out[900].kept and not out[900].base_failed
+    assert out[950].kept
+    rates = [out[100 * h].host_rate_symbols for h in (0, 6, 9)]
+    assert rates == sorted(rates) and 0.01 < rates[0] and rates[2] < 0.2  # shrunk towards the mean from both sides
+
+
 def test_quality_hostile(hostile):
     out = quality_rules.judge(hostile)
     assert out.count() == hostile.count()
