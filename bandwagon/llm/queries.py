@@ -117,11 +117,12 @@ WITH rec AS (
          'WARC/1.1' || chr(13) || chr(10) || 'WARC-Type: resource' || chr(13) || chr(10) || 'WARC-Target-URI: ' || url || chr(13) || chr(10)
          || 'Content-Type: text/html' || chr(13) || chr(10) || 'Content-Length: ' || strlen(html) || chr(13) || chr(10) || chr(13) || chr(10) || html || chr(13) || chr(10) || chr(13) || chr(10) AS record
   FROM pages),
-sized AS (SELECT page_id, archive, pick, strlen(record)::BIGINT AS rec_length, sha256(record) AS record_sha256 FROM rec)
+sized AS (SELECT page_id, archive, pick, strlen(record)::BIGINT AS rec_length, sha256(record) AS record_sha256, sha256(encode(record)[1:strlen(record) - 1]) AS cut_sha256 FROM rec)
 SELECT page_id, archive, (row_number() OVER o - 1)::BIGINT AS ordinal,
        (sum(rec_length) OVER (PARTITION BY archive ORDER BY page_id, record_sha256 ROWS UNBOUNDED PRECEDING) - rec_length)::BIGINT AS rec_offset,
-       rec_length, record_sha256, CASE WHEN pick IN (5, 7) THEN 'damaged' ELSE 'intact' END AS status
-FROM sized WINDOW o AS (PARTITION BY archive ORDER BY page_id, record_sha256)""",
+       rec_length, record_sha256, CASE WHEN pick IN (5, 7) THEN 'damaged' WHEN pick = 11 THEN 'missing' ELSE 'intact' END AS status
+FROM sized WINDOW o AS (PARTITION BY archive ORDER BY page_id, record_sha256)
+UNION ALL SELECT page_id, archive, NULL, NULL, rec_length - 1, cut_sha256, 'extra' FROM sized WHERE pick = 13""",
         "op3_bbit_minhash": f"""
 WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '{WORD}') AS w FROM documents),
 sh AS (

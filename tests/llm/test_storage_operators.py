@@ -34,29 +34,51 @@ def test_record_form(spark):
     assert b"Content-Length: 0" in bytes(r[1].r)
 
 
+def faults(report):
+    return {(r.page_id, r.status) for r in report.where("status <> 'intact'").collect()}
+
+
 def test_exactly_the_damage_is_found(records):
-    """Changed, shortened, missing and additional records."""
-    bad = {5, 17, 40, 130}
-    other = records.where("page_id <> 40").withColumn("record", F.when(F.col("page_id") == 5, F.concat("record", F.encode(F.lit("!"), "UTF-8"))).when(F.col("page_id") == 17, F.substring(F.col("record"), F.lit(1), F.octet_length("record") - 3)).otherwise(F.col("record")))
-    last = records.where("page_id = 130").withColumn("record", F.encode(F.lit("other"), "UTF-8"))
-    other = other.where("page_id <> 130").unionByName(last)
-    out = warc_fixity.fixity_report(records, other).collect()
-    assert len(out) == records.count()
-    wrong = {r.page_id for r in out if r.status != "intact"}
-    # a record is missing, so those after it in its archive file have moved by one place
-    assert {5, 17} <= wrong
-    assert all(r.status == "intact" for r in out if r.archive not in {b // warc_fixity.PER_ARCHIVE for b in bad})
-    assert warc_fixity.fixity_report(records, records).where("status <> 'intact'").count() == 0
+    """Changed, shortened, lost and additional records: those and no others, in place and by key."""
+    end = lambda n: F.substring(F.col("record"), F.lit(1), F.octet_length("record") - n)
+    one = records.where("page_id < 100").dropDuplicates(["page_id"])
+    rest = records.where("page_id >= 100")
+    records = written(one.unionByName(rest), "records")
+    keys = {r.page_id for r in one.select("page_id").collect()}
+    assert {5, 17, 40, 41} <= keys
+    other = records.where("page_id not in (40, 41)").withColumn("record", F.when(F.col("page_id") == 5, F.concat("record", F.encode(F.lit("!"), "UTF-8"))).when(F.col("page_id") == 17, end(3)).otherwise(F.col("record")))
+    added = records.where("page_id in (7, 3)").withColumn("record", end(1)).unionByName(records.where("page_id = 8").withColumn("page_id", F.lit(9_999_999).cast("long")))
+    report = written(warc_fixity.fixity_report(records, written(other.unionByName(added), "other")), "report")
+    assert faults(report) == {(5, "damaged"), (17, "damaged"), (40, "missing"), (41, "missing"), (3, "extra"), (7, "extra"), (9_999_999, "extra")}
+    assert report.where("status <> 'extra'").count() == records.count()
+    assert report.where("status = 'extra' and (ordinal is not null or rec_offset is not null)").count() == 0
+    back = warc_fixity.fixity_report(other.unionByName(added), records)
+    assert faults(back) == {(5, "damaged"), (17, "damaged"), (40, "extra"), (41, "extra"), (3, "missing"), (7, "missing"), (9_999_999, "missing")}
+    assert faults(warc_fixity.fixity_report(records, records)) == set()
+
+
+def test_repeated_keys_and_records_without_a_key(spark):
+    row = lambda k, x: (k, bytearray(x))
+    a = [row(1, b"a"), row(1, b"a"), row(1, b"b"), row(None, b"x"), row(None, b"x"), row(None, b"y"), row(2**62, b"far")]
+    b = [row(1, b"a"), row(1, b"c"), row(None, b"x"), row(None, b"z"), row(2**62, b"far")]
+    make = lambda rows: spark.createDataFrame(rows, "page_id long, record binary")
+    got = Counter((r.page_id, r.status) for r in warc_fixity.fixity_report(make(a), make(b)).collect())
+    assert got == Counter({(1, "intact"): 1, (1, "damaged"): 1, (1, "missing"): 1, (None, "intact"): 1, (None, "missing"): 2, (None, "extra"): 1, (2**62, "intact"): 1})
+    assert Counter(r.status for r in warc_fixity.fixity_report(make(a), make([])).collect()) == {"missing": 7}
+    assert Counter(r.status for r in warc_fixity.fixity_report(make([]), make(a)).collect()) == {"extra": 7}
 
 
 def test_only_wrong_branches_are_opened(records):
-    ours, theirs = (written(warc_fixity.leaves(x), "leaves") for x in (records, warc_fixity.damaged_copy(records)))
-    height = warc_fixity.height_for(ours)
+    damaged = warc_fixity.damaged_copy(records)
+    ours, theirs = (written(warc_fixity.leaves(x), "leaves") for x in (records, damaged))
+    height = warc_fixity.height_for(ours, theirs)
     a, b = warc_fixity.tree(ours, height, "n"), warc_fixity.tree(theirs, height, "n")
-    assert a.where(F.col("level") == height + 1).count() == 1
-    found = {(r.archive, r.place) for r in warc_fixity.audit(a, b, height).collect()}
-    plain = ours.join(theirs.select("archive", "ordinal", F.col("digest").alias("d")), ["archive", "ordinal"]).where("digest <> d")
-    assert found == {(r.archive, r.ordinal) for r in plain.collect()}
+    assert [x.count() for x in (a[-1], b[-1])] == [1, 1]
+    assert a[-1].first().records == records.count()
+    found = {r.place for r in warc_fixity.audit(a, b).collect()}
+    sets = lambda rows: {k: Counter(d) for k, d in rows.groupBy("place").agg(F.collect_list("digest")).collect()}
+    x, y = sets(ours), sets(theirs)
+    assert found == {k for k in x.keys() | y.keys() if x.get(k) != y.get(k)}
     assert found
 
 
