@@ -4,11 +4,15 @@ from __future__ import annotations
 
 import hashlib
 import io
+import struct
 from collections import Counter
+from fractions import Fraction
 from zlib import crc32
 
 import numpy as np
 import pytest
+from hypothesis import given, settings
+from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
 from bandwagon.llm import media_columns, shard_table, warc_fixity
@@ -144,7 +148,7 @@ def test_formats_round_trip(shape):
     x = np.random.default_rng(1).integers(0, 256, shape).astype(np.uint8)
     if len(shape) == 2:
         assert np.array_equal(media_columns.decode(media_columns.encode_pgm(x)), x)
-        assert np.array_equal(media_columns.decode(media_columns.encode_bmp(x))[:, :, 0], x)
+        assert np.array_equal(media_columns.decode(media_columns.encode_bmp(x)), x)
     else:
         assert np.array_equal(media_columns.decode(media_columns.encode_ppm(x)), x)
         assert np.array_equal(media_columns.decode(media_columns.encode_bmp(x)), x)
@@ -156,6 +160,38 @@ def test_plain_netpbm_with_comments():
         assert media_columns.decode(bad) is None
 
 
+def test_bitmaps_and_palettes():
+    assert media_columns.decode(b"P1\n3 2\n1 0 1\n011").tolist() == [[0, 255, 0], [255, 0, 0]]
+    assert media_columns.decode(b"P4\n10 2\n" + bytes([0b10000000, 0b01000000, 0, 0])).tolist() == [[0, *[255] * 8, 0], [255] * 10]
+    head = lambda bits, colours, at: struct.pack("<2sIHHIIiiHHIIiiII", b"BM", 0, 0, 0, at, 40, 3, -1, 1, bits, 0, 0, 0, 0, colours, 0)
+    two = bytes([0, 0, 255, 0, 255, 0, 0, 0])  # red, blue
+    assert media_columns.decode(head(1, 2, 62) + two + bytes([0b01000000, 0, 0, 0])).tolist() == [[[255, 0, 0], [0, 0, 255], [255, 0, 0]]]
+    assert media_columns.decode(head(4, 2, 62) + two + bytes([0x10, 0x10, 0, 0])).tolist() == [[[0, 0, 255], [255, 0, 0], [0, 0, 255]]]
+    assert media_columns.decode(head(4, 2, 62) + two + bytes([0x20, 0, 0, 0])) is None  # a colour beyond the palette
+    assert media_columns.decode(head(8, 255, 62) + two + bytes(4)) is None  # a palette beyond the file
+
+
+@pytest.mark.parametrize("bad", [b"P2 1 1 255 xx", b"P2 1 1 255 -1", b"P2 1 1 0 0", b"P5 9999999 999999999 255 x", b"P3 1 1 255 1 2", b"P2 1 1 255 99999999999999999999", b"P1 2 1 12", b"P4 99 99 x"])
+def test_damaged_netpbm_is_none(bad):
+    assert media_columns.decode(bad) is None
+
+
+@given(st.sampled_from([b"P1 ", b"P2 ", b"P3 2 1 255 ", b"P4 3 3 ", b"P5 2 2 255 ", b"P6 1 1 70000 ", b"P5 1 1 300 ", b"BM"]), st.one_of(st.binary(max_size=140), st.text(alphabet="0123456789 -#x\n", max_size=40).map(str.encode)))
+@settings(max_examples=600, deadline=None)
+def test_no_bytes_crash_the_decoder(start, rest):
+    got = media_columns.decode(start + rest)
+    assert got is None or got.dtype == np.uint8
+
+
+@given(st.integers(0, 139), st.integers(0, 255), st.booleans())
+@settings(max_examples=400, deadline=None)
+def test_no_damaged_bmp_crashes_the_decoder(at, value, grey):
+    whole = bytearray(media_columns.encode_bmp(np.arange(60, dtype=np.uint8).reshape((10, 6) if grey else (4, 5, 3))))
+    whole[at % len(whole)] = value
+    got = media_columns.decode(bytes(whole))
+    assert got is None or got.dtype == np.uint8
+
+
 @pytest.mark.parametrize("shape", [(4, 4), (7, 13), (64, 3), (1, 1)])
 def test_area_means(shape):
     x = np.random.default_rng(2).integers(0, 256, shape).astype(float)
@@ -172,18 +208,62 @@ def test_text_payloads(hostile):
     for i, t in texts:
         b = t.encode()
         p = b.ljust(max(1, -(-len(b) // 64)) * 64, b"\0")
-        want[i] = (len(b), len(p), hashlib.sha256(p).hexdigest(), crc32(p[-64:]), len(media_columns.store_text(b)), hashlib.sha256(media_columns.store_text(b)).hexdigest())
+        n = len(p) // 64
+        if n % 3 == 2:  # the file's form once more, by hand
+            lines = [p[64 * k : 64 * k + 64] for k in range(n)]
+            ramp = b"".join(bytes([v, v, v, 0]) for v in range(256))
+            stored = struct.pack("<2sIHHI", b"BM", 1078 + len(p), 0, 0, 1078) + struct.pack("<IiiHHIIiiII", 40, 64, n, 1, 8, 0, len(p), 2835, 2835, 256, 0) + ramp + b"".join(reversed(lines))
+        else:
+            stored = (f"P6\n64 {n // 3}\n255\n" if n % 3 == 0 else f"P5\n64 {n}\n255\n").encode() + p
+        want[i] = (len(b), len(p), hashlib.sha256(p).hexdigest(), crc32(p[-64:]), len(stored), hashlib.sha256(stored).hexdigest())
     for r in rows:
         assert (r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32, r.media_bytes, r.media_sha256) == want[r.doc_id]
+        assert np.load(io.BytesIO(r.tile)).shape == (32, 32)
     feature = {r.doc_id: r.feature for r in rows}
     assert feature[1] == feature[2] != feature[9]
 
 
+def plain_cells(samples, height, width):
+    """Area means by exact fractions, cell by cell."""
+    h, w = samples.shape
+    out = [[Fraction(0)] * width for _ in range(height)]
+    for i in range(height):
+        for j in range(width):
+            top, bottom, left, right = Fraction(i * h, height), Fraction((i + 1) * h, height), Fraction(j * w, width), Fraction((j + 1) * w, width)
+            for y in range(int(top), min(h, -int(-bottom // 1))):
+                for x in range(int(left), min(w, -int(-right // 1))):
+                    out[i][j] += (min(bottom, y + 1) - max(top, y)) * (min(right, x + 1) - max(left, x)) * int(samples[y, x])
+            out[i][j] /= Fraction(h * w, height * width)
+    return out
+
+
+@pytest.mark.parametrize("n", [1, 4, 10])
+def test_features_by_exact_fractions(spark, n):
+    """Grey maps of n rows of 64 samples."""
+    text = "".join(chr(40 + (k * k) % 80) for k in range(64 * n - 5))
+    r = media_columns.text_media(spark.createDataFrame([(1, text)], "doc_id long, text string"), F.col("doc_id"), F.col("text")).first()
+    samples = np.frombuffer(text.encode().ljust(64 * n, b"\0"), np.uint8).reshape(n, 64)
+    cells = plain_cells(samples, 8, 9)
+    bits = "".join("1" if row[k + 1] > row[k] else "0" for row in cells for k in range(8))
+    tile = np.load(io.BytesIO(r.tile))
+    assert r.feature == f"{int(bits, 2):016x}-{crc32(r.tile):08x}"
+    assert all(abs(int(tile[i, j]) - v) <= Fraction(1, 2) + Fraction(1, 1000) for i, row in enumerate(plain_cells(samples, 32, 32)) for j, v in enumerate(row))
+
+
+def test_written_tiles(spark, hostile, tmp_path):
+    media_columns.write_tiles(media_columns.text_media(hostile, F.col("doc_id"), F.col("text")), f"{tmp_path}/tiles", "doc_id")
+    rows = spark.read.parquet(f"{tmp_path}/tiles").collect()
+    assert len(rows) == hostile.count()
+    assert all(np.load(io.BytesIO(r.tile)).dtype == np.uint8 for r in rows)
+
+
 def test_image_features(spark):
     x = np.random.default_rng(3).integers(0, 256, (40, 50)).astype(np.uint8)
     images = spark.createDataFrame([(1, bytearray(media_columns.encode_pgm(x))), (2, bytearray(b"none")), (3, None)], "i int, image binary")
     rows = {r.i: r for r in media_columns.image_features(images, "image").collect()}
     assert (rows[1].height, rows[1].width, rows[2].tile, rows[3].dhash) == (40, 50, None, None)
     assert np.load(io.BytesIO(rows[1].tile)).shape == (32, 32)
+    with pytest.raises(ValueError, match="already"):
+        media_columns.image_features(images.withColumn("Tile", F.lit(1)), "image")
     bright = media_columns.difference_hash(np.clip(x.astype(int) + 1, 0, 255))
     assert bin(int(bright, 16) ^ int(rows[1].dhash, 16)).count("1") <= 8
