@@ -68,12 +68,25 @@ def op9_bin_completion(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), F.col("doc_id").cast("long"), F.col("text"), vocabulary("byte_bpe_50k.json"))
 
 
+def packing_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Best fit, bin completion and the lower bound on whole tables; lengths are a quarter of the bytes, cut to the sequence."""
+    pieces = {"documents": "text", "pages": "html", "conversations": "text"}
+    out = []
+    for name, column in pieces.items():
+        quarter = F.ceil(F.coalesce(F.octet_length(column), F.lit(0)) / 4)
+        lengths = table(spark, sf_dir, name).select(F.least(F.greatest(quarter, F.lit(1)), F.lit(packing.SEQUENCE)).cast("int").alias("length"))
+        histogram = {r.length: r.n for r in lengths.groupBy("length").agg(F.count(F.lit(1)).alias("n")).collect()}  # at most SEQUENCE rows
+        found = packing.complete_bins(histogram)
+        out.append((name, sum(histogram.values()), sum(n for n, _ in packing.best_fit(histogram, packing.SEQUENCE)), found.bins, found.least, found.proven))
+    return spark.createDataFrame(out, "name string, pieces long, best_fit long, bin_completion long, least long, proven boolean")
+
+
 def op10_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.judge(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_merge_dropout, op2_merkle_fixity, op3_bbit_minhash, op4_suffix_trees, op5_host_suffix_array, op6_shard_table, op7_language_mixture, op8_media_columns, op9_bin_completion, op10_host_rules, near_copy_classes)}
+    return {f.__name__: f for f in (op1_merge_dropout, op2_merkle_fixity, op3_bbit_minhash, op4_suffix_trees, op5_host_suffix_array, op6_shard_table, op7_language_mixture, op8_media_columns, op9_bin_completion, op10_host_rules, near_copy_classes, packing_measures)}
 
 
 #: Fixed value: a word in the patterns of the SQL below.

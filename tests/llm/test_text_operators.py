@@ -238,29 +238,68 @@ def test_bins_are_valid_and_never_worse_than_best_fit(seed):
     counts = Counter(rng.randint(low, high) for _ in range(n))
     got = packing.complete_bins(counts)
     used = Counter()
-    for times, filling in got:
+    for times, filling in got.solution:
         assert sum(x * k for x, k in filling) <= 2048
         for x, k in filling:
             used[x] += k * times
     assert used == counts
-    bins = sum(t for t, _ in got)
-    assert -(-sum(x * c for x, c in counts.items()) // 2048) <= bins <= sum(t for t, _ in packing.best_fit(counts, 2048))
+    assert got.bins == sum(t for t, _ in got.solution)
+    assert -(-sum(x * c for x, c in counts.items()) // 2048) <= got.least <= got.bins <= sum(t for t, _ in packing.best_fit(counts, 2048))
 
 
 def test_search_beats_best_fit_where_it_can():
     counts = Counter([6, 5, 4, 3, 1, 1])  # best fit: 6+4, 5+3+1+1; and a case where it fails
-    assert sum(t for t, _ in packing.complete_bins(counts, 10)) == 2
+    assert packing.complete_bins(counts, 10).bins == 2
     hard = Counter([44, 24, 24, 22, 21, 17, 8, 8, 6, 6])
-    fit, found = sum(t for t, _ in packing.best_fit(hard, 61)), sum(t for t, _ in packing.complete_bins(hard, 61))
+    fit, found = sum(t for t, _ in packing.best_fit(hard, 61)), packing.complete_bins(hard, 61).bins
     assert (fit, found) == (4, 3)
 
 
+def optimum(items, size):
+    """The fewest bins, over all ways to put the items one by one into an open or a new bin."""
+    seen = {}
+
+    def go(k, free):
+        if k == len(items):
+            return 0
+        key = (k, tuple(sorted(free)))
+        if key not in seen:
+            ways = [go(k + 1, [*free[:j], f - items[k], *free[j + 1 :]]) for j, f in enumerate(free) if f >= items[k] and f not in free[:j]]
+            seen[key] = min([*ways, 1 + go(k + 1, [*free, size - items[k]])])
+        return seen[key]
+
+    return go(0, [])
+
+
+@pytest.mark.parametrize("seed", range(60))
+def test_search_finds_the_optimum_of_small_cases(seed):
+    rng = random.Random(seed)
+    size = rng.choice([20, 50, 61, 100])
+    items = sorted((rng.randint(max(1, size // 9), size * 5 // 8) for _ in range(rng.randint(5, 11))), reverse=True)
+    got = packing.complete_bins(Counter(items), size)
+    assert got.bins == optimum(items, size)
+    assert got.proven
+    assert got.least <= got.bins
+
+
+def test_packing_measures(spark, sf):
+    rows = queries()["packing_measures"](spark, sf).collect()
+    assert [r.name for r in rows] == ["documents", "pages", "conversations"]
+    assert all(r.least <= r.bin_completion <= r.best_fit <= r.pieces for r in rows)
+    assert all(r.proven for r in rows if r.least == r.bin_completion)
+
+
+def test_lower_bound_by_hand():
+    assert packing.lower_bound(Counter([6] * 5), 10) == 5  # the sum asks for 3 only
+    assert packing.lower_bound(Counter([7, 7, 4, 4, 4]), 10) == 4  # no 4 fits beside a 7, and two share a sequence
+    assert packing.lower_bound({}, 10) == 0
+
+
 def test_pieces_and_places(spark, documents):
     from tokenizers import Tokenizer
 
     path = vocabulary(BPE)
     slow = Tokenizer.from_file(path)
-    slow.encode_special_tokens = True
     rows = packing.pack(documents, F.col("doc_id"), F.col("text"), path).collect()
     by = {}
     for r in rows:
@@ -281,6 +320,7 @@ def test_pieces_and_places(spark, documents):
         assert [o for o, _ in parts] == list(np.cumsum([0, *(n for _, n in parts)])[:-1])
         assert sum(n for _, n in parts) <= 2048
     assert len(filled) == -(-sum(r.length for r in rows) // 2048)
+    assert {(r.sequences, r.least_sequences) for r in rows} == {(len(filled), len(filled))}
 
 
 def test_packing_hostile(hostile):
@@ -290,6 +330,9 @@ def test_packing_hostile(hostile):
     assert packing.pack(hostile.limit(0), F.col("doc_id"), F.col("text"), vocabulary(BPE)).count() == 0
 
 
-def test_special_strings_are_ordinary_text():
-    ids = packing.encoder(vocabulary(BPE))("a <|endoftext|> b")
-    assert 50256 not in ids.tolist()
+@pytest.mark.parametrize("text", ["a <|endoftext|> b", "<|endoftext|><|endoftext|>", "x<|endoftext|", "  <|endoftext|>\n\n", "it's 12 ünï\t\r\n  ", "日本 \u2028 \x00"])
+def test_ids_are_those_of_the_library(text):
+    from tokenizers import Tokenizer
+
+    want = Tokenizer.from_file(vocabulary(BPE)).encode(text, add_special_tokens=False).ids
+    assert packing.encoder(vocabulary(BPE))(text).tolist() == want
