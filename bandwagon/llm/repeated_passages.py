@@ -1,17 +1,20 @@
 """Passages repeated across documents, by prefix-partitioned sparse suffix trees.
 
-The suffixes are those of each document's word sequence, cut at the window length.  A tree node at
-window depth that is shared by two documents is a repeat, and neighbouring repeats add up to maximal
-ones.  The trees are built in two steps so that the text itself is never sent:
-
-* Depth ``PREFIX`` (8 words).  Every window holds a smallest 8-word prefix digest, so it is enough to
-  file those sampled suffixes.  Leading bits of the digest deal them to memory-sized groups; a group
-  keeps the nodes with suffixes of two documents.
-* Full depth.  Only windows below such nodes go on, dealt by the leading bits of a 96-bit digest of
-  all their words, and each group finds the smallest doc_id below every deep node.
-
-What comes back to a document is one bit for each suffix it had sent.  Within some megabytes of documents a
-window is sent once, from the smallest doc_id, so copies shrink before the shuffle.
+The suffixes are those of each document's word sequence, cut at the window length.  An internal node at window
+depth with two documents below it is a repeat, and neighbouring repeats add up to maximal ones.
+
+* Prefixes.  Every window holds a smallest run of ``PREFIX`` words (by digest), its anchor, so only the suffixes
+  at anchors are counted: in how many pieces (some megabytes of documents) each prefix of 8 words stands.
+  A prefix of one document can't lead to a repeat, and its suffixes go no further.
+* Groups.  The other suffixes are sent with their words and the few before them that their windows reach back
+  to, dealt by their prefix into memory-sized groups.  A prefix that stands in more than ``HEAVY`` pieces is
+  lengthened to the whole window, so that its suffixes fall in many groups; below a whole window there is one
+  node, and a piece sends it once, with its smallest doc_id.
+* Trees.  A group takes its prefixes some megabytes at a time.  The suffixes are sorted by their words (ranks of
+  1, 2, 4, ... words, doubled), and neighbours that agree over the whole window form the deep nodes; words are compared
+  as words, not by digests.  Each node gives the smallest doc_id below it.
+
+What comes back to a piece is one bit for each window that it had sent.  Within a piece equal suffixes are sent once.
 
 Defined results: null text has no words; texts shorter than a window stay whole; a null doc_id counts
 as larger than all others; rows with equal doc_id never remove each other; an empty table gives an
@@ -22,9 +25,13 @@ from __future__ import annotations
 
 import hashlib
 from collections.abc import Callable, Iterator
+from typing import NamedTuple
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
+import xxhash
+from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -33,26 +40,45 @@ from bandwagon.llm._words import Words, mix, text_chunks
 
 WINDOW = 13
 PREFIX = 8
+#: Bytes of text in a piece; documents stay whole.
+PIECE = 6 << 20
+#: A prefix in more pieces than this is lengthened.  At about 128 bytes for each, a node then has some tens of megabytes.
+HEAVY = 1 << 18
+#: Bytes of words that are sorted together.
+TREE = 6 << 20
 _LAST = np.iinfo(np.int64).max
-_SENT = "bucket int, docs long, ids binary, keys binary, counts binary, sent binary, digests binary"
+_PREFIXES = "bucket int, chunk long, start int, end int, digests binary, several binary"
+_SHARED = "chunk long, start int, end int, bucket int, bits binary, heavy binary"
+_UNITS = "bucket int, chunk long, start int, end int, ids binary, several binary, sub binary, scopes binary, words binary"
+_DEEP = "chunk long, start int, end int, bucket int, bits binary"
+
+
+def _arrow(schema: str) -> pa.Schema:
+    kinds = {"int": pa.int32(), "long": pa.int64(), "binary": pa.binary()}
+    return pa.schema([(name, kinds[kind]) for name, kind in (x.split() for x in schema.split(", "))])
+
+
+def _table(rows: list[tuple], schema: str) -> pa.Table:
+    fields = _arrow(schema)
+    cols = list(zip(*rows, strict=True)) or [[]] * len(fields)
+    return pa.table([pa.array(c, f.type) for c, f in zip(cols, fields, strict=True)], schema=fields)
 
 
 class Suffixes:
-    """Window and prefix digests of a chunk of rows."""
+    """Anchors of a chunk of rows: the digest of each, its row, and the words from its first window's start to its last one's end."""
 
     def __init__(self, data: np.ndarray, offsets: np.ndarray, window: int, scope: np.ndarray | None = None):
         depth = min(PREFIX, window)
-        self.words = Words(data, offsets)
-        #: of each word: the number of its row's scope, so that rows of two scopes share no digest
-        self.scope = None if scope is None else np.repeat(scope, np.diff(self.words.first))
-        self.digest = self._scoped(0)
-        short, self.short_bounds = self.words.runs(self.digest, depth)
-        counts = np.maximum(np.diff(self.words.first) - window + 1, 0)
-        self.bounds = np.concatenate([[0], np.cumsum(counts)])
-        width = window - depth + 1
-        at = np.arange(self.bounds[-1]) + np.repeat(self.short_bounds[:-1] - self.bounds[:-1], counts)
+        words = Words(data, offsets)
+        digest = words.digests()
+        if scope is not None:  # rows of two scopes share no digest
+            digest = mix(digest + np.repeat(scope, np.diff(words.first)))
+        short, short_bounds = words.runs(digest, depth)
+        counts = np.maximum(np.diff(words.first) - window + 1, 0)
+        bounds = np.concatenate([[0], np.cumsum(counts)])
+        at = np.arange(bounds[-1]) + np.repeat(short_bounds[:-1] - bounds[:-1], counts)
         best, where = short[at], at.copy()
-        for k in range(1, width):
+        for k in range(1, window - depth + 1):
             other = short[at + k]
             less = other < best
             best = np.where(less, other, best)
@@ -60,29 +86,13 @@ class Suffixes:
         fresh = np.ones(len(where), bool)
         fresh[1:] = where[1:] != where[:-1]
         if len(where):
-            fresh[self.bounds[:-1][counts > 0]] = True
-        #: anchor of each window, and each anchor's digest; anchors are ordered and belong to one row
-        self.anchor = np.cumsum(fresh) - 1
-        self.anchors = best[fresh]
-        self.anchor_bounds = np.concatenate([[0], np.cumsum(fresh)])[self.bounds]
-        self.starts = np.arange(self.bounds[-1]) + np.repeat(self.words.first[:-1] - self.bounds[:-1], counts)
-
-    def _scoped(self, family: int) -> np.ndarray:
-        digest = self.words.digests(family=family)
-        return digest if self.scope is None else mix(digest + self.scope)
-
-    def full(self, window: int, chosen: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-        """96 bits of the chosen windows."""
-        from bandwagon.llm._words import _BASES, _spans
-
-        at = self.starts[chosen]
-        first = _spans(self.digest, at, at + window, _BASES[0])
-        second = _spans(self._scoped(1), at, at + window, _BASES[1])
-        return mix(first ^ np.uint64(0x5851F42D4C957F2D)), (second >> np.uint64(32)).astype(np.uint32)
-
-
-def _bounded(row: np.ndarray, n: int) -> np.ndarray:
-    return np.searchsorted(row, np.arange(n + 1))
+            fresh[bounds[:-1][counts > 0]] = True
+        first = np.flatnonzero(fresh)
+        last = np.append(first, len(where))[1:] - 1
+        row = np.repeat(np.arange(words.rows), counts)[first]
+        start = np.arange(bounds[-1]) + np.repeat(words.first[:-1] - bounds[:-1], counts)
+        self.digest, self.row = best[first] & np.uint64(0xFFFFFFFFFFFF0000), row
+        self.begin, self.end = start[first], start[last] + window
 
 
 def _deal(digest: np.ndarray, groups: int) -> np.ndarray:
@@ -90,223 +100,368 @@ def _deal(digest: np.ndarray, groups: int) -> np.ndarray:
     return ((digest >> np.uint64(32)) * np.uint64(groups) >> np.uint64(32)).astype(np.int64)
 
 
-def _parcels(ids: np.ndarray, keys: np.ndarray, row: np.ndarray, main: np.ndarray, extra: np.ndarray | None, groups: int) -> Iterator[tuple]:
-    """One parcel for each group: its documents, how many suffixes each has here, which of them are sent, and their digests.
-
-    A digest that stands in several documents of this batch is sent for the smallest id only; bit 1 of
-    ``sent`` tells for the others that they are repeats already.
-    """
-    if not len(main):
-        return
-    group = _deal(main, groups)
-    order = np.lexsort((ids[row], main))
-    m, r = main[order], ids[row][order]
-    new = np.ones(len(m), bool)
-    new[1:] = m[1:] != m[:-1]
+class Anchors(NamedTuple):
+    """All anchors of a piece.  chunk: number of the text chunk; node: number among the distinct digests."""
+
+    chunks: list[tuple[int, int]]  # rows of each text chunk
+    chunk: np.ndarray
+    row: np.ndarray
+    begin: np.ndarray
+    end: np.ndarray
+    node: np.ndarray
+    digests: np.ndarray  # distinct, ascending
+    several: np.ndarray  # in several rows
+
+
+def _anchors(texts: pa.Array, scopes: pa.Array | None, window: int) -> Anchors:
+    chunks, parts = [], []
+    for i, j, data, off in text_chunks(texts):
+        s = Suffixes(data, off, window, None if scopes is None else scopes.slice(i, j - i).to_numpy(zero_copy_only=False).astype(np.uint64))
+        parts.append((np.full(len(s.row), len(chunks), np.int32), s.row + i, s.begin, s.end, s.digest))
+        chunks.append((i, j))
+    chunk, row, begin, end, digest = map(np.concatenate, zip(*parts, strict=True)) if parts else (np.zeros(0, np.int64),) * 4 + (np.zeros(0, np.uint64),)
+    order = np.argsort(digest, kind="stable")
+    new = np.ones(len(order), bool)
+    new[1:] = digest[order][1:] != digest[order][:-1]
+    node = np.empty(len(order), np.int64)
+    node[order] = np.cumsum(new) - 1
     head = np.flatnonzero(new)
-    if extra is not None and len(head) < len(m):
-        e = extra[order]
-        same = np.repeat(e[head], np.diff(np.append(head, len(m)))) == e
-        if not same.all():  # 64 equal bits, but other words: order by all 96
-            order = np.lexsort((ids[row], extra, main))
-            m, r, e = main[order], ids[row][order], extra[order]
-            new[1:] = (m[1:] != m[:-1]) | (e[1:] != e[:-1])
-            head = np.flatnonzero(new)
-    least = np.repeat(r[head], np.diff(np.append(head, len(m))))
-    later = np.zeros(len(m), bool)
-    later[order] = r > least
-    many = np.zeros(len(m), bool)  # in several documents of the batch
-    many[order] = np.repeat(np.maximum.reduceat(r, head) > r[head], np.diff(np.append(head, len(m))))
-    by = np.argsort(group, kind="stable")
-    cuts = np.searchsorted(group[by], np.arange(groups + 1))
-    for g in np.flatnonzero(np.diff(cuts)):
-        mine = by[cuts[g] : cuts[g + 1]]
-        rows, counts = np.unique(row[mine], return_counts=True)
-        sent = ~later[mine]
-        state = np.packbits(np.stack([later[mine], many[mine]], 1).ravel())
-        out = main[mine][sent].astype("<u8").tobytes()
-        if extra is None:
-            out = main[mine][sent].astype("<u8").view(np.uint8).reshape(-1, 8)[:, 2:].tobytes()  # 48 bits
-        else:
-            out += extra[mine][sent].astype("<u4").tobytes()
-        yield int(g), len(rows), ids[rows].astype("<i8").tobytes(), keys[rows].astype("<i8").tobytes(), counts.astype("<u4").tobytes(), state.tobytes(), out
-
+    tail = np.append(head, len(order))[1:] - 1
+    return Anchors(chunks, chunk, row, begin, end, node, digest[order][head], row[order][tail] != row[order][head])
 
-def _batch(parcels: list[tuple]) -> pa.RecordBatch:
-    kinds = (pa.int32(), pa.int64(), *(pa.binary(),) * 5)
-    cols = list(zip(*parcels, strict=True)) or [[]] * 7
-    return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["bucket", "docs", "ids", "keys", "counts", "sent", "digests"])
 
+def _pieces(batch: pa.RecordBatch) -> Iterator[tuple[int, int]]:
+    """Runs of rows of one chunk."""
+    if batch.num_rows:
+        chunk = batch.column(0).to_numpy()
+        edges = [0, *(np.flatnonzero(np.diff(chunk)) + 1).tolist(), batch.num_rows]
+        yield from zip(edges, edges[1:], strict=False)
 
-def _ids(column: pa.Array) -> np.ndarray:
-    return column.fill_null(int(_LAST)).to_numpy(zero_copy_only=False).astype(np.int64)
 
-
-def _judge(wide: bool, least_only: bool) -> Callable[[pa.Table], pa.Table]:
-    """For a group's parcels: bits of the suffixes below a shared node (least_only: of a smaller doc_id)."""
+def _shared(heavy: int) -> Callable[[pa.Table], pa.Table]:
+    """For a group's prefixes: which stand in two documents, and which in more than ``heavy`` pieces."""
 
     def judge(table: pa.Table) -> pa.Table:
-        ids, keys, counts, later, many, main, extra = [], [], [], [], [], [], []
-        for n, i, k, c, s, d in zip(*(table.column(x).to_pylist() for x in ("docs", "ids", "keys", "counts", "sent", "digests")), strict=True):
-            ids.append(np.frombuffer(i, "<i8"))
-            keys.append(np.frombuffer(k, "<i8"))
-            counts.append(np.frombuffer(c, "<u4").astype(np.int64))
-            size = int(counts[-1].sum())
-            flags = np.unpackbits(np.frombuffer(s, np.uint8))[: 2 * size].reshape(-1, 2).astype(bool)
-            later.append(flags[:, 0])
-            many.append(flags[:, 1])
-            there = size - int(flags[:, 0].sum())
-            if wide:
-                main.append(np.frombuffer(d, "<u8", there))
-                extra.append(np.frombuffer(d, "<u4", there, 8 * there))
-            else:
-                filled = np.zeros((there, 8), np.uint8)
-                filled[:, 2:] = np.frombuffer(d, np.uint8).reshape(-1, 6)
-                main.append(filled.view("<u8").ravel())
-        if not ids:
-            return pa.table({"key": pa.array([], pa.int64()), "id": pa.array([], pa.int64()), "bucket": pa.array([], pa.int32()), "bits": pa.array([], pa.binary())})
-        ids, keys, counts, later, many, main = map(np.concatenate, (ids, keys, counts, later, many, main))
-        entry = np.repeat(np.arange(len(counts)), counts)
-        of = ids[entry[~later]]
-        parts = (of, np.concatenate(extra), main) if wide else (of, main)
-        order = np.lexsort(parts)
-        new = np.ones(len(main), bool)
-        new[1:] = main[order][1:] != main[order][:-1]
-        if wide:
-            e = parts[1][order]
-            new[1:] |= e[1:] != e[:-1]
+        digests, several, sizes = [], [], []
+        for d, s in zip(table.column("digests").to_pylist(), table.column("several").to_pylist(), strict=True):
+            wide = np.zeros((len(d) // 6, 8), np.uint8)
+            wide[:, 2:] = np.frombuffer(d, np.uint8).reshape(-1, 6)
+            digests.append(wide.view("<u8").ravel())
+            sizes.append(len(wide))
+            several.append(np.unpackbits(np.frombuffer(s, np.uint8))[: len(wide)].astype(bool))
+        if not sizes:
+            return _table([], _SHARED)
+        all_ = np.concatenate(digests)
+        order = np.argsort(all_, kind="stable")
+        new = np.ones(len(order), bool)
+        new[1:] = all_[order][1:] != all_[order][:-1]
         head = np.flatnonzero(new)
-        sizes = np.diff(np.append(head, len(main)))
-        o = of[order]
-        hit = np.zeros(len(main), bool)
-        if least_only:
-            hit[order] = o > np.repeat(o[head], sizes)
-        elif len(head):
-            hit[order] = np.repeat(np.maximum.reduceat(o, head) > o[head], sizes)
-        flagged = later | (False if least_only else many)
-        flagged[~later] |= hit
-        edges = np.concatenate([[0], np.cumsum(counts)])
-        touched = np.add.reduceat(flagged, edges[:-1]) > 0 if len(counts) else np.zeros(0, bool)
-        rows = np.flatnonzero(touched)
-        bits = [np.packbits(flagged[edges[k] : edges[k + 1]]).tobytes() for k in rows]
-        bucket = table.column("bucket")[0].as_py()
-        return pa.table({"key": pa.array(keys[rows]), "id": pa.array(ids[rows]), "bucket": pa.array(np.full(len(rows), bucket), pa.int32()), "bits": pa.array(bits, pa.binary())})
+        pieces = np.diff(np.append(head, len(order)))
+        many = (pieces > 1) | np.logical_or.reduceat(np.concatenate(several)[order], head)
+        out, heavily = np.empty(len(order), bool), np.empty(len(order), bool)
+        out[order], heavily[order] = np.repeat(many, pieces), np.repeat(pieces > heavy, pieces)
+        edges = np.concatenate([[0], np.cumsum(sizes)]).tolist()
+        rows = []
+        for k, (c, s, e, b) in enumerate(zip(*(table.column(x).to_pylist() for x in ("chunk", "start", "end", "bucket")), strict=True)):
+            own, large = out[edges[k] : edges[k + 1]], heavily[edges[k] : edges[k + 1]]
+            if own.any():
+                rows.append((c, s, e, b, np.packbits(own).tobytes(), np.packbits(large).tobytes() if large.any() else None))
+        return _table(rows, _SHARED)
 
     return judge
 
 
-def _answers(batch_buckets: list, batch_bits: list, group: np.ndarray, n: int) -> np.ndarray:
-    """The bits of one document, put back in the order of its suffixes."""
-    out = np.zeros(n, bool)
-    for b, bits in zip(batch_buckets or (), batch_bits or (), strict=True):
-        where = np.flatnonzero(group == b)
-        out[where] = np.unpackbits(np.frombuffer(bits, np.uint8))[: len(where)].astype(bool)
-    return out
+def _spaced(words: Words) -> tuple[bytes, np.ndarray]:
+    """The words with one space after each, and where each begins there (with the end of all)."""
+    sizes = words.ends - words.starts
+    at = np.concatenate([[0], np.cumsum(sizes + 1)])
+    out = np.full(at[-1], 32, np.uint8)
+    inner = np.ones(at[-1], bool)
+    inner[at[1:] - 1] = False
+    inside = np.zeros(len(words.data) + 1, np.int8)
+    inside[words.starts] += 1
+    inside[words.ends] -= 1
+    out[inner] = words.data[np.cumsum(inside[:-1]).astype(bool)]
+    return out.tobytes(), at
+
+
+class Units(NamedTuple):
+    """The shared suffixes of a piece: runs of words with their windows, equal ones once, and where they stand."""
+
+    texts: list[bytes]
+    key: np.ndarray  # digest that deals the unit
+    windows: np.ndarray
+    least: np.ndarray
+    most: np.ndarray
+    unit: np.ndarray  # by occurrence, from here on
+    chunk: np.ndarray
+    row: np.ndarray
+    begin: np.ndarray
+
+
+def _units(texts: pa.Array, scopes: pa.Array | None, ids: np.ndarray, found: list[tuple], window: int, groups: int) -> tuple[Anchors, Units]:
+    """found: (bucket, bits, heavy) of the piece's prefixes."""
+    a = _anchors(texts, scopes, window)
+    shared, heavy = np.zeros(len(a.digests), bool), np.zeros(len(a.digests), bool)
+    cuts = np.searchsorted(_deal(a.digests, groups), np.arange(groups + 1))
+    for bucket, bits, large in found:
+        x, y = cuts[bucket], cuts[bucket + 1]
+        shared[x:y] = np.unpackbits(np.frombuffer(bits, np.uint8))[: y - x]
+        if large is not None:
+            heavy[x:y] = np.unpackbits(np.frombuffer(large, np.uint8))[: y - x]
+    on = np.flatnonzero(shared[a.node])
+    times = np.where(heavy[a.node[on]], a.end[on] - a.begin[on] - window + 1, 1)  # a lengthened prefix: each window by itself
+    split = np.repeat(times > 1, times) | np.repeat(heavy[a.node[on]], times)
+    on = np.repeat(on, times)
+    shift = np.arange(len(on)) - np.repeat(np.cumsum(times) - times, times)
+    begin = a.begin[on] + np.where(split, shift, 0)
+    end = np.where(split, begin + window, a.end[on])
+    chunk, row, key = a.chunk[on], a.row[on], a.digests[a.node[on]].copy()
+    known: dict[bytes, int] = {}
+    unit: list[int] = []
+    marks = None if scopes is None else [x.to_bytes(8, "little", signed=True) for x in scopes.to_pylist()]
+    edges = np.searchsorted(chunk, np.arange(len(a.chunks) + 1))
+    number = 0
+    for _, _, data, off in text_chunks(texts):
+        x, y = edges[number], edges[number + 1]
+        number += 1
+        if x == y:
+            continue
+        whole, at = _spaced(Words(data, off))
+        spans = zip(at[begin[x:y]].tolist(), (at[end[x:y]] - 1).tolist(), strict=True)
+        if marks is None:
+            unit += [known.setdefault(whole[p:q], len(known)) for p, q in spans]
+        else:
+            unit += [known.setdefault(marks[r] + whole[p:q], len(known)) for (p, q), r in zip(spans, row[x:y].tolist(), strict=True)]
+    at = np.array(unit, np.int64)
+    n = len(known)
+    least, most = np.full(n, _LAST), np.full(n, np.iinfo(np.int64).min)
+    np.minimum.at(least, at, ids[row])
+    np.maximum.at(most, at, ids[row])
+    windows, own = np.zeros(n, np.int64), np.zeros(n, np.uint64)
+    windows[at] = end - begin - window + 1
+    own[at] = key
+    out = list(known)
+    if split.any():
+        for u in np.unique(at[split]).tolist():
+            own[u] = xxhash.xxh64_intdigest(out[u])
+    return a, Units(out, own, windows, least, most, at, chunk, row, begin)
+
+
+def _sent(units: Units, place: tuple[int, int, int], scoped: bool, groups: int) -> list[tuple]:
+    bucket = _deal(units.key, groups)
+    by = np.argsort(bucket, kind="stable")
+    cuts = np.searchsorted(bucket[by], np.arange(groups + 1))
+    sub = (mix(units.key) & np.uint64(255)).astype(np.uint8)
+    rows = []
+    for g in np.flatnonzero(np.diff(cuts)).tolist():
+        mine = by[cuts[g] : cuts[g + 1]]
+        texts = [units.texts[u] for u in mine.tolist()]
+        scopes = b"".join(t[:8] for t in texts) if scoped else None
+        words = b"\n".join(t[8:] for t in texts) if scoped else b"\n".join(texts)
+        rows.append((g, *place, units.least[mine].astype("<i8").tobytes(), np.packbits(units.most[mine] > units.least[mine]).tobytes(), sub[mine].tobytes(), scopes, words + b"\n"))
+    return rows
+
+
+def _ranked(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Ranks of pairs, in their order."""
+    pairs = pa.array(a.astype(np.int64) * (int(b.max(initial=0)) + 1) + b).dictionary_encode()
+    order = np.argsort(pairs.dictionary.to_numpy())
+    rank = np.empty(len(order), np.int32)
+    rank[order] = np.arange(len(order), dtype=np.int32)
+    return rank[pairs.indices.to_numpy()]
+
 
+def deep_nodes(texts: list[bytes], scopes: np.ndarray | None, ids: np.ndarray, several: np.ndarray, window: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The tree of all windows of some runs of words, cut at the window length.
 
-def _rows_of(batch: pa.RecordBatch, name: str, i: int) -> tuple[list, list]:
-    return batch.column(f"{name}_bucket")[i].as_py(), batch.column(f"{name}_bits")[i].as_py()
+    texts: runs of words with one space between two.  Returns for each window, run by run: the number of its run, the
+    smallest id below its node, and whether several ids are there.
+    """
+    data = np.frombuffer(b"\n".join(texts) + b"\n", np.uint8).copy()
+    breaks = np.flatnonzero(data == 10)
+    data[breaks] = 32
+    gaps = np.flatnonzero(data == 32)
+    offsets = np.concatenate([[0], gaps + 1])
+    words = pa.LargeBinaryArray.from_buffers(pa.large_binary(), len(gaps), [None, pa.py_buffer(offsets.astype(np.int64)), pa.py_buffer(data)]).dictionary_encode()
+    order = pc.sort_indices(words.dictionary).to_numpy()
+    rank = np.empty(len(order), np.int32)
+    rank[order] = np.arange(len(order), dtype=np.int32)
+    level = rank[words.indices.to_numpy()]
+    ends = np.searchsorted(gaps, breaks) + 1
+    begins = np.concatenate([[0], ends[:-1]])
+    if scopes is not None:
+        level = _ranked(np.repeat(np.unique(scopes, return_inverse=True)[1], ends - begins), level)
+    depth = 1
+    while 2 * depth <= window:
+        level = _ranked(level, np.append(level[depth:], np.zeros(min(depth, len(level)), np.int32)))
+        depth *= 2
+    count = ends - begins - window + 1
+    run = np.repeat(np.arange(len(count)), count)
+    at = np.repeat(begins - (np.cumsum(count) - count), count) + np.arange(len(run))
+    leaf = _ranked(level[at], level[at + window - depth])
+    order = np.argsort(leaf, kind="stable")  # the suffixes in the order of their words
+    new = np.ones(len(order), bool)
+    new[1:] = leaf[order][1:] != leaf[order][:-1]  # neighbours that part before the window ends
+    head = np.flatnonzero(new)
+    sizes = np.diff(np.append(head, len(order)))
+    below = ids[run][order]
+    low = np.minimum.reduceat(below, head)
+    many = (np.maximum.reduceat(below, head) > low) | np.logical_or.reduceat(several[run][order], head)
+    least, more = np.empty(len(order), np.int64), np.empty(len(order), bool)
+    least[order], more[order] = np.repeat(low, sizes), np.repeat(many, sizes)
+    return run, least, more
 
 
-def _chosen(s: Suffixes, batch: pa.RecordBatch, i: int, j: int, groups: int) -> np.ndarray:
-    """The windows whose anchor is shared."""
-    group = _deal(s.anchors & np.uint64(0xFFFFFFFFFFFF0000), groups)
-    shared = np.zeros(len(s.anchors), bool)
-    for r in range(i, j):
-        buckets, bits = _rows_of(batch, "shared", r)
-        if buckets:
-            a, b = s.anchor_bounds[r - i], s.anchor_bounds[r - i + 1]
-            shared[a:b] = _answers(buckets, bits, group[a:b], b - a)
-    return np.flatnonzero(shared[s.anchor]) if len(s.anchor) else np.zeros(0, np.int64)
+def _trees(window: int, least_only: bool) -> Callable[[pa.Table], pa.Table]:
+    """For a group's units: bits of the windows below a deep node (least_only: with a smaller doc_id below it)."""
 
+    def judge(table: pa.Table) -> pa.Table:
+        if not table.num_rows:
+            return _table([], _DEEP)
+        cols = {c: table.column(c).to_pylist() for c in ("ids", "several", "sub", "scopes", "words")}
+        sizes = [len(x) for x in cols["sub"]]
+        ids = np.frombuffer(b"".join(cols["ids"]), "<i8")
+        several = np.concatenate([np.unpackbits(np.frombuffer(x, np.uint8))[:n] for x, n in zip(cols["several"], sizes, strict=True)]).astype(bool)
+        sub = np.frombuffer(b"".join(cols["sub"]), np.uint8)
+        scopes = None if cols["scopes"][0] is None else np.frombuffer(b"".join(cols["scopes"]), "<i8")
+        total = sum(map(len, cols["words"]))
+        texts = [t for x in cols.pop("words") for t in x[:-1].split(b"\n")]
+        parts = min(256, total // TREE + 1)
+        tree = sub.astype(np.int64) * parts >> 8
+        windows = np.array([t.count(b" ") for t in texts], np.int64) + 2 - window
+        first = np.cumsum(windows) - windows
+        flags = np.zeros(int(windows.sum()), bool)
+        for k in range(parts):
+            mine = np.flatnonzero(tree == k)
+            if not len(mine):
+                continue
+            run, least, more = deep_nodes([texts[u] for u in mine.tolist()], None if scopes is None else scopes[mine], ids[mine], several[mine], window)
+            at = first[mine][run] + np.arange(len(run)) - np.repeat(np.cumsum(windows[mine]) - windows[mine], windows[mine])
+            flags[at] = least < ids[mine][run] if least_only else more
+        edges = np.concatenate([first, [len(flags)]])[np.concatenate([[0], np.cumsum(sizes)])].tolist()
+        rows = []
+        for k, place in enumerate(zip(*(table.column(x).to_pylist() for x in ("chunk", "start", "end", "bucket")), strict=True)):
+            own = flags[edges[k] : edges[k + 1]]
+            if own.any():
+                rows.append((*place, np.packbits(own).tobytes()))
+        return _table(rows, _DEEP)
 
-def _collected(found: DataFrame, name: str) -> DataFrame:
-    """At most ``groups`` parcels a document."""
-    lists = found.groupBy("key", "id").agg(F.collect_list(F.struct("bucket", "bits")).alias("v"))
-    out = lists.select(F.col("key").alias("__key"), F.col("id").alias("__id"), F.col("v.bucket").alias(f"{name}_bucket"), F.col("v.bits").alias(f"{name}_bits"))
-    return out.hint("shuffle_hash")  # one bit a suffix: a small part of the text beside it, which then needs no sort
+    return judge
 
 
-#: Suffix groups: at least so many, and one for each so many bytes of input.  A group then holds some tens of MB.
+#: Groups: at least so many, and one for each so many bytes of input.
 LEAST_GROUPS = 32
-BYTES_PER_GROUP = 64 << 20
-#: Chunks of about a megabyte that are sent together.
-CHUNKS = 8
+BYTES_PER_GROUP = 32 << 20
 
 
 def groups_for(docs: DataFrame) -> int:
-    """Groups by the optimiser's size of the input.  An answer is a row for each document and group, so there are no more groups than memory asks for."""
+    """Groups by the optimiser's size of the input."""
     size = int(str(docs._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
     return max(LEAST_GROUPS, min(size, 1 << 50) // BYTES_PER_GROUP)
 
 
-def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, schema: str, window: int = WINDOW, scope: str | None = None, least_stays: bool = True) -> DataFrame:
+def _numbered(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Adds the chunk and the place in it.  The text is the first column; chunks hold about PIECE bytes."""
+    task = TaskContext.get().partitionId() << 32
+    for batch in batches:
+        for i, j, _, _ in text_chunks(batch.column(0), PIECE):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(j - i, task, np.int64)), pa.array(np.arange(j - i, dtype=np.int32)), *batch.slice(i, j - i).columns], names=["chunk", "seq", *batch.schema.names])
+            task += 1
+
+
+def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, schema: str, window: int = WINDOW, scope: str | None = None, least_stays: bool = True, heavy: int = HEAVY) -> DataFrame:
     """Applies ``finish(rows, words, removed)`` to chunks of rows, where removed flags each word under a repeat.
 
     least_stays: a repeat counts in all documents but that with the smallest doc_id; else in all.
     scope: a column; only documents with the same value there are held against each other.
     """
     cols = docs.columns
-    key = F.xxhash64(F.col(f"`{doc_id}`"), F.col(f"`{text}`"))
-    base = docs.select(*(F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(cols)), F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(int(_LAST))).alias("__id"), key.alias("__key"), (F.xxhash64(F.col(f"`{scope}`")) if scope else F.lit(0)).alias("__scope"))
-    t = f"c{cols.index(text)}"
+    marked = [F.coalesce(F.col(f"`{doc_id}`").cast("long"), F.lit(int(_LAST))).alias("__id"), *([F.xxhash64(F.col(f"`{scope}`")).alias("__scope")] if scope else [])]
+    base = docs.select(F.col(f"`{text}`").alias("__text"), *marked, *(F.col(f"`{c}`").alias(f"c{k}") for k, c in enumerate(cols) if c != text))
+    kinds = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in base.schema.fields)
     groups = groups_for(docs)
+    rows = written(base.mapInArrow(_numbered, f"chunk long, seq int, {kinds}"), "pieces", compression="zstd")
+    columns = ["__text" if c == text else f"c{k}" for k, c in enumerate(cols)]
 
-    def suffixes(column: pa.Array, scopes: pa.Array) -> Iterator[tuple[int, int, Suffixes]]:
-        for i, j, data, off in text_chunks(column):
-            yield i, j, Suffixes(data, off, window, scopes.slice(i, j - i).to_numpy().astype(np.uint64) if scope else None)
-
-    def send_anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, keys, rows, digests = _ids(batch.column(0)), _ids(batch.column(1)), [], []
-            for i, j, s in suffixes(batch.column(2), batch.column(3)):
-                rows.append(np.repeat(np.arange(i, j), np.diff(s.anchor_bounds)))
-                digests.append(s.anchors & np.uint64(0xFFFFFFFFFFFF0000))
-                if len(rows) == CHUNKS or j == batch.num_rows:
-                    yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(digests), None, groups)))
-                    rows, digests = [], []
-
-    def send_windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            ids, keys, rows, main, extra = _ids(batch.column(0)), _ids(batch.column(1)), [], [], []
-            for i, j, s in suffixes(batch.column(2), batch.column(3)):
-                chosen = _chosen(s, batch, i, j, groups)
-                a, b = s.full(window, chosen)
-                rows.append(i + np.searchsorted(s.bounds, chosen, side="right") - 1)
-                main.append(a)
-                extra.append(b)
-                if len(rows) == CHUNKS or j == batch.num_rows:
-                    yield _batch(list(_parcels(ids, keys, np.concatenate(rows), np.concatenate(main), np.concatenate(extra), groups)))
-                    rows, main, extra = [], [], []
-
-    def end(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        at = len(cols)
+    def send_prefixes(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for i, j, s in suffixes(batch.column(cols.index(text)), batch.column(at)):
-                chosen = _chosen(s, batch, i, j, groups)
-                removed = np.zeros(len(s.words.starts) + 1, np.int64)
-                if len(chosen):
-                    group = _deal(s.full(window, chosen)[0], groups)
-                    edges = np.searchsorted(chosen, s.bounds)
-                    hit = np.zeros(len(chosen), bool)
-                    for r in range(i, j):
-                        buckets, bits = _rows_of(batch, "deep", r)
-                        if buckets:
-                            a, b = edges[r - i], edges[r - i + 1]
-                            hit[a:b] = _answers(buckets, bits, group[a:b], b - a)
-                    starts = s.starts[chosen[hit]]
-                    removed[starts] += 1
-                    removed[starts + window] -= 1
-                yield finish(batch.slice(i, j - i).select(list(range(at))), s.words, np.cumsum(removed)[:-1] > 0)
-
-    sent = base.select("__id", "__key", t, "__scope").mapInArrow(send_anchors, _SENT)
-    shared = written(sent.groupBy("bucket").applyInArrow(_judge(False, False), "key long, id long, bucket int, bits binary"), "prefixes")
-    dealt = base.repartition("__key", "__id")
-    both = dealt.join(_collected(shared, "shared"), ["__key", "__id"], "left")
-    windows = both.where("shared_bits is not null").select("__id", "__key", t, "__scope", "shared_bucket", "shared_bits").mapInArrow(send_windows, _SENT)
-    deep = windows.groupBy("bucket").applyInArrow(_judge(True, least_stays), "key long, id long, bucket int, bits binary")
-    ready = both.join(_collected(deep, "deep"), ["__key", "__id"], "left")
-    return ready.select(*(f"c{k}" for k in range(len(cols))), "__scope", "shared_bucket", "shared_bits", "deep_bucket", "deep_bits").mapInArrow(end, schema)
+            for x, y in _pieces(batch):
+                a = _anchors(batch.column(2).slice(x, y - x), batch.column(3).slice(x, y - x) if scope else None, window)
+                cuts = np.searchsorted(_deal(a.digests, groups), np.arange(groups + 1))
+                low = a.digests.astype("<u8").view(np.uint8).reshape(-1, 8)[:, 2:]
+                start = batch.column(1)[x].as_py()
+                place = (batch.column(0)[x].as_py(), start, start + y - x)
+                sent = [(g, *place, low[cuts[g] : cuts[g + 1]].tobytes(), np.packbits(a.several[cuts[g] : cuts[g + 1]]).tobytes()) for g in np.flatnonzero(np.diff(cuts)).tolist()]
+                yield from _table(sent, _PREFIXES).to_batches()
+
+    def opened(left: pa.Table, right: pa.Table) -> Iterator[tuple[pa.RecordBatch, tuple[int, int, int], list[tuple], list[tuple]]]:
+        """The rows of a chunk in their order, cut at its pieces, with what was found for each."""
+        left = left.take(pc.sort_indices(left.column("seq"))).combine_chunks()
+        chunk = left.column("chunk")[0].as_py()
+        found: dict[tuple[int, int], tuple[list, list]] = {}
+        for s, e, b, bits, large, kind in zip(*(right.column(c).to_pylist() for c in ("start", "end", "bucket", "bits", "heavy", "kind")), strict=True):
+            found.setdefault((s, e), ([], []))[kind].append((b, bits, large))
+        at = 0
+        for s, e in [*sorted(found), (left.num_rows, left.num_rows)]:
+            for x, y in ((at, s), (s, e)):
+                if x < y:
+                    batch = left.slice(x, y - x).combine_chunks().to_batches()[0]
+                    yield batch, (chunk, x, y), *(found.get((x, y), ([], [])))
+            at = e
+
+    def piece(batch: pa.RecordBatch, prefixes: list[tuple]) -> tuple[np.ndarray, Anchors, Units]:
+        ids = batch.column("__id").to_numpy()
+        return ids, *_units(batch.column("__text"), batch.column("__scope") if scope else None, ids, prefixes, window, groups)
+
+    def send_units(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = []
+        for batch, place, prefixes, _ in opened(left, right) if right.num_rows else ():
+            if prefixes:
+                out += _sent(piece(batch, prefixes)[2], place, scope is not None, groups)
+        return _table(out, _UNITS)
+
+    def end(left: pa.Table, right: pa.Table) -> pa.Table:
+        out = []
+        for batch, _, prefixes, deep in opened(left, right):
+            chunk, row, start = (np.zeros(0, np.int64),) * 3
+            if prefixes:
+                ids, _, u = piece(batch, prefixes)
+                first = np.cumsum(u.windows) - u.windows
+                flags = np.zeros(int(u.windows.sum()), bool)
+                bucket = _deal(u.key, groups)
+                by = np.argsort(bucket, kind="stable")
+                cuts = np.searchsorted(bucket[by], np.arange(groups + 1))
+                for b, bits, _ in deep:
+                    mine = by[cuts[b] : cuts[b + 1]]
+                    n = u.windows[mine]
+                    at = np.repeat(first[mine] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+                    flags[at] = np.unpackbits(np.frombuffer(bits, np.uint8))[: len(at)]
+                n = u.windows[u.unit]
+                each = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+                hit = flags[np.repeat(first[u.unit], n) + each]
+                if least_stays:
+                    hit |= np.repeat(ids[u.row] > u.least[u.unit], n)
+                chunk, start = np.repeat(u.chunk, n)[hit], (np.repeat(u.begin, n) + each)[hit]
+            own = batch.select(columns)
+            edges = None
+            for number, (i, j, data, off) in enumerate(text_chunks(batch.column("__text"))):
+                words = Words(data, off)
+                removed = np.zeros(len(words.starts) + 1, np.int64)
+                if len(chunk):
+                    edges = np.searchsorted(chunk, np.arange(chunk[-1] + 2)) if edges is None else edges
+                    mine = start[edges[number] : edges[number + 1]] if number + 1 < len(edges) else start[:0]
+                    removed[mine] += 1
+                    removed[mine + window] -= 1
+                out.append(finish(own.slice(i, j - i), words, np.cumsum(removed)[:-1] > 0))
+        return pa.Table.from_batches(out)
+
+    sent = rows.select("chunk", "seq", "__text", *(["__scope"] if scope else [])).mapInArrow(send_prefixes, _PREFIXES)
+    shared = written(sent.groupBy("bucket").applyInArrow(_shared(heavy), _SHARED), "prefixes").withColumn("kind", F.lit(0))
+    dealt = rows.groupBy("chunk")
+    units = dealt.cogroup(shared.groupBy("chunk")).applyInArrow(send_units, _UNITS)
+    deep = units.groupBy("bucket").applyInArrow(_trees(window, least_stays), _DEEP).select("*", F.lit(None).cast("binary").alias("heavy"), F.lit(1).alias("kind"))
+    return dealt.cogroup(shared.unionByName(deep).groupBy("chunk")).applyInArrow(end, schema)
 
 
 def report(docs: DataFrame, doc_id: str = "doc_id", text: str = "text", window: int = WINDOW) -> DataFrame:

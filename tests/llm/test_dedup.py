@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
@@ -124,6 +125,46 @@ def test_repeats_hostile(hostile):
     assert rp.report(hostile.limit(0)).count() == 0
 
 
+def flags_of(rows: pa.RecordBatch, words: Words, removed: np.ndarray) -> pa.RecordBatch:
+    cuts = words.first.tolist()
+    return pa.RecordBatch.from_arrays([rows.column(0), pa.array(["".join("x" if f else "." for f in removed[x:y]) for x, y in zip(cuts, cuts[1:], strict=False)])], names=["doc_id", "flags"])
+
+
+@pytest.mark.parametrize("heavy", [0, 1, 2, rp.HEAVY])
+def test_lengthened_prefixes_change_nothing(spark, documents, heavy):
+    """Many small pieces, so that prefixes are heavy; each whole window is then dealt by itself."""
+    narrow = documents.select("doc_id", "text").repartition(7)
+    got = {r.doc_id: r.flags for r in rp.scan_repeats(narrow, "doc_id", "text", flags_of, "doc_id long, flags string", heavy=heavy).collect()}
+    want = {r.doc_id: r.flags for r in rp.scan_repeats(narrow.coalesce(1), "doc_id", "text", flags_of, "doc_id long, flags string").collect()}
+    assert got == want
+    assert {i: f.count("x") for i, f in got.items()} == {i: gone for i, _, gone, _ in brute_repeats([(r.doc_id, r.text) for r in narrow.collect()], 13)}
+
+
+@given(st.lists(st.tuples(st.lists(st.sampled_from(["a", "b", "aa", "c\u00e9"]), min_size=3, max_size=12), st.integers(0, 4), st.integers(0, 1)), min_size=1, max_size=8), st.integers(2, 3))
+@settings(max_examples=150, deadline=None)
+def test_deep_nodes_are_the_equal_windows(runs, window):
+    texts, ids, scopes = [" ".join(w).encode() for w, _, _ in runs], np.array([i for _, i, _ in runs]), np.array([s for _, _, s in runs])
+    for own in (None, scopes):
+        run, least, many = rp.deep_nodes(texts, own, ids, np.zeros(len(runs), bool), window)
+        keys = [(0 if own is None else s, *w[k : k + window], i, n) for n, (w, i, s) in enumerate(runs) for k in range(len(w) - window + 1)]
+        assert run.tolist() == [k[-1] for k in keys]
+        below = [{k[-2] for k in keys if k[:-2] == x[:-2]} for x in keys]
+        assert least.tolist() == [min(b) for b in below]
+        assert many.tolist() == [len(b) > 1 for b in below]
+
+
+def test_both_ways_of_counting_and_scopes(spark):
+    a = [f"a{i}" for i in range(20)]
+    rows = [(1, " ".join(a), "x"), (2, " ".join(["b", *a]), "x"), (3, " ".join(a), "y"), (3, " ".join(a), "y"), (4, None, "y")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, host string")
+    scan = lambda **k: sorted((r.doc_id, r.flags) for r in rp.scan_repeats(docs, "doc_id", "text", flags_of, "doc_id long, flags string", **k).collect())
+    all_, none = "x" * 20, "." * 20
+    assert scan() == [(1, none), (2, "." + all_), (3, all_), (3, all_), (4, "")]
+    assert scan(least_stays=False) == [(1, all_), (2, "." + all_), (3, all_), (3, all_), (4, "")]
+    assert scan(scope="host") == [(1, none), (2, "." + all_), (3, none), (3, none), (4, "")]
+    assert scan(scope="host", least_stays=False) == [(1, all_), (2, "." + all_), (3, none), (3, none), (4, "")]
+
+
 def test_maximal_repeats(spark):
     a, b = [f"a{i}" for i in range(30)], [f"b{i}" for i in range(20)]
     rows = [(1, " ".join(a)), (2, " ".join([*b, *a[5:25], *b[::-1]])), (3, " ".join(b))]
