@@ -4,10 +4,10 @@ The suffixes are those of each document's word sequence, cut at the window lengt
 depth with two documents below it is a repeat, and neighbouring repeats add up to maximal ones.
 
 * Prefixes.  Every window holds a smallest run of ``PREFIX`` words (by digest), its anchor, so only the suffixes
-  at anchors are counted: in how many pieces (some megabytes of documents) each prefix of 8 words stands.
-  A prefix of one document can't lead to a repeat, and its suffixes go no further.
+  at anchors are counted: how many rows have each prefix of 8 words, in pieces of some megabytes of documents.
+  A prefix of one row can't lead to a repeat, and its suffixes go no further.
 * Groups.  The other suffixes are sent with their words and the few before them that their windows reach back
-  to, dealt by their prefix into memory-sized groups.  A prefix that stands in more than ``HEAVY`` pieces is
+  to, dealt by their prefix into memory-sized groups.  A prefix with more than ``HEAVY`` suffixes is
   lengthened to the whole window, so that its suffixes fall in many groups; below a whole window there is one
   node, and a piece sends it once, with its smallest doc_id.
 * Trees.  A group takes its prefixes some megabytes at a time.  The suffixes are sorted by their words (ranks of
@@ -40,14 +40,14 @@ from bandwagon.llm._words import Words, mix, text_chunks
 
 WINDOW = 13
 PREFIX = 8
-#: Bytes of text in a piece; documents stay whole.
-PIECE = 6 << 20
-#: A prefix in more pieces than this is lengthened.  At about 128 bytes for each, a node then has some tens of megabytes.
-HEAVY = 1 << 18
+#: Bytes of text in a piece, and of those that are hashed together; documents stay whole.
+PIECE, TOGETHER = 4 << 20, 1 << 19
+#: A prefix with more suffixes than this is lengthened: at some 100 bytes each, no prefix fills a noticeable part of a group.
+HEAVY = 1 << 12
 #: Bytes of words that are sorted together.
-TREE = 6 << 20
+TREE = 3 << 20
 _LAST = np.iinfo(np.int64).max
-_PREFIXES = "bucket int, chunk long, start int, end int, digests binary, several binary"
+_PREFIXES = "bucket int, chunk long, start int, end int, digests binary, rows binary"
 _SHARED = "chunk long, start int, end int, bucket int, bits binary, heavy binary"
 _UNITS = "bucket int, chunk long, start int, end int, ids binary, several binary, sub binary, scopes binary, words binary"
 _DEEP = "chunk long, start int, end int, bucket int, bits binary"
@@ -110,12 +110,12 @@ class Anchors(NamedTuple):
     end: np.ndarray
     node: np.ndarray
     digests: np.ndarray  # distinct, ascending
-    several: np.ndarray  # in several rows
+    rows: np.ndarray  # rows that have each
 
 
 def _anchors(texts: pa.Array, scopes: pa.Array | None, window: int) -> Anchors:
     chunks, parts = [], []
-    for i, j, data, off in text_chunks(texts):
+    for i, j, data, off in text_chunks(texts, TOGETHER):
         s = Suffixes(data, off, window, None if scopes is None else scopes.slice(i, j - i).to_numpy(zero_copy_only=False).astype(np.uint64))
         parts.append((np.full(len(s.row), len(chunks), np.int32), s.row + i, s.begin, s.end, s.digest))
         chunks.append((i, j))
@@ -126,8 +126,8 @@ def _anchors(texts: pa.Array, scopes: pa.Array | None, window: int) -> Anchors:
     node = np.empty(len(order), np.int64)
     node[order] = np.cumsum(new) - 1
     head = np.flatnonzero(new)
-    tail = np.append(head, len(order))[1:] - 1
-    return Anchors(chunks, chunk, row, begin, end, node, digest[order][head], row[order][tail] != row[order][head])
+    new[1:] |= row[order][1:] != row[order][:-1]  # in a node the rows ascend
+    return Anchors(chunks, chunk, row, begin, end, node, digest[order][head], np.add.reduceat(new, head, dtype=np.int64) if len(head) else head)
 
 
 def _pieces(batch: pa.RecordBatch) -> Iterator[tuple[int, int]]:
@@ -139,16 +139,16 @@ def _pieces(batch: pa.RecordBatch) -> Iterator[tuple[int, int]]:
 
 
 def _shared(heavy: int) -> Callable[[pa.Table], pa.Table]:
-    """For a group's prefixes: which stand in two documents, and which in more than ``heavy`` pieces."""
+    """For a group's prefixes: which stand in two rows, and which in more than ``heavy``."""
 
     def judge(table: pa.Table) -> pa.Table:
-        digests, several, sizes = [], [], []
-        for d, s in zip(table.column("digests").to_pylist(), table.column("several").to_pylist(), strict=True):
+        digests, rows, sizes = [], [], []
+        for d, r in zip(table.column("digests").to_pylist(), table.column("rows").to_pylist(), strict=True):
             wide = np.zeros((len(d) // 6, 8), np.uint8)
             wide[:, 2:] = np.frombuffer(d, np.uint8).reshape(-1, 6)
             digests.append(wide.view("<u8").ravel())
             sizes.append(len(wide))
-            several.append(np.unpackbits(np.frombuffer(s, np.uint8))[: len(wide)].astype(bool))
+            rows.append(np.frombuffer(r, "<u2"))
         if not sizes:
             return _table([], _SHARED)
         all_ = np.concatenate(digests)
@@ -157,16 +157,16 @@ def _shared(heavy: int) -> Callable[[pa.Table], pa.Table]:
         new[1:] = all_[order][1:] != all_[order][:-1]
         head = np.flatnonzero(new)
         pieces = np.diff(np.append(head, len(order)))
-        many = (pieces > 1) | np.logical_or.reduceat(np.concatenate(several)[order], head)
+        total = np.add.reduceat(np.concatenate(rows)[order], head, dtype=np.int64)
         out, heavily = np.empty(len(order), bool), np.empty(len(order), bool)
-        out[order], heavily[order] = np.repeat(many, pieces), np.repeat(pieces > heavy, pieces)
+        out[order], heavily[order] = np.repeat(total > 1, pieces), np.repeat(total > heavy, pieces)
         edges = np.concatenate([[0], np.cumsum(sizes)]).tolist()
-        rows = []
+        answers = []
         for k, (c, s, e, b) in enumerate(zip(*(table.column(x).to_pylist() for x in ("chunk", "start", "end", "bucket")), strict=True)):
             own, large = out[edges[k] : edges[k + 1]], heavily[edges[k] : edges[k + 1]]
             if own.any():
-                rows.append((c, s, e, b, np.packbits(own).tobytes(), np.packbits(large).tobytes() if large.any() else None))
-        return _table(rows, _SHARED)
+                answers.append((c, s, e, b, np.packbits(own).tobytes(), np.packbits(large).tobytes() if large.any() else None))
+        return _table(answers, _SHARED)
 
     return judge
 
@@ -222,7 +222,7 @@ def _units(texts: pa.Array, scopes: pa.Array | None, ids: np.ndarray, found: lis
     marks = None if scopes is None else [x.to_bytes(8, "little", signed=True) for x in scopes.to_pylist()]
     edges = np.searchsorted(chunk, np.arange(len(a.chunks) + 1))
     number = 0
-    for _, _, data, off in text_chunks(texts):
+    for _, _, data, off in text_chunks(texts, TOGETHER):
         x, y = edges[number], edges[number + 1]
         number += 1
         if x == y:
@@ -392,7 +392,8 @@ def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, sche
                 low = a.digests.astype("<u8").view(np.uint8).reshape(-1, 8)[:, 2:]
                 start = batch.column(1)[x].as_py()
                 place = (batch.column(0)[x].as_py(), start, start + y - x)
-                sent = [(g, *place, low[cuts[g] : cuts[g + 1]].tobytes(), np.packbits(a.several[cuts[g] : cuts[g + 1]]).tobytes()) for g in np.flatnonzero(np.diff(cuts)).tolist()]
+                many = np.minimum(a.rows, 65_535).astype("<u2")
+                sent = [(g, *place, low[cuts[g] : cuts[g + 1]].tobytes(), many[cuts[g] : cuts[g + 1]].tobytes()) for g in np.flatnonzero(np.diff(cuts)).tolist()]
                 yield from _table(sent, _PREFIXES).to_batches()
 
     def opened(left: pa.Table, right: pa.Table) -> Iterator[tuple[pa.RecordBatch, tuple[int, int, int], list[tuple], list[tuple]]]:
@@ -445,7 +446,7 @@ def scan_repeats(docs: DataFrame, doc_id: str, text: str, finish: Callable, sche
                 chunk, start = np.repeat(u.chunk, n)[hit], (np.repeat(u.begin, n) + each)[hit]
             own = batch.select(columns)
             edges = None
-            for number, (i, j, data, off) in enumerate(text_chunks(batch.column("__text"))):
+            for number, (i, j, data, off) in enumerate(text_chunks(batch.column("__text"), TOGETHER)):
                 words = Words(data, off)
                 removed = np.zeros(len(words.starts) + 1, np.int64)
                 if len(chunk):
