@@ -91,7 +91,7 @@ class Suffixes:
         last = np.append(first, len(where))[1:] - 1
         row = np.repeat(np.arange(words.rows), counts)[first]
         start = np.arange(bounds[-1]) + np.repeat(words.first[:-1] - bounds[:-1], counts)
-        self.digest, self.row = best[first] & np.uint64(0xFFFFFFFFFFFF0000), row
+        self.digest, self.row = mix(best[first]) & np.uint64(0xFFFFFFFFFFFF0000), row  # mixed: the smallest of several are no even keys
         self.begin, self.end = start[first], start[last] + window
 
 
