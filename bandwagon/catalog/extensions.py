@@ -238,8 +238,7 @@ def _(spark, d):
 @R("source_bucketed_index", f"WITH {PART_ITEMS}, {signature_sql(B * ROWS)}, {bands_sql(ROWS)} SELECT band, count(*) AS n FROM br GROUP BY 1")
 def _(spark, d):
     """Band rows as a bucketed table: grouping by bucket needs no shuffle then."""
-    name = "band_rows_" + scratch(spark, "x").rsplit("-", 1)[1]
-    rows = tables.save_bucketed(bucketed(part_items(spark, d)), name, ["bucket"], 8)
+    rows = tables.co_located(bucketed(part_items(spark, d)), "bucket", "band-rows")
     return rows.groupBy("band").agg(F.count(F.lit(1)).alias("n"))
 
 

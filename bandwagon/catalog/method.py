@@ -258,7 +258,8 @@ def _(spark, d):
     items, modes, labels = seeded(spark, d)
     rows = written(bucketed(items), "rows")
     new = F.col("item_id") % 10 == 3
-    return index.shortlist_new(rows.where(new), items.where(new), index.label_index(rows.where(~new), labels), modes)
+    found = index.shortlist_new(rows.where(new), items.where(new), index.label_index(rows.where(~new), labels))
+    return found.select("item_id", F.coalesce("candidates", F.sequence(F.lit(0), F.lit(K - 1))).alias("candidates"))
 
 
 @R(

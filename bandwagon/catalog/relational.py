@@ -9,7 +9,7 @@ from bandwagon.catalog.base import Registry
 from bandwagon.catalog.method import part_items
 from bandwagon.operators import items as I
 from bandwagon.operators import joins as J
-from bandwagon.sources.tables import register_views, save_bucketed, scratch, table
+from bandwagon.sources.tables import co_located, register_views, table
 
 R = Registry()
 
@@ -202,9 +202,8 @@ def _(spark, d):
 @R("join_bucketed", ORDER_LINES)
 def _(spark, d):
     """Both sides bucketed by the key: no shuffle in the join."""
-    tag = scratch(spark, "x").rsplit("-", 1)[1]
-    o = save_bucketed(table(spark, d, "orders").select("o_orderkey"), f"orders_{tag}", ["o_orderkey"], 8)
-    l = save_bucketed(table(spark, d, "lineitem").select("l_orderkey"), f"lines_{tag}", ["l_orderkey"], 8)
+    o = co_located(table(spark, d, "orders").select("o_orderkey"), "o_orderkey", "orders")
+    l = co_located(table(spark, d, "lineitem").select("l_orderkey"), "l_orderkey", "lines")
     return l.join(o.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n"))
 
 

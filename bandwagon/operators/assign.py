@@ -9,8 +9,10 @@ from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+from pyspark import Broadcast
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from bandwagon.functions.distance import mismatch
 from bandwagon.sources.tables import fits_broadcast
@@ -18,7 +20,11 @@ from bandwagon.sources.tables import fits_broadcast
 Distance = Callable[[Column, Column], Column]
 
 #: Largest broadcast of centroids: clusters x attributes x 8 bytes for codes, 64 for strings.
-BROADCAST_BYTES = 256 << 20
+BROADCAST_BYTES = 64 << 20
+#: Largest broadcast of open buckets: 8 bytes a key and 4 a cluster in it.
+INDEX_BYTES = 64 << 20
+#: Pairs of items and clusters whose distances a kernel works out together, times attributes.
+CELLS = 8 << 20
 
 
 def _best(rows: DataFrame, current: bool) -> DataFrame:
@@ -51,6 +57,19 @@ def _codes(column: pa.Array, known: dict) -> np.ndarray:
     return out.reshape(n, -1) if n else np.zeros((0, 0), np.int64)
 
 
+def _shared_modes(centroids: DataFrame) -> Broadcast | None:
+    """(ids, codes, known values) of the modes as a broadcast; None beyond BROADCAST_BYTES."""
+    width = centroids.select(F.size("mode").alias("n"), F.lit(1).alias("one")).groupBy("one").agg(F.max("n").alias("n"), F.count("one").alias("k")).first()
+    cell = 8 if centroids.schema["mode"].dataType.elementType.typeName() in ("long", "integer") else 64  # bytes, at most
+    if width is None or width.k * max(width.n, 1) * cell > BROADCAST_BYTES:
+        return None
+    table = centroids.select("cluster_id", "mode").toArrow().sort_by("cluster_id")  # bounded by the check above
+    column = table.column("mode").combine_chunks()
+    words = [] if pa.types.is_integer(column.type.value_type) else list(dict.fromkeys(column.flatten().to_pylist()))
+    known = {w: i for i, w in enumerate(words)}
+    return centroids.sparkSession.sparkContext.broadcast((table.column("cluster_id").to_numpy(), _codes(column, known), known))
+
+
 def assign_exhaustive(items: DataFrame, centroids: DataFrame, labels: DataFrame | None = None, dense: bool = False) -> DataFrame:
     """Mismatch argmin over all modes: a vectorised kernel per Arrow batch against broadcast modes, without a shuffle.
 
@@ -58,17 +77,9 @@ def assign_exhaustive(items: DataFrame, centroids: DataFrame, labels: DataFrame
     comparisons, which is the baseline as it is usually run.  The modes' size is checked; beyond the limit the
     postings form is used, which joins instead.
     """
-    rows = centroids.select("cluster_id", "mode").orderBy("cluster_id")
-    width = centroids.select(F.size("mode").alias("n"), F.lit(1).alias("one")).groupBy("one").agg(F.max("n").alias("n"), F.count("one").alias("k")).first()
-    cell = 8 if centroids.schema["mode"].dataType.elementType.typeName() in ("long", "integer") else 64  # bytes, at most
-    if width is None or width.k * max(width.n, 1) * cell > BROADCAST_BYTES:
+    shared = _shared_modes(centroids)
+    if shared is None:
         return assign_by_postings(items, centroids, labels)
-    table = rows.toArrow()  # bounded by the check above
-    ids = table.column("cluster_id").to_numpy()
-    column = table.column("mode").combine_chunks()
-    words = [] if pa.types.is_integer(column.type.value_type) else list(dict.fromkeys(column.flatten().to_pylist()))
-    known = {w: i for i, w in enumerate(words)}
-    shared = items.sparkSession.sparkContext.broadcast((ids, _codes(column, known), known))
     data = items.select("item_id", "tokens")
     if labels is not None:
         data = data.join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
@@ -118,6 +129,54 @@ def _by_value(column: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return values, np.append(starts, len(column)), order
 
 
+def assign_vectors(items: DataFrame, centroids: DataFrame, labels: DataFrame | None, gamma: float, distance: Distance) -> DataFrame:
+    """Argmin over all centroids for vectors, or for structs of categories and vectors (mismatches + gamma * squared distance).
+
+    A vectorised kernel against broadcast centroids; beyond BROADCAST_BYTES the cross join.
+    """
+    mixed = isinstance(centroids.schema["mode"].dataType, T.StructType)
+    size = F.size("mode.cats") + F.size("mode.nums") if mixed else F.size("mode")
+    cells = centroids.agg(F.sum(size).alias("n")).first().n
+    if not cells or cells * 64 > BROADCAST_BYTES:
+        return assign_cross(items, centroids, labels, distance)
+    table = centroids.select("cluster_id", "mode").toArrow().sort_by("cluster_id")  # bounded by the check above
+    column = table.column("mode").combine_chunks()
+    cats = column.field("cats") if mixed else None
+    known = {w: i for i, w in enumerate(dict.fromkeys(cats.flatten().to_pylist()))} if mixed else {}
+    codes = _codes(cats, known) if mixed else None
+    shared = items.sparkSession.sparkContext.broadcast((table.column("cluster_id").to_numpy(), codes, known, _matrix(column.field("nums") if mixed else column)))
+    data = items.select("item_id", "tokens")
+    if labels is not None:
+        data = data.join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
+
+    def nearest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, codes, known, centres = shared.value
+        for batch in batches:
+            tokens = batch.column(1)
+            own, x = (_codes(tokens.field("cats"), known), _matrix(tokens.field("nums"))) if mixed else (None, _matrix(tokens))
+            old = np.searchsorted(ids, batch.column(2).to_numpy()) if batch.num_columns > 2 else None
+            best, low = np.zeros(len(x), np.int64), np.zeros(len(x))
+            step = max(1, CELLS // max(1, centres.size))
+            for at in range(0, len(x), step):
+                d = ((x[at : at + step, None, :] - centres[None]) ** 2).sum(2)
+                if mixed:
+                    d = (own[at : at + step, None, :] != codes[None]).sum(2) + gamma * d
+                first = d.argmin(1)
+                rows = np.arange(len(d))
+                if old is not None:
+                    mine = old[at : at + step]
+                    first = np.where(d[rows, mine] == d[rows, first], mine, first)
+                best[at : at + step], low[at : at + step] = first, d[rows, first]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(ids[best], pa.int32()), pa.array(low)], names=["item_id", "cluster_id", "distance"])
+
+    return data.mapInArrow(nearest, "item_id long, cluster_id int, distance double")
+
+
+def _matrix(column: pa.Array) -> np.ndarray:
+    flat = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64)
+    return flat.reshape(len(column), -1) if len(column) else np.zeros((0, 0))
+
+
 def assign_by_postings(items: DataFrame, centroids: DataFrame, labels: DataFrame | None = None) -> DataFrame:
     """The same result from an inverted index: items meet only modes with an equal value.
 
@@ -158,6 +217,81 @@ def assign_pairs(items: DataFrame, pairs: DataFrame, labels: DataFrame, centroid
     return best.select("item_id", "x.cluster_id", "x.distance", "old", "candidates")
 
 
+def assign_listed(items: DataFrame, open_: DataFrame, labels: DataFrame, centroids: DataFrame) -> DataFrame | None:
+    """Argmin over the shortlist of each item, in one narrow kernel: item_id, cluster_id, distance, old, candidates.
+
+    items: item_id, tokens, keys; open_: key, clusters (written).  An item's shortlist is its own cluster and those of
+    its open buckets.  Items and labels meet by item_id, where both lie already; nothing else is joined.  None where the
+    modes or the open buckets are too large to broadcast.
+    """
+    size = open_.agg(F.count(F.lit(1)).alias("n"), F.sum(F.size("clusters")).alias("c")).first()
+    if 8 * size.n + 4 * (size.c or 0) > INDEX_BYTES:
+        return None
+    shared = _shared_modes(centroids)
+    if shared is None:
+        return None
+    ids = shared.value[0]
+    table = open_.select("key", "clusters").toArrow().sort_by("key")  # bounded by the check above
+    lists = table.column("clusters").combine_chunks()
+    bounds = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())]).astype(np.int64)
+    buckets = items.sparkSession.sparkContext.broadcast((table.column("key").to_numpy(), bounds, np.searchsorted(ids, lists.flatten().to_numpy()).astype(np.int32)))
+    data = items.select("item_id", "tokens", "keys").join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
+
+    def nearest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids, modes, known = shared.value
+        keys, bounds, clusters = buckets.value
+        k, m = len(ids), modes.shape[1]
+        for batch in batches:
+            codes, n = _codes(batch.column(1), known), batch.num_rows
+            old = np.searchsorted(ids, batch.column(3).to_numpy())
+            own = batch.column(2)
+            sizes = np.nan_to_num(own.value_lengths().to_numpy(zero_copy_only=False)).astype(np.int64)  # null: no bucket
+            wanted = own.flatten().to_numpy()
+            at = np.searchsorted(keys, wanted)
+            hit = np.flatnonzero(keys[np.minimum(at, max(len(keys) - 1, 0))] == wanted) if len(keys) else np.zeros(0, np.int64)
+            row, bucket = np.repeat(np.arange(n), sizes)[hit], at[hit]
+            met = bounds[bucket + 1] - bounds[bucket]
+            new, low, count = old.copy(), np.zeros(n, np.int64), np.zeros(n, np.int64)
+            edges = np.searchsorted(row, np.arange(n + 1))
+            load = np.concatenate([[0], np.cumsum(met)])[edges] + np.arange(n + 1)
+            x = 0
+            while x < n:  # items whose pairs fit together; at least one
+                y = max(x + 1, int(np.searchsorted(load, load[x] + max(1, CELLS // max(m, 1)), side="right")) - 1)
+                part = slice(edges[x], edges[y])
+                many = met[part]
+                take = np.arange(many.sum()) + np.repeat(bounds[bucket[part]] - (np.cumsum(many) - many), many)
+                pairs = np.unique(np.concatenate([np.repeat(row[part], many) * k + clusters[take], np.arange(x, y) * k + old[x:y]]))
+                who, cluster = pairs // k, pairs % k
+                far = (codes[who] != modes[cluster]).sum(1)
+                order = (2 * far + (cluster != old[who])) * k + cluster
+                begin = np.searchsorted(who, np.arange(x, y))
+                best = np.minimum.reduceat(order, begin)
+                new[x:y], low[x:y], count[x:y] = best % k, best // k // 2, np.diff(np.append(begin, len(who)))
+                x = y
+            arrays = [batch.column(0), pa.array(ids[new], pa.int32()), pa.array(low, pa.int32()), pa.array(ids[old], pa.int32()), pa.array(count, pa.int32())]
+            yield pa.RecordBatch.from_arrays(arrays, names=["item_id", "cluster_id", "distance", "old", "candidates"])
+
+    return data.mapInArrow(nearest, "item_id long, cluster_id int, distance int, old int, candidates int")
+
+
+def assign_lists(items: DataFrame, lists: DataFrame, labels: DataFrame, centroids: DataFrame, distance: Distance = mismatch) -> DataFrame:
+    """The same as a plan, for any distance: lists of (item_id, found), the own cluster is added.
+
+    Items and labels lie by item_id already; only lists may be shuffled.  Where the modes are too large to
+    broadcast, items and candidates are shuffled by cluster.
+    """
+    data = items.select("item_id", "tokens").join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id").join(lists, "item_id", "left")
+    every = F.array_union(F.coalesce("found", F.expr("cast(array() as array<int>)")), F.array("old"))
+    modes = centroids.select("cluster_id", "mode")
+    if fits_broadcast(modes):
+        modes = F.broadcast(modes)
+    wide = data.select("item_id", "tokens", "old", F.explode(every).alias("cluster_id")).join(modes, "cluster_id")
+    scored = wide.select("item_id", "old", "cluster_id", distance(F.col("tokens"), F.col("mode")).alias("distance"))
+    order = F.struct("distance", (F.col("cluster_id") != F.col("old")).cast("int").alias("other"), "cluster_id")
+    best = scored.groupBy("item_id").agg(F.min(order).alias("x"), F.first("old").alias("old"), F.count(F.lit(1)).cast("int").alias("candidates"))
+    return best.select("item_id", "x.cluster_id", "x.distance", "old", "candidates")
+
+
 def random_pairs(labels: DataFrame, sizes: DataFrame, k: int, seed: int = 1) -> DataFrame:
     """As many clusters for each item as its shortlist has, drawn by hash: does the index beat chance?"""
     draw = F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: F.pmod(F.xxhash64(F.lit(seed), F.col("item_id"), i), F.lit(k)).cast("int"))

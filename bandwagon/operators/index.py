@@ -6,10 +6,11 @@ bucket of a billion items of one cluster is one row and no item is ever paired w
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from bandwagon.functions.hashing import Family, bands, signatures
+from bandwagon.sources.tables import fits_broadcast
 
 
 def band_rows(items: DataFrame, family: Family, b: int, r: int, tokens: str = "tokens") -> DataFrame:
@@ -29,6 +30,35 @@ def packed_bands(signed: DataFrame, b: int, r: int) -> DataFrame:
     return signed.where("signature is not null").select("item_id", bands(F.col("signature"), b, r).alias("buckets"))
 
 
+def band_keys(signature: Column, b: int, r: int) -> Column:
+    """array<long>: one key a band, a 64-bit hash of the band's number and its r minima, for the loop's own index."""
+    keys = F.transform(F.sequence(F.lit(0), F.lit(b - 1)), lambda i: F.xxhash64(i, F.slice(signature, i * r + 1, r)))
+    return F.when(signature.isNotNull(), keys)
+
+
+def open_buckets(keyed: DataFrame, labels: DataFrame, spread: bool = False) -> DataFrame:
+    """key, clusters: the buckets whose items lie in several clusters; the others add nothing to a shortlist but the own cluster.
+
+    keyed: item_id, keys.  Sets are collapsed before the shuffle; ``spread`` first deals the clusters of a key to many
+    tasks, for keys that stand in a large share of the items.
+    """
+    rows = keyed.select("item_id", "keys").join(labels.select("item_id", "cluster_id"), "item_id").select(F.explode("keys").alias("key"), "cluster_id")
+    if spread:
+        rows = rows.distinct()
+    return rows.groupBy("key").agg(F.collect_set("cluster_id").alias("clusters")).where(F.size("clusters") > 1)
+
+
+def lists_of(keyed: DataFrame, open_: DataFrame) -> DataFrame:
+    """item_id, found: the clusters of an item's open buckets, as one array.
+
+    A broadcast index leaves the items where they are.  Beyond that size items and buckets meet by a shuffle on the key,
+    in a join of both sides, so that AQE can split hot keys.
+    """
+    index = F.broadcast(open_) if fits_broadcast(open_) else open_.hint("merge")
+    rows = keyed.select("item_id", F.explode("keys").alias("key")).join(index, "key")
+    return rows.groupBy("item_id").agg(F.array_distinct(F.flatten(F.collect_list("clusters"))).alias("found"))
+
+
 def packed_index(packed: DataFrame, labels: DataFrame) -> DataFrame:
     """label_index from packed rows: the join with the labels moves one row an item instead of one a band."""
     rows = packed.join(labels.select("item_id", "cluster_id"), "item_id").select("cluster_id", F.explode("buckets").alias("x"))
@@ -53,12 +83,10 @@ def shortlists(rows: DataFrame, index: DataFrame, labels: DataFrame | None = Non
     return pairs.groupBy("item_id").agg(F.sort_array(F.collect_set("cluster_id")).alias("candidates"))
 
 
-def shortlist_new(new_rows: DataFrame, new_ids: DataFrame, index: DataFrame, clusters: DataFrame) -> DataFrame:
-    """Candidates of items that aren't in the index; where no bucket is known, all clusters."""
+def shortlist_new(new_rows: DataFrame, new_ids: DataFrame, index: DataFrame) -> DataFrame:
+    """item_id, candidates of items that aren't in the index; null where no bucket is known: those get a full search."""
     found = shortlist_pairs(new_rows, index).groupBy("item_id").agg(F.sort_array(F.collect_set("cluster_id")).alias("candidates"))
-    everything = clusters.agg(F.sort_array(F.collect_set("cluster_id")).alias("all_clusters"))  # ids of k clusters, one row
-    out = new_ids.select("item_id").join(found, "item_id", "left").crossJoin(F.broadcast(everything))
-    return out.select("item_id", F.coalesce("candidates", "all_clusters").alias("candidates"))
+    return new_ids.select("item_id").join(found, "item_id", "left")
 
 
 def candidate_pairs(rows: DataFrame) -> DataFrame:

@@ -1,6 +1,8 @@
 """The clustering loops.
 
-Each pass is one plan whose result is written to the shared folder; the driver sees one row of counters a pass.
+Items lie bucketed by item_id with their band keys, and so do the labels of every pass: they meet without a shuffle, and
+tokens never move.  Each pass is one plan whose result is written to the shared folder, where it takes the place of the
+one before; the driver sees one row of counters a pass.
 Labels are bulk by default: a pass reads the labels of the pass before.  ``blocks`` splits the items by hash and
 refreshes the labels between blocks, down to the one-by-one rule of the original for small inputs.
 """
@@ -16,7 +18,8 @@ from pyspark.sql import functions as F
 
 from bandwagon.operators import assign, centroids, index
 from bandwagon.plans.problem import Categorical, CentroidProblem
-from bandwagon.sources.tables import written
+from bandwagon.plans import planner
+from bandwagon.sources.tables import co_located, fits_broadcast, forget, written
 
 TRACE = "run string, iteration int, seconds double, moves long, comparisons long, avg_shortlist double, cost double"
 #: The one-by-one rule is refused beyond so many items.
@@ -101,21 +104,23 @@ class ExhaustiveClustering:
 
     def fit(self, items: DataFrame) -> ClusterModel:
         t = time.perf_counter()
+        items = co_located(items.select("item_id", "tokens"), "item_id", "items")
         modes = self.start(items)
-        labels = written(self.problem.full_search(items, modes, None), "labels")
+        labels = co_located(self.problem.full_search(items, modes, None), "item_id", "labels")
         row = labels.agg(F.count(F.lit(1)).alias("n"), F.sum("distance").alias("cost")).first()
         trace = [(self.name, 0, time.perf_counter() - t, row.n, row.n * self.k, float(self.k), float(row.cost or 0))]
         for i in range(1, self.max_iter + 1):
             t = time.perf_counter()
-            modes = written(centroids.kept_when_empty(self.problem.update(items, labels), modes), "modes")
+            last, modes = modes, written(centroids.kept_when_empty(self.problem.update(items, labels), modes), "modes")
             new = self.problem.full_search(items, modes, labels).join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
-            new = written(new, "labels")
+            new = co_located(new, "item_id", "labels")
             row = new.agg(F.count_if(F.col("cluster_id") != F.col("old")).alias("moves"), F.sum("distance").alias("cost")).first()
-            labels = new.select("item_id", "cluster_id", "distance")
+            forget(labels, None if last is self.modes_0 else last)
+            labels = new
             trace.append((self.name, i, time.perf_counter() - t, row.moves, trace[0][3] * self.k, float(self.k), float(row.cost or 0)))
             if row.moves == 0 or self.stop == "cost" and trace[-1][6] >= trace[-2][6] and i > 1:
                 break
-        return ClusterModel(labels, modes, trace, {"k": self.k, "seed": self.seed, "indexed": False}, self.problem)
+        return ClusterModel(labels.select("item_id", "cluster_id", "distance"), modes, trace, {"k": self.k, "seed": self.seed, "indexed": False}, self.problem)
 
 
 @dataclass(frozen=True)
@@ -125,7 +130,8 @@ class ShortlistClustering(ExhaustiveClustering):
     refresh_after_seed: recompute modes before the first shortlist pass (else that pass can't move anything).
     seed_pass: "full" (exact), or "bucket_vote" (approximate, by its own name): a full search for a hash sample of
     1/``sample`` of the items, and for the others among the clusters of their buckets.
-    update: "full" recounts all votes, "delta" adds those of moved items and remakes only the modes of clusters that they left or joined.
+    update: "touched" recounts the clusters that items have left or joined, "full" all, "delta" adds the votes of moved items to those counted before.
+    spread: deal the clusters of a bucket to many tasks before they are gathered, for buckets with a large share of the items.
     skip_clean: only items of changed buckets or changed candidate modes are looked at again; exact.
     """
 
@@ -136,10 +142,17 @@ class ShortlistClustering(ExhaustiveClustering):
     refresh_after_seed: bool = True
     seed_pass: str = "full"
     sample: int = 8
-    update: str = "full"
+    update: str = "touched"
     skip_clean: bool = False
+    spread: bool = False
     name: str = "shortlist"
 
+    @classmethod
+    def planned(cls, items: DataFrame, k: int, similarity: float = 0.3, members: int = 10, target: float = 0.95, **options) -> ShortlistClustering:
+        """Bands, rows, form of the full search and dealing of hot buckets as the planner takes them for these items."""
+        c = planner.choose(items, k, similarity, members, target)
+        return cls(k, **{"bands": c.bands, "rows": c.rows, "spread": c.salts > 1, "problem": Categorical(form=c.form)} | options)
+
     def _seed_pass(self, items: DataFrame, modes: DataFrame, rows: DataFrame) -> DataFrame:
         if self.seed_pass == "full":
             return self.problem.full_search(items, modes, None)
@@ -153,9 +166,10 @@ class ShortlistClustering(ExhaustiveClustering):
         alone = rest.join(pairs.select("item_id").distinct(), "item_id", "left_anti")
         return first.unionByName(near).unionByName(self.problem.full_search(alone, modes, None))
 
-    def _pass(self, items: DataFrame, rows: DataFrame, packed: DataFrame, labels: DataFrame, modes: DataFrame) -> DataFrame:
-        pairs = index.shortlist_pairs(rows, index.packed_index(packed, labels))
-        return assign.assign_pairs(items, pairs, labels, modes, self.problem.distance)
+    def _pass(self, items: DataFrame, labels: DataFrame, modes: DataFrame) -> tuple[DataFrame, DataFrame]:
+        """New labels (unwritten), and the index that they read."""
+        open_ = written(index.open_buckets(items, labels, self.spread), "buckets")
+        return self.problem.short_search(items, open_, labels, modes), open_
 
     def _blocked(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, blocks: int) -> DataFrame:
         """One block after another; each reads the labels that the blocks before it have left."""
@@ -207,29 +221,28 @@ class ShortlistClustering(ExhaustiveClustering):
 
     def fit(self, items: DataFrame) -> ClusterModel:
         t = time.perf_counter()
-        items = written(items.select("item_id", "tokens"), "items")
-        signed = self.problem.signatures(items, self.bands * self.rows, self.seed)
-        packed = written(index.packed_bands(signed, self.bands, self.rows), "bands")
-        rows = packed.select("item_id", F.explode("buckets").alias("x")).select("item_id", "x.band", "x.bucket")
+        raw = co_located(items.select("item_id", "tokens"), "item_id", "raw-items")
+        signed = self.problem.signatures(raw, self.bands * self.rows, self.seed).select("item_id", "signature", index.band_keys(F.col("signature"), self.bands, self.rows).alias("keys"))
+        kept = co_located(raw.join(signed, "item_id"), "item_id", "items")  # only the signatures move
+        forget(raw)
+        items, keyed = kept.select("item_id", "tokens"), kept.select("item_id", "tokens", "keys")
+        rows = index.from_signatures(kept.select("item_id", "signature"), self.bands, self.rows)
+        if self.refresh != "bulk" or self.skip_clean or self.seed_pass != "full":
+            rows = written(rows, "band-rows")
         modes = self.start(items)
-        labels = written(self._seed_pass(items, modes, rows), "labels")
+        labels = co_located(self._seed_pass(items, modes, rows), "item_id", "labels")
         row = labels.agg(F.count(F.lit(1)).alias("n"), F.sum("distance").alias("cost")).first()
         n = row.n
         trace = [(self.name, 0, time.perf_counter() - t, n, n * self.k, float(self.k), float(row.cost or 0))]
         counted = written(centroids.votes(items, labels), "votes") if self.update == "delta" else None
-        touched = None  # clusters whose votes have changed since the modes were made
-        state = None  # for skip_clean: the modes and pairs of the pass before
+        touched = None  # clusters that items have left or joined since the modes were made; at first all
+        state = None  # for skip_clean: the labels of the pass before
         for i in range(1, self.max_iter + 1):
             t = time.perf_counter()
             old_modes = modes
             if i > 1 or self.refresh_after_seed:
-                if counted is None:
-                    fresh = self.problem.update(items, labels)
-                elif touched is None:
-                    fresh = centroids.modes_from_votes(counted)
-                else:
-                    fresh = centroids.modes_from_votes(centroids.summed_votes(counted.join(touched, "cluster_id", "left_semi")))
-                modes = written(centroids.kept_when_empty(fresh, modes), "modes")
+                modes = written(centroids.kept_when_empty(self._fresh(items, labels, counted, touched), modes), "modes")
+            open_ = None
             if self.refresh == "immediate":
                 new = self._immediate(items, rows, labels, modes)
             elif self.refresh == "blocked":
@@ -237,25 +250,37 @@ class ShortlistClustering(ExhaustiveClustering):
             elif self.skip_clean and state is not None:
                 new = self._dirty_pass(items, rows, labels, modes, old_modes, state)
             else:
-                new = self._pass(items, rows, packed, labels, modes)
-            new = written(new, "labels")
+                new, open_ = self._pass(keyed, labels, modes)
+            new = co_located(new, "item_id", "labels")
             row = new.agg(F.count_if(F.col("cluster_id") != F.col("old")).alias("moves"), F.sum("distance").alias("cost"), F.sum("candidates").alias("c")).first()
             if counted is not None and row.moves:
                 moved = new.where("cluster_id <> old").select("item_id", F.col("old").alias("old_cluster"), F.col("cluster_id").alias("new_cluster"))
-                delta = written(centroids.vote_delta(items.select("item_id", F.col("tokens").alias("t")).join(moved, "item_id")), "votes")
-                counted = counted.unionByName(delta)  # one more small table a pass; the first count is never written again
-                touched = delta.select("cluster_id").distinct()
-            elif counted is not None:
-                touched = labels.select("cluster_id").where("false")
+                delta = centroids.vote_delta(items.select("item_id", F.col("tokens").alias("t")).join(moved, "item_id"))
+                before, counted = counted, written(centroids.summed_votes(counted.unionByName(delta)), "votes")
+                forget(before)
+            forget(touched, open_)
+            changed = new.where("cluster_id <> old")
+            touched = written(changed.select("cluster_id").union(changed.select("old")).distinct(), "touched") if self.update != "full" else None
+            if not self.skip_clean:
+                forget(labels, None if old_modes is modes or old_modes is self.modes_0 else old_modes)
             state = (labels, new)
-            labels = new.select("item_id", "cluster_id", "distance")
+            labels = new
             trace.append((self.name, i, time.perf_counter() - t, row.moves, row.c, row.c / max(n, 1), float(row.cost or 0)))
             if row.moves == 0 and (i > 1 or self.refresh_after_seed) or self.stop == "cost" and i > 1 and trace[-1][6] >= trace[-2][6]:
                 break
             if row.moves == 0 and not self.refresh_after_seed:
                 break  # with unchanged modes the first pass can't move anything
         settings = {x: y for x, y in asdict(replace(self, problem=None, modes_0=None)).items() if x not in ("problem", "modes_0")} | {"indexed": True}
-        return ClusterModel(labels, modes, trace, settings, self.problem, rows)
+        return ClusterModel(labels.select("item_id", "cluster_id", "distance"), modes, trace, settings, self.problem, rows)
+
+    def _fresh(self, items: DataFrame, labels: DataFrame, counted: DataFrame | None, touched: DataFrame | None) -> DataFrame:
+        """New modes, at least of the clusters that have changed."""
+        if touched is None:
+            return self.problem.update(items, labels) if counted is None else centroids.modes_from_votes(counted)
+        few = F.broadcast(touched) if fits_broadcast(touched) else touched
+        if counted is not None:
+            return centroids.modes_from_votes(counted.join(few, "cluster_id", "left_semi"))
+        return self.problem.update(items, labels.join(few, "cluster_id", "left_semi"))
 
     def _dirty_pass(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, old_modes: DataFrame, state: tuple) -> DataFrame:
         """An item's best cluster can change only if a label in its buckets changed or one of its candidates' modes did."""

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from bandwagon.functions import distance as D
 from bandwagon.functions.hashing import AffineFamily, Family, Xx64Family, present_only, sign_signatures, signatures
-from bandwagon.operators import assign, centroids
+from bandwagon.operators import assign, centroids, index
 
 
 class CentroidProblem(Protocol):
@@ -24,6 +24,10 @@ class CentroidProblem(Protocol):
 
     def full_search(self, items: DataFrame, modes: DataFrame, labels: DataFrame | None) -> DataFrame: ...
 
+    def short_search(self, items: DataFrame, open_: DataFrame, labels: DataFrame, modes: DataFrame) -> DataFrame:
+        """Argmin over shortlists.  items: item_id, tokens, keys; open_: buckets of several clusters (written)."""
+        return assign.assign_lists(items, index.lists_of(items, open_), labels, modes, self.distance)
+
 
 @dataclass(frozen=True)
 class Categorical:
@@ -38,6 +42,13 @@ class Categorical:
     def update(self, items: DataFrame, labels: DataFrame) -> DataFrame:
         return centroids.modes(items, labels)
 
+    def short_search(self, items: DataFrame, open_: DataFrame, labels: DataFrame, modes: DataFrame) -> DataFrame:
+        if type(self) is Categorical:  # aligned attributes have a kernel
+            found = assign.assign_listed(items, open_, labels, modes)
+            if found is not None:
+                return found
+        return CentroidProblem.short_search(self, items, open_, labels, modes)
+
     def hash_family(self, n: int, seed: int) -> Family:
         return AffineFamily(n, seed) if self.family == "affine" else Xx64Family(n, seed)
 
@@ -102,7 +113,7 @@ class Numeric(Categorical):
         return sign_signatures(items.select("item_id", "tokens"), n, seed, "tokens")
 
     def full_search(self, items: DataFrame, modes: DataFrame, labels: DataFrame | None) -> DataFrame:
-        return assign.assign_cross(items, modes, labels, self.distance)
+        return assign.assign_vectors(items, modes, labels, 1.0, self.distance)
 
 
 @dataclass(frozen=True)
@@ -127,4 +138,4 @@ class Mixed(Categorical):
         return cats.join(nums, "item_id").select("item_id", F.concat("a", "b").alias("signature"))
 
     def full_search(self, items: DataFrame, modes: DataFrame, labels: DataFrame | None) -> DataFrame:
-        return assign.assign_cross(items, modes, labels, self.distance)
+        return assign.assign_vectors(items, modes, labels, self.gamma, self.distance)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
 import tempfile
 import uuid
 
@@ -21,10 +24,16 @@ def register_views(spark: SparkSession, sf_dir: str) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of spark.checkpoint.dir; a temporary one is set only where it is unset (tests on one machine)."""
+    """The folder of spark.checkpoint.dir, which all machines share.
+
+    Only where driver and executors are one process may it be unset; then a temporary folder is made.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not base:
+        if not re.fullmatch(r"local(\[[^\]]*\])?", spark.sparkContext.master):
+            raise ValueError("spark.checkpoint.dir must name a folder that all machines share")
         base = tempfile.mkdtemp(prefix="checkpoints-")
+        atexit.register(shutil.rmtree, base, ignore_errors=True)
         spark.sparkContext.setCheckpointDir(base)
     return base.rstrip("/")
 
@@ -33,11 +42,64 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
 
 
-def written(df: DataFrame, name: str) -> DataFrame:
-    """df as Parquet in the shared folder, read back: no lineage, known sizes, and safe from lost executors."""
+_left: dict[str, SparkSession] = {}
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    at = spark._jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(at, True)
+
+
+def _delete_all() -> None:
+    """At the end of the process; a session that has ended already leaves its files to the owner of the folder."""
+    for path, spark in _left.items():
+        try:
+            _delete(spark, path)
+        except Exception:  # noqa: BLE001, PERF203
+            return
+
+
+atexit.register(_delete_all)
+
+
+def _kept(df: DataFrame, path: str) -> DataFrame:
+    _left[path] = df.sparkSession
+    df._written_path = path
+    return df
+
+
+def written(df: DataFrame, name: str, **options: str) -> DataFrame:
+    """df as Parquet in the shared folder, read back: no lineage, known sizes, and safe from lost executors.
+
+    The files go with ``forget``, or else when the process ends.
+    """
     path = scratch(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    df.write.options(**options).parquet(path)
+    return _kept(df.sparkSession.read.schema(df.schema).parquet(path), path)
+
+
+def forget(*frames: DataFrame | None) -> None:
+    """Deletes the files of written frames that nothing reads any more."""
+    for df in frames:
+        path = getattr(df, "_written_path", None)
+        if path in _left:
+            _delete(_left.pop(path), path)
+
+
+def co_located(df: DataFrame, by: str, name: str, buckets: int | None = None) -> DataFrame:
+    """df in the shared folder, bucketed by a column: joins and groups on it with frames of as many buckets move no row.
+
+    Buckets follow spark.sql.shuffle.partitions.  The catalog entry goes at once; the frame keeps its buckets.
+    """
+    spark = df.sparkSession
+    path = scratch(spark, name)
+    entry = path.rsplit("/", 1)[1].replace("-", "_")
+    n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    df.write.bucketBy(n, by).sortBy(by).format("parquet").option("path", path).saveAsTable(entry)
+    out = spark.table(entry).select("*")
+    out.schema  # noqa: B018  resolved before the entry goes
+    spark.sql(f"DROP TABLE {entry}")
+    return _kept(out, path)
 
 
 def read_any(spark: SparkSession, fmt: str, path: str, schema: str | None = None, **options: str) -> DataFrame:
@@ -50,12 +112,6 @@ def write_any(df: DataFrame, fmt: str, path: str, **options: str) -> str:
     return path
 
 
-def save_bucketed(df: DataFrame, name: str, by: list[str], buckets: int, sort: list[str] | None = None) -> DataFrame:
-    """A catalog table bucketed by some columns: later joins and aggregates on them need no shuffle."""
-    df.write.bucketBy(buckets, *by).sortBy(*(sort or by)).format("parquet").mode("overwrite").saveAsTable(name)
-    return df.sparkSession.table(name)
-
-
 def fits_broadcast(df: DataFrame, limit_bytes: int = 64 << 20) -> bool:
     """Whether the optimiser's size estimate of a written table is under the limit."""
     plan = df._jdf.queryExecution().optimizedPlan()

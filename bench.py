@@ -1,7 +1,9 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
-The value is the sum of the queries' seconds.  The planted runs compare the exhaustive baseline with the shortlist
-settings from the same seeds; their passes, comparisons, shortlists, moves, cost and purity are under "runs".
+The value is the sum of the queries' seconds.  The planted runs compare both forms of the exhaustive baseline with the
+shortlist settings, from the same seeds and all of them whole; their passes, comparisons, shortlists, moves, cost and purity
+are under "runs", and "ratios" has the seconds of a shortlist pass over those of a baseline's pass.  The passes of the dense
+baseline, which all take the same time, are limited to two; the other runs go on until no item moves, ten passes at most.
 """
 
 from __future__ import annotations
@@ -26,8 +28,8 @@ from bandwagon.plans.problem import Categorical  # noqa: E402
 from bandwagon.sources.tables import written  # noqa: E402
 
 HEADLINE = ("shortlist_cluster_t3", "exhaustive_cluster_t3", "shortlist_20x5", "exhaustive_postings", "bucket_index", "minhash_signature", "star_items", "vocabulary_topic_07", "near_copies", "benchmark_leak", "join_as_of", "agg_basic")
-#: Seconds after which no further planted run begins.
-LIMIT_S = float(os.environ.get("BENCH_LIMIT_S", "420"))
+#: Of so many orders one is an item of the planted runs: 30,000 of 150,000 at sf0.1.
+ONE_IN = int(os.environ.get("BENCH_ONE_IN", "5"))
 
 
 def main() -> None:
@@ -38,7 +40,6 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
-    began = time.perf_counter()
     queries = catalog.queries()
     took: dict[str, float] = {}
     for name in HEADLINE:
@@ -46,16 +47,15 @@ def main() -> None:
         queries[name](spark, sf).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - t, 3)
 
-    # planted items over all orders: 150,000 x 100 attributes at sf0.1 with 4.5 items a cluster; BENCH_ONE_IN=5 is a subset of one in five
+    # planted items over a fifth of the orders, 100 attributes, 4.5 items a cluster; the workload queries take all orders
     runs = []
-    items, k = workloads.planted_workload(spark, sf, 1, int(os.environ.get("BENCH_ONE_IN", "1")))
+    items, k = workloads.planted_workload(spark, sf, 1, ONE_IN)
     n = items.count()
     modes = written(centroids.seed_random(items, k), "modes")
-    settings = [ExhaustiveClustering(k, modes_0=modes, max_iter=4, problem=Categorical(form="dense"), name="exhaustive dense"), ExhaustiveClustering(k, modes_0=modes, max_iter=4, name="exhaustive by value")]
-    settings += [ShortlistClustering(k, modes_0=modes, max_iter=4, bands=b, rows=r, update="delta", name=f"shortlist {b}x{r}") for b, r in ((20, 5), (50, 5), (20, 2), (1, 1))]
+    same = {"modes_0": modes}
+    settings = [ShortlistClustering(k, **same, bands=b, rows=r, name=f"shortlist {b}x{r}") for b, r in ((20, 5), (20, 2), (50, 5), (1, 1))]
+    settings += [ExhaustiveClustering(k, **same, name="exhaustive by value"), ExhaustiveClustering(k, **same, max_iter=2, problem=Categorical(form="dense"), name="exhaustive dense")]
     for s in settings:
-        if time.perf_counter() - began > LIMIT_S:
-            break
         t = time.perf_counter()
         model = s.fit(items)
         took[f"planted {s.name}"] = round(time.perf_counter() - t, 3)
@@ -64,7 +64,9 @@ def main() -> None:
             "run": s.name, "items": n, "clusters": k, "attributes": 100, "passes": len(passes), "pass_seconds": [round(p[2], 2) for p in passes], "seed_seconds": round(model.trace[0][2], 2), "comparisons": sum(p[4] for p in passes),
             "shortlist": [round(p[5], 2) for p in passes], "moves": [p[3] for p in passes], "cost": passes[-1][6], "purity": round(metrics.purity(model.labels, items).first().purity, 4),
         })
-    print(json.dumps({"metric": "headline_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": Path(sf).name.removeprefix("sf"), "runs": runs}))
+    mean = {r["run"]: sum(r["pass_seconds"]) / r["passes"] for r in runs}
+    ratios = {f"{a} / {b}": round(mean[a] / mean[b], 3) for a in mean if a.startswith("shortlist") for b in mean if b.startswith("exhaustive")}
+    print(json.dumps({"metric": "headline_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "sf": Path(sf).name.removeprefix("sf"), "runs": runs, "ratios": ratios}))
 
 
 if __name__ == "__main__":

@@ -2,13 +2,15 @@
 
 from __future__ import annotations
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
 from bandwagon.functions import hashing as H
 from bandwagon.operators import assign, centroids, index, metrics, planted
 from bandwagon.plans.clustering import ClusterModel, ExhaustiveClustering, ShortlistClustering
-from bandwagon.plans.problem import Categorical, Numeric, Presence
+from bandwagon.plans.problem import Categorical, Mixed, Numeric, Presence
 from bandwagon.sources.tables import written
 
 K = 40
@@ -83,12 +85,52 @@ def test_purity_is_close_to_the_baseline(items, exhaustive, shortlist):
 
 
 def test_variants_equal_the_plain_loop(items, seeds, shortlist):
-    for options in ({"update": "delta"}, {"skip_clean": True}, {"refresh": "blocked", "blocks": 1}):
+    for options in ({"update": "delta"}, {"update": "full"}, {"spread": True}, {"skip_clean": True}, {"refresh": "blocked", "blocks": 1}):
         got = ShortlistClustering(K, modes_0=seeds, bands=25, rows=1, **options).fit(items)
         assert pairs(got.labels) == pairs(shortlist.labels), options
         assert [t[3] for t in got.trace] == [t[3] for t in shortlist.trace], options
 
 
+@pytest.mark.parametrize("limits", [{"INDEX_BYTES": 8}, {"BROADCAST_BYTES": 8}])
+def test_beyond_the_broadcast_limits_the_joins_give_the_same(items, seeds, shortlist, monkeypatch, limits):
+    for name, value in limits.items():
+        monkeypatch.setattr(assign, name, value)
+    got = ShortlistClustering(K, modes_0=seeds, bands=25, rows=1).fit(items)
+    assert pairs(got.labels) == pairs(shortlist.labels)
+    assert [t[3:6] for t in got.trace] == [t[3:6] for t in shortlist.trace]
+
+
+def test_small_slices_of_the_kernel_change_nothing(items, seeds, shortlist, monkeypatch):
+    monkeypatch.setattr(assign, "CELLS", 50)
+    assert pairs(ShortlistClustering(K, modes_0=seeds, bands=25, rows=1).fit(items).labels) == pairs(shortlist.labels)
+
+
+def test_planned_settings(items):
+    method = ShortlistClustering.planned(items, K, similarity=0.5, max_iter=2)
+    assert (method.problem.form, method.k, method.max_iter) == ("match", K, 2)
+    assert method.bands * method.rows <= 200
+    assert method.fit(items).labels.count() == 400
+
+
+@pytest.mark.parametrize("mixed", [False, True])
+def test_vector_kernel_equals_the_cross_join(spark, mixed, monkeypatch):
+    rng = random.Random(4)
+    nums = [[round(rng.random(), 1) for _ in range(3)] for _ in range(60)]
+    cats = [[rng.choice("ab"), rng.choice(["x", None])] for _ in range(60)]
+    kind = "struct<cats:array<string>,nums:array<double>>" if mixed else "array<double>"
+    value = lambda i: (cats[i], nums[i]) if mixed else nums[i]
+    rows = spark.createDataFrame([(i, value(i)) for i in range(50)], f"item_id long, tokens {kind}")
+    modes = spark.createDataFrame([(9 * c, value(50 + c)) for c in range(10)], f"cluster_id int, mode {kind}")
+    labels = spark.createDataFrame([(i, 9 * (i % 10)) for i in range(50)], "item_id long, cluster_id int")
+    problem = Mixed(gamma=0.5) if mixed else Numeric()
+    near = lambda df: {r.item_id: (r.cluster_id, round(r.distance, 9)) for r in df.collect()}
+    for own in (None, labels):
+        want = near(assign.assign_cross(rows, modes, own, problem.distance))
+        assert near(problem.full_search(rows, modes, own)) == want
+    monkeypatch.setattr(assign, "BROADCAST_BYTES", 8)
+    assert near(problem.full_search(rows, modes, labels)) == want
+
+
 def test_immediate_equals_a_plain_reference(items, seeds):
     rows, b, r = written(index.band_rows(items, H.AffineFamily(10), 5, 2), "rows"), 5, 2
     model = ShortlistClustering(K, modes_0=seeds, bands=b, rows=r, refresh="immediate", max_iter=1).fit(items)

@@ -2,12 +2,19 @@
 
 from __future__ import annotations
 
+import os
+from types import SimpleNamespace
+
+import pytest
 from pyspark.sql import functions as F
 
 from bandwagon.functions import hashing as H
 from bandwagon.operators import assign, centroids, index, joins, planted
 from bandwagon.plans import workloads
-from bandwagon.sources.tables import table, written
+from bandwagon.plans.clustering import ShortlistClustering
+from bandwagon.plans.problem import Categorical
+from bandwagon.sources import tables
+from bandwagon.sources.tables import co_located, table, written
 
 
 def plan(df):
@@ -25,6 +32,61 @@ def test_shortlist_pass_has_no_cross_join(spark):
     assert "BroadcastHashJoin" in text
 
 
+def exchanges(text: str) -> list[list[str]]:
+    """For each exchange of a physical plan, the lines of its subtree."""
+    lines = text.split("== Physical Plan ==")[1].splitlines()
+    depth = [len(x) - len(x.lstrip(" :+-")) for x in lines]
+    return [[x for x, d in zip(lines[k + 1 :], depth[k + 1 :], strict=True) if d > depth[k]][: next((j for j, d in enumerate(depth[k + 1 :]) if d <= depth[k]), len(lines))] for k, x in enumerate(lines) if "Exchange " in x]
+
+
+@pytest.fixture
+def large(spark):
+    """Plans as for large inputs: nothing is broadcast but what the code itself marks."""
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    yield
+    spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_tokens_never_move_in_a_shortlist_pass(spark, large):
+    """Neither the search, nor the index, nor the counters of a pass shuffle what holds tokens; votes leave as single cells."""
+    raw = written(planted.planted_items(spark, 400, 10, 40, 50), "items")
+    signed = Categorical().signatures(raw.select("item_id", "tokens"), 20, 1)
+    items = co_located(signed.withColumn("keys", index.band_keys(F.col("signature"), 10, 2)), "item_id", "items")
+    modes = written(centroids.seed_random(raw, 40), "modes")
+    labels = co_located(assign.assign_exhaustive(items, modes), "item_id", "labels")
+    open_ = index.open_buckets(items, labels)
+    assert all("tokens" not in line for part in exchanges(plan(open_)) for line in part)
+    open_ = written(open_, "open")
+    narrow = assign.assign_listed(items, open_, labels, modes)
+    assert "Exchange" not in plan(narrow).split("== Physical Plan ==")[1]
+    wide = plan(assign.assign_lists(items, index.lists_of(items, open_), labels, modes))
+    assert "Exchange" in wide  # of the modes and the open buckets
+    assert all("tokens" not in line for part in exchanges(wide) for line in part)
+    assert sorted(map(tuple, narrow.collect())) == sorted(map(tuple, assign.assign_lists(items, index.lists_of(items, open_), labels, modes).collect()))
+    for part in exchanges(plan(centroids.votes(items, labels))):
+        assert any("Generate posexplode" in line for line in part)
+
+
+def test_no_files_and_tables_are_left_by_a_loop(spark, tmp_path, monkeypatch):
+    monkeypatch.setattr(tables, "shared_dir", lambda spark: str(tmp_path))
+    model = ShortlistClustering(30, bands=8, rows=1, max_iter=4).fit(planted.planted_items(spark, 300, 8, 30, 20))
+    assert sorted(x.rsplit("-", 1)[0] for x in os.listdir(tmp_path)) == ["items", "labels", "modes", "touched"]
+    assert not any(x.name.startswith(("items_", "labels_")) for x in spark.catalog.listTables())
+    assert model.labels.count() == 300
+    tables.forget(model.modes)
+    assert not any(x.startswith("modes") for x in os.listdir(tmp_path))
+
+
+def test_a_cluster_must_name_its_shared_folder(spark):
+    for master, fine in (("yarn", False), ("spark://host:7077", False), ("local-cluster[2,1,1024]", False), ("local[4]", True), ("local", True)):
+        fake = SimpleNamespace(conf=SimpleNamespace(get=lambda *a: None), sparkContext=SimpleNamespace(master=master, getCheckpointDir=lambda: None, setCheckpointDir=lambda x: None))
+        if fine:
+            assert tables.shared_dir(fake)
+        else:
+            with pytest.raises(ValueError, match="checkpoint"):
+                tables.shared_dir(fake)
+
+
 def test_filters_and_columns_reach_the_scan(spark, sf):
     text = plan(table(spark, sf, "part").where("p_size > 40").select("p_partkey"))
     assert "PushedFilters: [IsNotNull(p_size), GreaterThan(p_size,40)]" in text
