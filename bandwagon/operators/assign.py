@@ -235,7 +235,7 @@ def assign_listed(items: DataFrame, open_: DataFrame, labels: DataFrame, centroi
     lists = table.column("clusters").combine_chunks()
     bounds = np.concatenate([[0], np.cumsum(lists.value_lengths().to_numpy())]).astype(np.int64)
     buckets = items.sparkSession.sparkContext.broadcast((table.column("key").to_numpy(), bounds, np.searchsorted(ids, lists.flatten().to_numpy()).astype(np.int32)))
-    data = items.select("item_id", "tokens", "keys").join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
+    data = items.select("item_id", "tokens", "keys").join(labels.select("item_id", F.col("cluster_id").alias("old")).hint("shuffle_hash"), "item_id")
 
     def nearest(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         ids, modes, known = shared.value

@@ -43,7 +43,7 @@ def seed_sample(items: DataFrame, k: int, fraction: float, seed: int = 1, tokens
 
 def votes(items: DataFrame, labels: DataFrame, tokens: str = "tokens") -> DataFrame:
     """cluster_id, pos, token, votes."""
-    rows = items.select("item_id", F.col(tokens).alias("t")).join(labels.select("item_id", "cluster_id"), "item_id")
+    rows = items.select("item_id", F.col(tokens).alias("t")).join(labels.select("item_id", "cluster_id").hint("shuffle_hash"), "item_id")
     return rows.select("cluster_id", F.posexplode("t").alias("pos", "token")).groupBy("cluster_id", "pos", "token").agg(F.count(F.lit(1)).alias("votes"))
 
 

@@ -36,16 +36,27 @@ def band_keys(signature: Column, b: int, r: int) -> Column:
     return F.when(signature.isNotNull(), keys)
 
 
+def shared_keys(signed: DataFrame, b: int, r: int) -> DataFrame:
+    """item_id, keys: of each item the keys that another item has as well.  What stands alone never adds a cluster."""
+    flat = signed.where("signature is not null").select("item_id", F.explode(band_keys(F.col("signature"), b, r)).alias("key"))
+    several = flat.groupBy("key").agg(F.min("item_id").alias("low"), F.max("item_id").alias("high")).where("low < high").select("key")
+    return flat.join(several, "key", "left_semi").groupBy("item_id").agg(F.collect_list("key").alias("keys"))
+
+
 def open_buckets(keyed: DataFrame, labels: DataFrame, spread: bool = False) -> DataFrame:
     """key, clusters: the buckets whose items lie in several clusters; the others add nothing to a shortlist but the own cluster.
 
-    keyed: item_id, keys.  Sets are collapsed before the shuffle; ``spread`` first deals the clusters of a key to many
-    tasks, for keys that stand in a large share of the items.
+    keyed: item_id, keys.  The smallest and the largest cluster of a key tell which ones are wanted.  Sets are collapsed
+    before the shuffle; ``spread`` first deals the clusters of a key to many tasks, for keys that stand in a large share
+    of the items.
     """
-    rows = keyed.select("item_id", "keys").join(labels.select("item_id", "cluster_id"), "item_id").select(F.explode("keys").alias("key"), "cluster_id")
+    own = labels.select("item_id", "cluster_id").hint("shuffle_hash")  # both lie by item_id: a bucket's labels, no sort of the items
+    rows = keyed.select("item_id", "keys").join(own, "item_id").select(F.explode("keys").alias("key"), "cluster_id")
+    shared = rows.groupBy("key").agg(F.min("cluster_id").alias("low"), F.max("cluster_id").alias("high")).where("low < high").select("key")
+    few = rows.join(shared, "key", "left_semi")
     if spread:
-        rows = rows.distinct()
-    return rows.groupBy("key").agg(F.collect_set("cluster_id").alias("clusters")).where(F.size("clusters") > 1)
+        few = few.distinct()
+    return few.groupBy("key").agg(F.collect_set("cluster_id").alias("clusters"))
 
 
 def lists_of(keyed: DataFrame, open_: DataFrame) -> DataFrame:

@@ -222,11 +222,11 @@ class ShortlistClustering(ExhaustiveClustering):
     def fit(self, items: DataFrame) -> ClusterModel:
         t = time.perf_counter()
         raw = co_located(items.select("item_id", "tokens"), "item_id", "raw-items")
-        signed = self.problem.signatures(raw, self.bands * self.rows, self.seed).select("item_id", "signature", index.band_keys(F.col("signature"), self.bands, self.rows).alias("keys"))
-        kept = co_located(raw.join(signed, "item_id"), "item_id", "items")  # only the signatures move
+        signed = written(self.problem.signatures(raw, self.bands * self.rows, self.seed).select("item_id", "signature"), "signatures")
+        kept = co_located(raw.join(index.shared_keys(signed, self.bands, self.rows), "item_id", "left"), "item_id", "items")  # only keys move
         forget(raw)
-        items, keyed = kept.select("item_id", "tokens"), kept.select("item_id", "tokens", "keys")
-        rows = index.from_signatures(kept.select("item_id", "signature"), self.bands, self.rows)
+        items, keyed = kept.select("item_id", "tokens"), kept
+        rows = index.from_signatures(signed, self.bands, self.rows)
         if self.refresh != "bulk" or self.skip_clean or self.seed_pass != "full":
             rows = written(rows, "band-rows")
         modes = self.start(items)

@@ -2,8 +2,9 @@
 
 The value is the sum of the queries' seconds.  The planted runs compare both forms of the exhaustive baseline with the
 shortlist settings, from the same seeds and all of them whole; their passes, comparisons, shortlists, moves, cost and purity
-are under "runs", and "ratios" has the seconds of a shortlist pass over those of a baseline's pass.  The passes of the dense
-baseline, which all take the same time, are limited to two; the other runs go on until no item moves, ten passes at most.
+are under "runs", and "ratios" has the mean seconds of a shortlist pass over those of a baseline's pass.  The passes of the dense
+baseline all take the same time, so it has one beside its seed pass; the other runs go on until no item moves, ten passes at
+most.  Two small loops before them, which aren't counted, compile the code.
 """
 
 from __future__ import annotations
@@ -21,15 +22,15 @@ os.environ["PYTHONPATH"] = os.pathsep.join(filter(None, [str(ROOT), os.environ.g
 from pyspark.sql import SparkSession  # noqa: E402
 
 from bandwagon import catalog  # noqa: E402
-from bandwagon.operators import centroids, metrics  # noqa: E402
+from bandwagon.operators import centroids, metrics, planted  # noqa: E402
 from bandwagon.plans import workloads  # noqa: E402
 from bandwagon.plans.clustering import ExhaustiveClustering, ShortlistClustering  # noqa: E402
 from bandwagon.plans.problem import Categorical  # noqa: E402
 from bandwagon.sources.tables import written  # noqa: E402
 
 HEADLINE = ("shortlist_cluster_t3", "exhaustive_cluster_t3", "shortlist_20x5", "exhaustive_postings", "bucket_index", "minhash_signature", "star_items", "vocabulary_topic_07", "near_copies", "benchmark_leak", "join_as_of", "agg_basic")
-#: Of so many orders one is an item of the planted runs: 30,000 of 150,000 at sf0.1.
-ONE_IN = int(os.environ.get("BENCH_ONE_IN", "5"))
+#: Of so many orders one is an item of the planted runs: 50,000 of 150,000 at sf0.1.
+ONE_IN = int(os.environ.get("BENCH_ONE_IN", "3"))
 
 
 def main() -> None:
@@ -47,14 +48,17 @@ def main() -> None:
         queries[name](spark, sf).write.format("noop").mode("overwrite").save()
         took[name] = round(time.perf_counter() - t, 3)
 
-    # planted items over a fifth of the orders, 100 attributes, 4.5 items a cluster; the workload queries take all orders
+    # planted items over a third of the orders, 100 attributes, 4.5 items a cluster; the workload queries take all orders
     runs = []
     items, k = workloads.planted_workload(spark, sf, 1, ONE_IN)
     n = items.count()
     modes = written(centroids.seed_random(items, k), "modes")
     same = {"modes_0": modes}
     settings = [ShortlistClustering(k, **same, bands=b, rows=r, name=f"shortlist {b}x{r}") for b, r in ((20, 5), (20, 2), (50, 5), (1, 1))]
-    settings += [ExhaustiveClustering(k, **same, name="exhaustive by value"), ExhaustiveClustering(k, **same, max_iter=2, problem=Categorical(form="dense"), name="exhaustive dense")]
+    settings += [ExhaustiveClustering(k, **same, name="exhaustive by value"), ExhaustiveClustering(k, **same, max_iter=1, problem=Categorical(form="dense"), name="exhaustive dense")]
+    small = planted.planted_items(spark, 3000, 100, 600)
+    for s in (ShortlistClustering(600, bands=20, rows=2, max_iter=3), ExhaustiveClustering(600, max_iter=3)):
+        s.fit(small)
     for s in settings:
         t = time.perf_counter()
         model = s.fit(items)

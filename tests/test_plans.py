@@ -50,8 +50,8 @@ def large(spark):
 def test_tokens_never_move_in_a_shortlist_pass(spark, large):
     """Neither the search, nor the index, nor the counters of a pass shuffle what holds tokens; votes leave as single cells."""
     raw = written(planted.planted_items(spark, 400, 10, 40, 50), "items")
-    signed = Categorical().signatures(raw.select("item_id", "tokens"), 20, 1)
-    items = co_located(signed.withColumn("keys", index.band_keys(F.col("signature"), 10, 2)), "item_id", "items")
+    signed = written(Categorical().signatures(raw.select("item_id", "tokens"), 20, 1), "signed")
+    items = co_located(raw.select("item_id", "tokens").join(index.shared_keys(signed, 10, 2), "item_id", "left"), "item_id", "items")
     modes = written(centroids.seed_random(raw, 40), "modes")
     labels = co_located(assign.assign_exhaustive(items, modes), "item_id", "labels")
     open_ = index.open_buckets(items, labels)
@@ -70,7 +70,7 @@ def test_tokens_never_move_in_a_shortlist_pass(spark, large):
 def test_no_files_and_tables_are_left_by_a_loop(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(tables, "shared_dir", lambda spark: str(tmp_path))
     model = ShortlistClustering(30, bands=8, rows=1, max_iter=4).fit(planted.planted_items(spark, 300, 8, 30, 20))
-    assert sorted(x.rsplit("-", 1)[0] for x in os.listdir(tmp_path)) == ["items", "labels", "modes", "touched"]
+    assert sorted(x.rsplit("-", 1)[0] for x in os.listdir(tmp_path)) == ["items", "labels", "modes", "signatures", "touched"]
     assert not any(x.name.startswith(("items_", "labels_")) for x in spark.catalog.listTables())
     assert model.labels.count() == 300
     tables.forget(model.modes)
