@@ -5,6 +5,7 @@ from __future__ import annotations
 import html as markup
 import random
 import re
+import time
 from collections import Counter
 from zlib import crc32
 
@@ -13,6 +14,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from bandwagon.llm import html_text, language_mixture, merge_dropout, packing, quality_rules
+from bandwagon.llm._tables import written
 from bandwagon.llm.queries import queries, vocabulary
 
 PIECES = "piece_bpe_32k.model"
@@ -211,12 +213,65 @@ def test_articles_of_all_pages(spark, sf):
         ("<ARTICLE><P>Ä &#228; &eacute;</P></ARTICLE>", "Ä ä é"),
         ("<title>t</title><style>p{}</style>", ""),
         ("", ""),
+        ("<article><p>a < b<p>c <1 d</article>", "a < b\nc <1 d"),
+        ("<article><p class='x>never closed</p><p>rest</article>", "never closed\nrest"),
+        ("<article>one<b>two</i></b></span>three</div><p>four</article>out", "onetwothree\nfour"),
+        ("<nav>m<ul><li>x<article>in<p>side</article>after", "in\nside"),
+        ("<article>text<!-- open to the end <p>no</article>", "text"),
+        ("<article>text<script>never closed <p>no</article>", "text"),
+        ("<article><?php echo 'x' ?>a<!DOCTYPE x>b</article>", "ab"),
     ],
 )
 def test_markup(page, text):
     assert "\n".join(t for z, t in html_text.blocks(page) if z == "main") == text
 
 
+@pytest.mark.parametrize("unit", ['<a "', "<a '>", "<div>", "</b>", "<div></p>", "<nav><article>", "<!--", "<!", "<p class=\"x'>", "<title>", "<", "&#", "<p id='ad", "<svg></svg", "<a href=\"x\" ", "<article class="])
+def test_hostile_pages_take_linear_time(unit):
+    """Two megabytes of one thing; a search that starts again at each unit would take hours."""
+    began = time.perf_counter()
+    html_text.blocks(unit * (2_000_000 // len(unit)))
+    assert time.perf_counter() - began < 20
+
+
+def shares(pages, texts):
+    """Precision and recall in words against the articles."""
+    right = kept = wanted = 0
+    for r in pages:
+        want, got = Counter(plain_article(r.html).split()), Counter(texts[r.page_id].split())
+        right, kept, wanted = right + (want & got).total(), kept + got.total(), wanted + want.total()
+    return right / kept, right / wanted
+
+
+def test_without_article_markup_the_host_array_decides(spark, sf, monkeypatch):
+    """Ablation on the given pages with their articles and menus unmarked, and one more notice on all pages of a host."""
+    notice = "this site uses small files to remember your choices and those of all other visitors"
+    pages = spark.read.parquet(f"{sf}/pages.parquet")
+    plain = F.regexp_replace(F.regexp_replace("html", "<(/?)(article|nav|footer)>", "<$1div>"), '<div class="ad">', "<div>")
+    plain = F.regexp_replace(plain, "<body>", f"<body><div>{notice}</div>")
+    bare = written(pages.withColumn("html", plain).withColumn("url", F.lit("http://one.host/")), "bare")
+    run = lambda: {r.page_id: r.text for r in html_text.main_text(bare).collect()}
+    rows = pages.collect()
+    found = run()
+    with_array = shares(rows, found)
+    assert not any(notice in t for t in found.values())
+    monkeypatch.setattr(html_text, "COVERED_PERCENT", 1000)
+    kept = run()
+    without = shares(rows, kept)
+    assert all(notice in t for t in kept.values())
+    assert with_array[0] > without[0]
+    monkeypatch.undo()
+    own_hosts = written(pages.withColumn("html", plain), "own-hosts")
+    assert shares(rows, {r.page_id: r.text for r in html_text.main_text(own_hosts).collect()})[1] > 0.9
+
+
+def test_the_same_page_twice_is_one_witness(spark):
+    body = " ".join(f"w{i}" for i in range(30))
+    rows = [(1, "http://a.com/1", f"<div>{body}</div>"), (2, "http://a.com/2", f"<div>{body}</div>"), (3, "http://a.com/3", "<div>other words stand on this third page of it</div>")]
+    got = {r.page_id: r.text for r in html_text.main_text(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
+    assert got[1] == got[2] == body
+
+
 def test_host_runs_decide_unmarked_pages(spark):
     menu, foot = "Home About us Contact and the whole menu of this site", "Copyright Example Corp all rights reserved worldwide since 1999"
     bodies = [" ".join(f"s{i}x{j}" for j in range(20)) for i in range(6)]
