@@ -8,7 +8,8 @@ with the largest share, and its share is the score.
 
 Defined results: null text or text without a letter is ``und`` with score 0; rows with a null
 language never train; with nothing to train on, all documents are ``und``; repeated rows get equal
-results; an empty table gives an empty table.
+results; an empty table gives an empty table.  Kept columns may not be called like the two that are added, in
+whatever case, and more than MOST_LANGUAGES languages are refused: both raise ValueError.
 """
 
 from __future__ import annotations
@@ -29,6 +30,8 @@ UNDETERMINED = "und"
 ORDERS = (2, 3, 4)
 BUCKETS = 1 << 15
 ROUNDS = 8
+#: A model has a column for each; more values than this are no languages, and training refuses them.
+MOST_LANGUAGES = 1000
 
 _LETTER = np.zeros(256, bool)
 _LETTER[[*range(65, 91), *range(97, 123), *range(128, 256)]] = True
@@ -87,7 +90,10 @@ def train(docs: DataFrame, text: str, lang: str, most_per_language: int | None =
     Each task adds up its rows; what is shuffled and collected is one vector of BUCKETS counts a language and task.
     """
     rows = docs.where(F.col(lang).isNotNull() & F.col(text).isNotNull())
-    counts = {r[0]: r[1] for r in rows.groupBy(lang).count().collect()}  # as many rows as languages
+    found = rows.groupBy(F.col(lang).alias("l")).agg(F.count(F.lit(1)).alias("n")).limit(MOST_LANGUAGES + 1).collect()
+    if len(found) > MOST_LANGUAGES:
+        raise ValueError(f"the language column has over {MOST_LANGUAGES} values")
+    counts = {r.l: r.n for r in found}
     languages = tuple(sorted(x for x in counts if x != UNDETERMINED))
     if not languages:
         return Model((), np.zeros((BUCKETS, 0), np.float32))
@@ -170,7 +176,7 @@ def infer(model: Model, data: np.ndarray, offsets: np.ndarray) -> np.ndarray:
 def predict(docs: DataFrame, keep: list[str], text: str, model: Model, lang_pred: str = "lang_pred", score: str = "score") -> DataFrame:
     """The kept columns, the predicted language and its share of the document; no shuffle."""
     shared = docs.sparkSession.sparkContext.broadcast(model)  # BUCKETS x languages floats
-    if clash := {lang_pred, score} & set(keep):
+    if clash := {lang_pred.lower(), score.lower()} & {c.lower() for c in keep}:
         raise ValueError(f"columns {sorted(clash)} are in the input already")
 
     def label(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

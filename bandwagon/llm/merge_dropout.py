@@ -285,8 +285,6 @@ class Pieces:
                 agenda[some, c] = self._candidates(symbols[some, c], symbols[some, c + 1])
         return Made(np.concatenate(pools) if pools else np.empty(0, np.int32), at, size, steps)
 
-        return out, steps
-
     def _ids(self, row: list[int]) -> tuple[int, ...]:
         """Ids of a row of symbols up to its padding; characters without a piece become bytes."""
         ids = tuple(row[: row.index(-1)] if row[-1] == -1 else row)

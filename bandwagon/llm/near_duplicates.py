@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from bandwagon.llm._tables import free_name, written
+from bandwagon.llm._tables import forget, free_name, written
 from bandwagon.llm._words import Words, mix, text_chunks
 
 MINIMA = 256
@@ -128,7 +128,7 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
     Labels are partially aggregated, so a node with very many edges is no burden; the driver sees one number a round.
     """
     both = written(edges.select(F.col("a").alias("n"), F.col("b").alias("m")).union(edges.select("b", "a")).where("n <> m").distinct(), name)
-    labels = written(both.groupBy("n").agg(F.least("n", F.min("m")).alias("root")), name)
+    last = labels = written(both.groupBy("n").agg(F.least("n", F.min("m")).alias("root")), name)
     while True:
         near = both.join(labels.select(F.col("n").alias("m"), F.col("root").alias("r")), "m").groupBy("n").agg(F.min("r").alias("r"))
         hung = labels.join(near, "n").select("n", "root", F.least("root", "r").alias("r"))
@@ -137,8 +137,10 @@ def components(edges: DataFrame, name: str = "components") -> DataFrame:
         jumped = hung.join(learnt, F.col("root") == F.col("k"), "left").select("n", "root", F.least("r", F.coalesce("to", "r")).alias("new"))
         step = written(jumped, name)
         moved = step.where("new <> root").limit(1).count()
-        labels = step.select("n", F.col("new").alias("root"))
+        forget(last)
+        last, labels = step, step.select("n", F.col("new").alias("root"))
         if not moved:
+            forget(both)
             return labels.select(F.col("n").alias("node"), "root")
 
 

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import html as markup
+import math
 import random
 import re
 import time
@@ -76,6 +77,28 @@ def test_every_occurrence_of_every_unit_has_its_own_draws():
     assert len({tuple(p.encode(" information", key, 5, 0.1)) for key in range(300)}) > 4
 
 
+def test_a_word_has_many_forms_over_a_corpus_and_within_a_document(spark):
+    """By the operator itself, at the default rate."""
+    word = " internationalisation"
+    docs = spark.createDataFrame([(i, word) for i in range(400)] + [(1000, word * 400)], "doc_id long, text string")
+    p = merge_dropout.Pieces(vocabulary(PIECES))
+    over, within = set(), []
+    for r in merge_dropout.encode_documents(docs, F.col("doc_id"), F.col("text"), vocabulary(PIECES), 3).collect():
+        if r.doc_id < 1000:
+            over.add(tuple(r.ids))
+        else:
+            within = r.ids
+    forms, text, start = set(), b"", 0
+    for k, i in enumerate(within):  # where an occurrence ends, its bytes end
+        text += p.bytes[i]
+        if len(text) == len(word):
+            forms.add(tuple(within[start : k + 1]))
+            text, start = b"", k + 1
+    assert len(over) > 20
+    assert len(forms) > 20
+    assert len(over & forms) > 5
+
+
 def test_share_of_skips():
     p = merge_dropout.Pieces(vocabulary(PIECES))
     kept = sum(len(p.encode(" a", key, 1, 0.1)) == 1 for key in range(4000))
@@ -123,6 +146,58 @@ def test_mixtures_select_their_languages(documents):
     assert theta.sum(1) == pytest.approx(1)
 
 
+def plain_mixture(model, text):
+    """The mixture of one text, word by word and n-gram by n-gram."""
+    like = []
+    for word in re.findall(rb"[A-Za-z\x80-\xff]+", text.lower().encode()):
+        padded, logs = b" " + word + b" ", [0.0] * len(model.languages)
+        for n in language_mixture.ORDERS:
+            for at in range(len(padded) - n + 1):
+                x = (int.from_bytes(padded[at : at + n], "little") + n) * 0x9E3779B1 % 2**32
+                row = model.table[(x ^ x >> 15) % language_mixture.BUCKETS]
+                logs = [a + float(b) for a, b in zip(logs, row, strict=True)]
+        like.append([math.exp(max(v - max(logs), -30)) for v in logs])
+
+    def em(theta):
+        for _ in range(language_mixture.ROUNDS):
+            sums = [0.0] * len(theta)
+            for row in like:
+                joint = [p * t for p, t in zip(row, theta, strict=True)]
+                sums = [s + j / sum(joint) for s, j in zip(sums, joint, strict=True)]
+            theta = [s / len(like) for s in sums]
+        return theta, sum(math.log(sum(p * t for p, t in zip(row, theta, strict=True))) for row in like)
+
+    theta, score = em([1 / len(model.languages)] * len(model.languages))
+    active = set(range(len(theta)))
+    while len(active) > 1:
+        trial = active - {min(active, key=lambda k: (theta[k], k))}
+        start = [max(t, 1e-6) if k in trial else 0.0 for k, t in enumerate(theta)]
+        got, new = em([s / sum(start) for s in start])
+        if new + 0.5 * math.log(max(len(like), 2)) < score:
+            break
+        active, theta, score = trial, got, new
+    return theta
+
+
+def test_mixtures_equal_a_plain_em(documents):
+    model = language_mixture.train(documents, "text", "lang")
+    texts = sorted((r.text for r in documents.select("text").collect() if r.text and 40 < len(r.text) < 700 and re.search("[A-Za-z]", r.text)), key=len)[::3][:25]
+    texts += [texts[0] + " " + texts[-1], "x", "Über die Straße"]
+    data = [t.lower().encode() for t in texts]
+    theta = language_mixture.infer(model, np.frombuffer(b"".join(data), np.uint8), np.cumsum([0, *map(len, data)]))
+    for t, got in zip(texts, theta, strict=True):
+        assert got == pytest.approx(plain_mixture(model, t), abs=1e-5), t
+
+
+def test_language_refusals(hostile, monkeypatch):
+    model = language_mixture.train(hostile, "text", "lang")
+    with pytest.raises(ValueError, match="already"):
+        language_mixture.predict(hostile.withColumn("Score", F.lit(1)), ["doc_id", "Score"], "text", model)
+    monkeypatch.setattr(language_mixture, "MOST_LANGUAGES", 2)
+    with pytest.raises(ValueError, match="over 2"):
+        language_mixture.train(hostile, "text", "lang")
+
+
 def test_language_hostile(hostile):
     model = language_mixture.train(hostile, "text", "lang")
     out = {r.doc_id: r for r in language_mixture.predict(hostile, ["doc_id", "lang", "id"], "text", model).collect()}
