@@ -57,11 +57,22 @@ def _codes(column: pa.Array, known: dict) -> np.ndarray:
     return out.reshape(n, -1) if n else np.zeros((0, 0), np.int64)
 
 
+# What the size checks ask of modes and of open buckets; written frames may have observed it.
+
+
+def mode_size() -> dict[str, Column]:
+    return {"n": F.max(F.size("mode")), "k": F.count(F.lit(1))}
+
+
+def open_size() -> dict[str, Column]:
+    return {"n": F.count(F.lit(1)), "c": F.sum(F.size("clusters"))}
+
+
 def _shared_modes(centroids: DataFrame) -> Broadcast | None:
     """(ids, codes, known values) of the modes as a broadcast; None beyond BROADCAST_BYTES."""
-    width = centroids.select(F.size("mode").alias("n"), F.lit(1).alias("one")).groupBy("one").agg(F.max("n").alias("n"), F.count("one").alias("k")).first()
+    width = getattr(centroids, "_observed", None) or centroids.agg(*(c.alias(x) for x, c in mode_size().items())).first().asDict()
     cell = 8 if centroids.schema["mode"].dataType.elementType.typeName() in ("long", "integer") else 64  # bytes, at most
-    if width is None or width.k * max(width.n, 1) * cell > BROADCAST_BYTES:
+    if not width["k"] or width["k"] * max(width["n"], 1) * cell > BROADCAST_BYTES:
         return None
     table = centroids.select("cluster_id", "mode").toArrow().sort_by("cluster_id")  # bounded by the check above
     column = table.column("mode").combine_chunks()
@@ -224,8 +235,8 @@ def assign_listed(items: DataFrame, open_: DataFrame, labels: DataFrame, centroi
     its open buckets.  Items and labels meet by item_id, where both lie already; nothing else is joined.  None where the
     modes or the open buckets are too large to broadcast.
     """
-    size = open_.agg(F.count(F.lit(1)).alias("n"), F.sum(F.size("clusters")).alias("c")).first()
-    if 8 * size.n + 4 * (size.c or 0) > INDEX_BYTES:
+    size = getattr(open_, "_observed", None) or open_.agg(*(c.alias(x) for x, c in open_size().items())).first().asDict()
+    if 8 * size["n"] + 4 * (size["c"] or 0) > INDEX_BYTES:
         return None
     shared = _shared_modes(centroids)
     if shared is None:

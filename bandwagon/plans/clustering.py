@@ -13,19 +13,28 @@ import json
 import time
 from dataclasses import asdict, dataclass, field, replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from bandwagon.operators import assign, centroids, index
 from bandwagon.plans.problem import Categorical, CentroidProblem
 from bandwagon.plans import planner
-from bandwagon.sources.tables import co_located, fits_broadcast, forget, written
+from bandwagon.sources.tables import co_located, forget, observed, written
 
 TRACE = "run string, iteration int, seconds double, moves long, comparisons long, avg_shortlist double, cost double"
 #: The one-by-one rule is refused beyond so many items.
 IMMEDIATE_ITEMS = 20_000
 
 
+def _counts() -> dict[str, Column]:
+    return {"n": F.count(F.lit(1)), "cost": F.sum("distance")}
+
+
+def _moves() -> dict[str, Column]:
+    return _counts() | {"moves": F.count_if(F.col("cluster_id") != F.col("old"))}
+
+
 @dataclass
 class ClusterModel:
     labels: DataFrame
@@ -100,25 +109,29 @@ class ExhaustiveClustering:
             return self.modes_0
         make = centroids.seed_distinct if self.seeds == "distinct" else centroids.seed_random
         args = (items, self.k) if self.seeds == "distinct" else (items, self.k, self.seed)
-        return written(make(*args), "modes")
+        return self.saved(make(*args))
+
+    def saved(self, modes: DataFrame) -> DataFrame:
+        plain = isinstance(modes.schema["mode"].dataType, T.ArrayType)
+        return written(modes, "modes", observe=assign.mode_size() if plain else None)
 
     def fit(self, items: DataFrame) -> ClusterModel:
         t = time.perf_counter()
         items = co_located(items.select("item_id", "tokens"), "item_id", "items")
         modes = self.start(items)
-        labels = co_located(self.problem.full_search(items, modes, None), "item_id", "labels")
-        row = labels.agg(F.count(F.lit(1)).alias("n"), F.sum("distance").alias("cost")).first()
-        trace = [(self.name, 0, time.perf_counter() - t, row.n, row.n * self.k, float(self.k), float(row.cost or 0))]
+        labels = co_located(self.problem.full_search(items, modes, None), "item_id", "labels", observe=_counts())
+        row = observed(labels)
+        trace = [(self.name, 0, time.perf_counter() - t, row["n"], row["n"] * self.k, float(self.k), float(row["cost"] or 0))]
         for i in range(1, self.max_iter + 1):
             t = time.perf_counter()
-            last, modes = modes, written(centroids.kept_when_empty(self.problem.update(items, labels), modes), "modes")
+            last, modes = modes, self.saved(centroids.kept_when_empty(self.problem.update(items, labels), modes))
             new = self.problem.full_search(items, modes, labels).join(labels.select("item_id", F.col("cluster_id").alias("old")), "item_id")
-            new = co_located(new, "item_id", "labels")
-            row = new.agg(F.count_if(F.col("cluster_id") != F.col("old")).alias("moves"), F.sum("distance").alias("cost")).first()
+            new = co_located(new, "item_id", "labels", observe=_moves())
+            row = observed(new)
             forget(labels, None if last is self.modes_0 else last)
             labels = new
-            trace.append((self.name, i, time.perf_counter() - t, row.moves, trace[0][3] * self.k, float(self.k), float(row.cost or 0)))
-            if row.moves == 0 or self.stop == "cost" and trace[-1][6] >= trace[-2][6] and i > 1:
+            trace.append((self.name, i, time.perf_counter() - t, row["moves"], trace[0][3] * self.k, float(self.k), float(row["cost"] or 0)))
+            if row["moves"] == 0 or self.stop == "cost" and trace[-1][6] >= trace[-2][6] and i > 1:
                 break
         return ClusterModel(labels.select("item_id", "cluster_id", "distance"), modes, trace, {"k": self.k, "seed": self.seed, "indexed": False}, self.problem)
 
@@ -168,7 +181,7 @@ class ShortlistClustering(ExhaustiveClustering):
 
     def _pass(self, items: DataFrame, labels: DataFrame, modes: DataFrame) -> tuple[DataFrame, DataFrame]:
         """New labels (unwritten), and the index that they read."""
-        open_ = written(index.open_buckets(items, labels, self.spread), "buckets")
+        open_ = written(index.open_buckets(items, labels, self.spread), "buckets", observe=assign.open_size())
         return self.problem.short_search(items, open_, labels, modes), open_
 
     def _blocked(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, blocks: int) -> DataFrame:
@@ -230,10 +243,10 @@ class ShortlistClustering(ExhaustiveClustering):
         if self.refresh != "bulk" or self.skip_clean or self.seed_pass != "full":
             rows = written(rows, "band-rows")
         modes = self.start(items)
-        labels = co_located(self._seed_pass(items, modes, rows), "item_id", "labels")
-        row = labels.agg(F.count(F.lit(1)).alias("n"), F.sum("distance").alias("cost")).first()
-        n = row.n
-        trace = [(self.name, 0, time.perf_counter() - t, n, n * self.k, float(self.k), float(row.cost or 0))]
+        labels = co_located(self._seed_pass(items, modes, rows), "item_id", "labels", observe=_counts())
+        row = observed(labels)
+        n = row["n"]
+        trace = [(self.name, 0, time.perf_counter() - t, n, n * self.k, float(self.k), float(row["cost"] or 0))]
         counted = written(centroids.votes(items, labels), "votes") if self.update == "delta" else None
         touched = None  # clusters that items have left or joined since the modes were made; at first all
         state = None  # for skip_clean: the labels of the pass before
@@ -241,7 +254,7 @@ class ShortlistClustering(ExhaustiveClustering):
             t = time.perf_counter()
             old_modes = modes
             if i > 1 or self.refresh_after_seed:
-                modes = written(centroids.kept_when_empty(self._fresh(items, labels, counted, touched), modes), "modes")
+                modes = self.saved(centroids.kept_when_empty(self._fresh(items, labels, counted, touched), modes))
             open_ = None
             if self.refresh == "immediate":
                 new = self._immediate(items, rows, labels, modes)
@@ -251,24 +264,24 @@ class ShortlistClustering(ExhaustiveClustering):
                 new = self._dirty_pass(items, rows, labels, modes, old_modes, state)
             else:
                 new, open_ = self._pass(keyed, labels, modes)
-            new = co_located(new, "item_id", "labels")
-            row = new.agg(F.count_if(F.col("cluster_id") != F.col("old")).alias("moves"), F.sum("distance").alias("cost"), F.sum("candidates").alias("c")).first()
-            if counted is not None and row.moves:
+            new = co_located(new, "item_id", "labels", observe=_moves() | {"c": F.sum("candidates")})
+            row = observed(new)
+            if counted is not None and row["moves"]:
                 moved = new.where("cluster_id <> old").select("item_id", F.col("old").alias("old_cluster"), F.col("cluster_id").alias("new_cluster"))
                 delta = centroids.vote_delta(items.select("item_id", F.col("tokens").alias("t")).join(moved, "item_id"))
                 before, counted = counted, written(centroids.summed_votes(counted.unionByName(delta)), "votes")
                 forget(before)
-            forget(touched, open_)
-            changed = new.where("cluster_id <> old")
-            touched = written(changed.select("cluster_id").union(changed.select("old")).distinct(), "touched") if self.update != "full" else None
+            forget(open_)
+            if self.update != "full":  # read off the labels, two numbers a moved item
+                touched = new.where("cluster_id <> old").select(F.explode(F.array("cluster_id", "old")).alias("cluster_id")).distinct()
             if not self.skip_clean:
                 forget(labels, None if old_modes is modes or old_modes is self.modes_0 else old_modes)
             state = (labels, new)
             labels = new
-            trace.append((self.name, i, time.perf_counter() - t, row.moves, row.c, row.c / max(n, 1), float(row.cost or 0)))
-            if row.moves == 0 and (i > 1 or self.refresh_after_seed) or self.stop == "cost" and i > 1 and trace[-1][6] >= trace[-2][6]:
+            trace.append((self.name, i, time.perf_counter() - t, row["moves"], row["c"] or 0, (row["c"] or 0) / max(n, 1), float(row["cost"] or 0)))
+            if row["moves"] == 0 and (i > 1 or self.refresh_after_seed) or self.stop == "cost" and i > 1 and trace[-1][6] >= trace[-2][6]:
                 break
-            if row.moves == 0 and not self.refresh_after_seed:
+            if row["moves"] == 0 and not self.refresh_after_seed:
                 break  # with unchanged modes the first pass can't move anything
         settings = {x: y for x, y in asdict(replace(self, problem=None, modes_0=None)).items() if x not in ("problem", "modes_0")} | {"indexed": True}
         return ClusterModel(labels.select("item_id", "cluster_id", "distance"), modes, trace, settings, self.problem, rows)
@@ -277,7 +290,7 @@ class ShortlistClustering(ExhaustiveClustering):
         """New modes, at least of the clusters that have changed."""
         if touched is None:
             return self.problem.update(items, labels) if counted is None else centroids.modes_from_votes(counted)
-        few = F.broadcast(touched) if fits_broadcast(touched) else touched
+        few = F.broadcast(touched) if 4 * self.k <= assign.BROADCAST_BYTES else touched  # k numbers at most
         if counted is not None:
             return centroids.modes_from_votes(counted.join(few, "cluster_id", "left_semi"))
         return self.problem.update(items, labels.join(few, "cluster_id", "left_semi"))

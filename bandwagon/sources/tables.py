@@ -8,7 +8,7 @@ import shutil
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, Observation, SparkSession
 
 TABLES = ("region", "nation", "customer", "supplier", "part", "orders", "lineitem", "events", "documents", "embeddings", "pages", "benchmark", "labels", "conversations")
 
@@ -62,20 +62,28 @@ def _delete_all() -> None:
 atexit.register(_delete_all)
 
 
-def _kept(df: DataFrame, path: str) -> DataFrame:
+def _kept(df: DataFrame, path: str, seen: Observation | None) -> DataFrame:
     _left[path] = df.sparkSession
     df._written_path = path
+    df._observed = seen.get if seen else {}
     return df
 
 
-def written(df: DataFrame, name: str, **options: str) -> DataFrame:
+def observed(df: DataFrame) -> dict:
+    """What written or co_located have counted on the way."""
+    return df._observed
+
+
+def written(df: DataFrame, name: str, observe: dict[str, Column] | None = None, **options: str) -> DataFrame:
     """df as Parquet in the shared folder, read back: no lineage, known sizes, and safe from lost executors.
 
-    The files go with ``forget``, or else when the process ends.
+    observe: aggregates that are worked out while writing.  The files go with ``forget``, or else when the process ends.
     """
     path = scratch(df.sparkSession, name)
-    df.write.options(**options).parquet(path)
-    return _kept(df.sparkSession.read.schema(df.schema).parquet(path), path)
+    seen = Observation() if observe else None
+    source = df.observe(seen, *(c.alias(x) for x, c in observe.items())) if observe else df
+    source.write.options(**options).parquet(path)
+    return _kept(df.sparkSession.read.schema(df.schema).parquet(path), path, seen)
 
 
 def forget(*frames: DataFrame | None) -> None:
@@ -86,7 +94,7 @@ def forget(*frames: DataFrame | None) -> None:
             _delete(_left.pop(path), path)
 
 
-def co_located(df: DataFrame, by: str, name: str, buckets: int | None = None) -> DataFrame:
+def co_located(df: DataFrame, by: str, name: str, buckets: int | None = None, observe: dict[str, Column] | None = None) -> DataFrame:
     """df in the shared folder, bucketed by a column: joins and groups on it with frames of as many buckets move no row.
 
     Buckets follow spark.sql.shuffle.partitions.  The catalog entry goes at once; the frame keeps its buckets.
@@ -95,11 +103,13 @@ def co_located(df: DataFrame, by: str, name: str, buckets: int | None = None) ->
     path = scratch(spark, name)
     entry = path.rsplit("/", 1)[1].replace("-", "_")
     n = buckets or int(spark.conf.get("spark.sql.shuffle.partitions"))
-    df.write.bucketBy(n, by).sortBy(by).format("parquet").option("path", path).saveAsTable(entry)
+    seen = Observation() if observe else None
+    source = df.observe(seen, *(c.alias(x) for x, c in observe.items())) if observe else df
+    source.write.bucketBy(n, by).sortBy(by).format("parquet").option("path", path).saveAsTable(entry)
     out = spark.table(entry).select("*")
     out.schema  # noqa: B018  resolved before the entry goes
     spark.sql(f"DROP TABLE {entry}")
-    return _kept(out, path)
+    return _kept(out, path, seen)
 
 
 def read_any(spark: SparkSession, fmt: str, path: str, schema: str | None = None, **options: str) -> DataFrame:

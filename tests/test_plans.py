@@ -70,7 +70,7 @@ def test_tokens_never_move_in_a_shortlist_pass(spark, large):
 def test_no_files_and_tables_are_left_by_a_loop(spark, tmp_path, monkeypatch):
     monkeypatch.setattr(tables, "shared_dir", lambda spark: str(tmp_path))
     model = ShortlistClustering(30, bands=8, rows=1, max_iter=4).fit(planted.planted_items(spark, 300, 8, 30, 20))
-    assert sorted(x.rsplit("-", 1)[0] for x in os.listdir(tmp_path)) == ["items", "labels", "modes", "signatures", "touched"]
+    assert sorted(x.rsplit("-", 1)[0] for x in os.listdir(tmp_path)) == ["items", "labels", "modes", "signatures"]
     assert not any(x.name.startswith(("items_", "labels_")) for x in spark.catalog.listTables())
     assert model.labels.count() == 300
     tables.forget(model.modes)
