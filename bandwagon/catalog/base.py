@@ -78,8 +78,38 @@ def bands_sql(rows: int) -> str:
 ALL_PAIRS = "(SELECT it.item_id, s.cluster_id FROM it, (SELECT DISTINCT cluster_id FROM mode_0) s)"
 
 
-def shortlist_sql(labels: str) -> str:
-    return f"(SELECT DISTINCT b.item_id, x.cluster_id FROM br b JOIN (SELECT DISTINCT band, bucket, cluster_id FROM br JOIN {labels} USING (item_id)) x ON x.band = b.band AND x.bucket = b.bucket UNION SELECT item_id, cluster_id FROM {labels})"
+def shortlist_sql(labels: str, own: str | None = None) -> str:
+    """Clusters in an item's buckets, and its own one (by ``own``, which defaults to the labels in the buckets)."""
+    return f"(SELECT DISTINCT b.item_id, x.cluster_id FROM br b JOIN (SELECT DISTINCT band, bucket, cluster_id FROM br JOIN {labels} USING (item_id)) x ON x.band = b.band AND x.bucket = b.bucket UNION SELECT item_id, cluster_id FROM {own or labels})"
+
+
+def blocked_sql(passes: int, k: int, bands: int, rows: int, blocks: int) -> str:
+    """clustering_sql with labels that are refreshed from block to block: label_1 .. label_T."""
+    block = f"{md5_sql('item_id::VARCHAR')} % {blocks}"
+    parts = [PART_ITEMS, seeds_sql(k), f"label_0 AS MATERIALIZED ({best_sql(ALL_PAIRS, 'mode_0', PART_M)})", signature_sql(bands * rows), bands_sql(rows)]
+    for t in range(1, passes + 1):
+        parts.append(f"mode_{t} AS MATERIALIZED ({update_sql(f'label_{t - 1}', f'mode_{t - 1}')})")
+        now = f"label_{t - 1}"
+        for j in range(blocks):
+            name = f"label_{t}" if j == blocks - 1 else f"label_{t}_{j}"
+            own = f"(SELECT * FROM {shortlist_sql(now, f'label_{t - 1}')} WHERE {block} = {j})"
+            parts.append(f"{name} AS MATERIALIZED (SELECT * FROM {now} WHERE {block} <> {j} UNION ALL SELECT * FROM ({best_sql(own, f'mode_{t}', PART_M, f'label_{t - 1}')}))")
+            now = name
+    return "WITH " + ",\n".join(parts)
+
+
+def voted_sql(passes: int, k: int, bands: int, rows: int, sample: int, seed: int = 1) -> str:
+    """clustering_sql after a seed pass in which only one of ``sample`` items looks at all seeds, and others at those of their buckets."""
+    drawn = f"{md5_sql(f"'{seed}/' || item_id")} % {sample}"
+    near = "(SELECT DISTINCT b.item_id, x.cluster_id FROM br b JOIN (SELECT DISTINCT band, bucket, cluster_id FROM br JOIN first USING (item_id)) x USING (band, bucket))"
+    met = f"met AS MATERIALIZED (SELECT * FROM {near} WHERE {drawn} <> 0)"
+    alone = f"(SELECT * FROM {ALL_PAIRS} WHERE {drawn} <> 0 AND item_id NOT IN (SELECT item_id FROM met))"
+    parts = [PART_ITEMS, seeds_sql(k), signature_sql(bands * rows), bands_sql(rows), f"first AS MATERIALIZED ({best_sql(f'(SELECT * FROM {ALL_PAIRS} WHERE {drawn} = 0)', 'mode_0', PART_M)})", met]
+    parts.append(f"label_0 AS MATERIALIZED (SELECT * FROM first UNION ALL ({best_sql('met', 'mode_0', PART_M)}) UNION ALL ({best_sql(alone, 'mode_0', PART_M)}))")
+    for t in range(1, passes + 1):
+        parts.append(f"mode_{t} AS MATERIALIZED ({update_sql(f'label_{t - 1}', f'mode_{t - 1}')})")
+        parts.append(f"label_{t} AS MATERIALIZED ({best_sql(f'(SELECT * FROM {shortlist_sql(f"label_{t - 1}")})', f'mode_{t}', PART_M, f'label_{t - 1}')})")
+    return "WITH " + ",\n".join(parts)
 
 
 def clustering_sql(passes: int, k: int, bands: int = 0, rows: int = 0, items: str = PART_ITEMS, m: int = PART_M) -> str:

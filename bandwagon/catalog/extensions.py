@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandwagon.catalog.base import PART_ITEMS, Registry, bands_sql, clustering_sql, signature_sql
+from bandwagon.catalog.base import PART_ITEMS, Registry, bands_sql, clustering_sql, md5_sql, signature_sql
 from bandwagon.catalog.method import B, BASKET_SQL, K, ROWS, TOPIC, WORDS, baskets, bucketed, part_items, presence, seeded
 from bandwagon.functions import distance as D
 from bandwagon.functions import hashing as H
@@ -25,8 +25,9 @@ STAR_TOKENS = "['flag=' || l_returnflag, 'status=' || l_linestatus, 'quantity='
 
 
 def star_items(spark: SparkSession, d: str) -> DataFrame:
-    rows = I.star_rows(*(table(spark, d, t) for t in ("lineitem", "orders", "customer", "nation", "region", "part", "supplier")))
-    return I.categorical_items(rows, I.star_spec(I.line_id()))
+    lines = table(spark, d, "lineitem").withColumn("item_id", I.line_number())
+    rows = I.star_rows(lines, *(table(spark, d, t) for t in ("orders", "customer", "nation", "region", "part", "supplier")))
+    return I.categorical_items(rows, I.star_spec(F.col("item_id")))
 
 
 def star_clusters(spark: SparkSession, d: str) -> DataFrame:
@@ -34,29 +35,23 @@ def star_clusters(spark: SparkSession, d: str) -> DataFrame:
     return ShortlistClustering(100, bands=10, rows=3, max_iter=4).fit(star_items(spark, d)).labels
 
 
-@R("star_items", f"SELECT tokens, n_name AS truth, count(*) AS n FROM (SELECT {STAR_TOKENS} AS tokens, n_name FROM {STAR_JOIN}) GROUP BY 1, 2")
-def _(spark, d):
-    return star_items(spark, d).groupBy("tokens", "truth").agg(F.count(F.lit(1)).alias("n"))
+STAR = f"""it AS MATERIALIZED (SELECT l_orderkey * {I.LINES} + rn AS item_id, tokens, truth FROM (SELECT l_orderkey, row_number() OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) AS rn, {STAR_TOKENS} AS tokens, n_name AS truth FROM {STAR_JOIN})),
+ia AS MATERIALIZED (SELECT item_id, unnest(range(0, 14))::INTEGER AS pos, unnest(tokens) AS token FROM it)"""
 
 
-@R("star_clusters")
+@R("star_items", f"WITH {STAR} SELECT item_id, tokens, 14 AS width, truth FROM it")
 def _(spark, d):
-    return star_clusters(spark, d)
+    return star_items(spark, d)
 
 
-STAR_SLICE = f"""it AS MATERIALIZED (SELECT o_orderkey * 100 + rn AS item_id, tokens, truth FROM (SELECT o_orderkey, row_number() OVER (PARTITION BY o_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_shipdate, l_extendedprice) AS rn, {STAR_TOKENS} AS tokens, n_name AS truth FROM {STAR_JOIN} WHERE o_orderkey <= 400)),
-ia AS MATERIALIZED (SELECT item_id, unnest(range(0, 14))::INTEGER AS pos, unnest(tokens) AS token FROM it)"""
+@R("star_clusters", f"{clustering_sql(4, 100, 10, 3, STAR, 14)} SELECT item_id, cluster_id, distance FROM label_4")
+def _(spark, d):
+    return star_clusters(spark, d)
 
 
-@R("star_shortlist_slice", f"{clustering_sql(2, 60, 10, 3, STAR_SLICE, 14)} SELECT item_id, cluster_id, distance FROM label_2")
+@R("star_exhaustive", f"{clustering_sql(2, 60, 0, 0, STAR, 14)} SELECT item_id, cluster_id, distance FROM label_2")
 def _(spark, d):
-    from pyspark.sql import Window
-
-    few = table(spark, d, "lineitem").where("l_orderkey <= 400")
-    rows = I.star_rows(few, *(table(spark, d, t) for t in ("orders", "customer", "nation", "region", "part", "supplier")))
-    rn = F.row_number().over(Window.partitionBy("o_orderkey").orderBy("l_linenumber", "l_partkey", "l_suppkey", "l_shipdate", "l_extendedprice"))
-    items = I.categorical_items(rows.withColumn("rn", rn), I.star_spec(F.col("o_orderkey") * 100 + F.col("rn")))
-    return ShortlistClustering(60, bands=10, rows=3, max_iter=2).fit(items).labels
+    return ExhaustiveClustering(60, max_iter=2).fit(star_items(spark, d)).labels
 
 
 @R("coded_items", f"WITH {PART_ITEMS} SELECT count(*) AS items, 0::BIGINT AS collisions FROM it")
@@ -89,9 +84,33 @@ def _(spark, d):
     return centroids.means(v, labels).select("cluster_id", F.posexplode("mode").alias("pos", "x")).withColumn("x", F.round("x", 6) + F.lit(0.0))
 
 
-@R("mean_clustering")
+def mean_sql(passes: int, k: int = 10) -> str:
+    """CTEs of exhaustive mean clustering: la_0 .. la_T; clusters without items keep their centre."""
+    best = lambda m, old: f"SELECT item_id, cluster_id, d FROM (SELECT v.item_id, cluster_id, {'l.old' if old else 'NULL'} AS old, list_sum(list_transform(range(1, 65), lambda i: (v.v[i] - q[i]) * (v.v[i] - q[i]))) AS d FROM ve v {f'JOIN (SELECT item_id, cluster_id AS old FROM {old}) l USING (item_id)' if old else ''}, {m}) QUALIFY row_number() OVER (PARTITION BY item_id ORDER BY d, (cluster_id IS DISTINCT FROM old)::INT, cluster_id) = 1"
+    order = md5_sql("'1:' || item_id", 15)
+    parts = ["ve AS MATERIALIZED (SELECT vec_id AS item_id, embedding::DOUBLE[64] AS v FROM embeddings)", f"mo_0 AS MATERIALIZED (SELECT (row_number() OVER (ORDER BY {order}, item_id) - 1)::INTEGER AS cluster_id, v AS q FROM ve QUALIFY cluster_id < {k})", f"la_0 AS MATERIALIZED ({best('mo_0', None)})"]
+    for t in range(1, passes + 1):
+        new = f"SELECT cluster_id, list(x ORDER BY i) AS q FROM (SELECT cluster_id, i, avg(v[i]) AS x FROM (SELECT cluster_id, v, unnest(range(1, 65)) AS i FROM la_{t - 1} JOIN ve USING (item_id)) GROUP BY 1, 2) GROUP BY 1"
+        parts.append(f"mo_{t} AS MATERIALIZED ({new} UNION ALL SELECT cluster_id, q FROM mo_{t - 1} WHERE cluster_id NOT IN (SELECT cluster_id FROM la_{t - 1}))")
+        parts.append(f"la_{t} AS MATERIALIZED ({best(f'mo_{t}', f'la_{t - 1}')})")
+    return "WITH " + ",\n".join(parts)
+
+
+@R("mean_clustering", f"{mean_sql(5)} SELECT item_id, cluster_id, round(d, 6) AS distance FROM la_5")
+def _(spark, d):
+    return ExhaustiveClustering(10, max_iter=5, problem=Numeric()).fit(vectors(spark, d)).labels.withColumn("distance", F.round("distance", 6))
+
+
+@R("mean_library", f"{mean_sql(5)} SELECT true AS cost_fits FROM (SELECT sum(d) FROM la_5)")
 def _(spark, d):
-    return ExhaustiveClustering(10, max_iter=5, problem=Numeric()).fit(vectors(spark, d)).labels
+    """The mean loop beside the library's: its cost lies within a tenth of the other's."""
+    from pyspark.ml.clustering import KMeans
+    from pyspark.ml.functions import array_to_vector
+
+    v = vectors(spark, d)
+    ours = ExhaustiveClustering(10, max_iter=20, problem=Numeric()).fit(v).labels.agg(F.sum("distance").alias("c")).first().c
+    theirs = KMeans(k=10, seed=1, maxIter=20).fit(v.select(array_to_vector("tokens").alias("features"))).summary.trainingCost
+    return spark.range(1).select((F.lit(ours) <= 1.1 * F.lit(theirs)).alias("cost_fits"))
 
 
 @R("numeric_shortlist")
@@ -133,16 +152,37 @@ def _(spark, d):
     return Presence().full_search(items, modes, None)
 
 
-@R("near_copies", r"""WITH s AS (SELECT doc_id, list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) AS t FROM (SELECT doc_id, """ + WORDS + r""" AS w FROM documents) WHERE len(w) >= 5),
-e AS (SELECT doc_id, unnest(t) AS x, len(t) AS n FROM s), c AS (SELECT a.doc_id AS left_id, b.doc_id AS right_id, a.n AS na, b.n AS nb, count(*) AS c FROM e a JOIN e b ON a.x = b.x AND a.doc_id < b.doc_id GROUP BY 1, 2, 3, 4)
-SELECT left_id, right_id, round(c / (na + nb - c), 6) AS jaccard FROM c WHERE c / (na + nb - c) >= 0.9""")
+NEAR_SQL = r"""WITH s AS MATERIALIZED (SELECT doc_id, CASE WHEN len(w) >= 5 THEN list_sort(list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))) ELSE [array_to_string(w, ' ')] END AS t FROM (SELECT doc_id, """ + WORDS + r""" AS w FROM documents) WHERE len(w) > 0),
+m AS MATERIALIZED (SELECT doc_id, min(doc_id) OVER (PARTITION BY t) AS representative, t FROM s), e AS (SELECT doc_id, unnest(t) AS x, len(t) AS n FROM m WHERE doc_id = representative),
+c AS (SELECT a.doc_id AS left_id, b.doc_id AS right_id, a.n AS na, b.n AS nb, count(*) AS c FROM e a JOIN e b ON a.x = b.x AND a.doc_id < b.doc_id GROUP BY 1, 2, 3, 4)
+"""
+
+
+def near_items(spark: SparkSession, d: str) -> DataFrame:
+    """item_id, representative (the smallest id with the same set), tokens: five-word shingles, short texts as one."""
+    words = textprep.words(F.col("text"))
+    tokens = F.when(F.size(words) >= 5, F.sort_array(textprep.shingles(F.col("text"), 5))).otherwise(F.array(F.array_join(words, " ")))
+    docs = table(spark, d, "documents").where(F.size(words) > 0).select(F.col("doc_id").alias("item_id"), tokens.alias("tokens"))
+    digest = F.sha2(F.array_join("tokens", "\n"), 256)
+    keyed = written(docs.withColumn("set", digest), "shingles")
+    first = keyed.groupBy("set").agg(F.min("item_id").alias("representative"))  # by digest, so no texts move
+    return keyed.join(first, "set").select("item_id", "representative", "tokens")
+
+
+@R("near_copies", NEAR_SQL + "SELECT left_id, right_id, round(c / (na + nb - c), 6) AS jaccard FROM c WHERE 10 * c >= 8 * (na + nb - c)")
 def _(spark, d):
-    """Near copies of documents from selective bands, confirmed on the shingles: the duplicate search as an example of banding."""
-    items = written(table(spark, d, "documents").select(F.col("doc_id").alias("item_id"), textprep.shingles(F.col("text"), 5).alias("tokens")).where("size(tokens) > 0"), "shingles")
-    pairs = index.candidate_pairs(index.band_rows(items, H.AffineFamily(100), 20, 5))
-    a, b = items.select(F.col("item_id").alias("left_id"), F.col("tokens").alias("l")), items.select(F.col("item_id").alias("right_id"), F.col("tokens").alias("r"))
+    """Near copies between representatives of equal documents, from Jaccard 0.8: candidates of 32 bands of 5 rows, confirmed on the sets."""
+    one = written(near_items(spark, d).where("item_id = representative").select("item_id", "tokens"), "representatives")
+    pairs = index.candidate_pairs(index.band_rows(one, H.AffineFamily(160), 32, 5))
+    coded = written(one.select("item_id", F.transform("tokens", lambda t: F.xxhash64(t)).alias("codes"), "tokens"), "coded")
+    a, b = coded.select(F.col("item_id").alias("left_id"), F.col("codes").alias("l")), coded.select(F.col("item_id").alias("right_id"), F.col("codes").alias("r"))
     j = H.jaccard(F.col("l"), F.col("r"))
-    return pairs.join(a, "left_id").join(b, "right_id").where(j >= 0.9).select("left_id", "right_id", F.round(j, 6).alias("jaccard"))
+    return pairs.join(a, "left_id").join(b, "right_id").where(j >= 0.8).select("left_id", "right_id", F.round(j, 6).alias("jaccard"))
+
+
+@R("near_copy_members", NEAR_SQL + "SELECT doc_id AS item_id, representative FROM m")
+def _(spark, d):
+    return near_items(spark, d).select("item_id", "representative")
 
 
 @R("benchmark_leak", f"""WITH b AS (SELECT item_id, unnest(list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))) AS s FROM (SELECT item_id, {WORDS} AS w FROM benchmark)), d AS (SELECT doc_id, unnest(list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')))) AS s FROM (SELECT doc_id, {WORDS} AS w FROM documents))
@@ -186,6 +226,12 @@ def _(spark, d):
     return workloads.scaling(spark, d)
 
 
+@R("growth_rates")
+def _(spark, d):
+    """Powers by which the compared values grow with items, clusters and attributes: 2, 1 and 1 for the baseline, lower for shortlists."""
+    return workloads.growth(workloads.scaling(spark, d))
+
+
 @R("workload_text_07")
 def _(spark, d):
     """Topic vocabulary at 0.7; the same seeds for both methods."""
@@ -216,11 +262,12 @@ def _(spark, d):
     return spark.read.text(path)
 
 
-@R("source_binary_file", "SELECT 1::BIGINT AS files")
+@R("source_binary_file", "SELECT r_name AS value FROM region")
 def _(spark, d):
     path = scratch(spark, "binary")
     table(spark, d, "region").select("r_name").coalesce(1).write.text(path)
-    return spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).agg(F.count(F.lit(1)).alias("files"))
+    files = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path)
+    return files.select(F.explode(F.split(F.rtrim(F.col("content").cast("string"), F.lit("\n")), "\n")).alias("value"))
 
 
 @R("source_views", "SELECT count(*) AS n FROM nation JOIN region ON r_regionkey = n_regionkey")

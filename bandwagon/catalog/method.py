@@ -2,10 +2,10 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from bandwagon.catalog.base import ALL_PAIRS, PART_ITEMS, PART_M, Registry, bands_sql, best_sql, clustering_sql, distances_sql, md5_sql, seeds_sql, shortlist_sql, signature_sql
+from bandwagon.catalog.base import ALL_PAIRS, PART_ITEMS, PART_M, Registry, bands_sql, best_sql, blocked_sql, clustering_sql, distances_sql, md5_sql, seeds_sql, shortlist_sql, signature_sql, voted_sql
 from bandwagon.functions import distance as D
 from bandwagon.functions import hashing as H
 from bandwagon.functions import theory
@@ -154,7 +154,7 @@ def _(spark, d):
     return centroids.seed_given(part_items(spark, d), [5, 3, 11])
 
 
-@R("seed_sample")
+@R("seed_sample", f"WITH {PART_ITEMS}, dr AS (SELECT * FROM it WHERE {md5_sql("'1/sample/' || item_id")} < {1 << 31}) SELECT (row_number() OVER (ORDER BY {md5_sql("'1:' || item_id", 15)}, item_id) - 1)::INTEGER AS cluster_id, tokens AS mode FROM dr QUALIFY cluster_id < {K}")
 def _(spark, d):
     return centroids.seed_sample(part_items(spark, d), K, 0.5)
 
@@ -170,9 +170,11 @@ def _(spark, d):
     return items.select("item_id", H.AffineFamily(20).signature(F.col("tokens"), H.element_type(items, "tokens")).alias("signature"))
 
 
-@R("minhash_xx64")
+@R("minhash_xx64", f"{IT} SELECT item_id, min(item_id) OVER (PARTITION BY list_sort(tokens)) AS first_alike, 64 AS functions FROM it")
 def _(spark, d):
-    return H.signatures(part_items(spark, d).select("item_id", "tokens"), H.Xx64Family(20)).select("item_id", "signature")
+    """The family of the engine's own hash, which SQL elsewhere lacks: equal token sets and no others have equal signatures."""
+    signed = H.signatures(part_items(spark, d).select("item_id", "tokens"), H.Xx64Family(64))
+    return signed.select("item_id", F.min("item_id").over(Window.partitionBy("signature")).alias("first_alike"), F.size("signature").alias("functions"))
 
 
 @R(
@@ -304,7 +306,7 @@ for name, options in {"delta_update": {"update": "delta"}, "skip_clean": {"skip_
         return ShortlistClustering(K, bands=B, rows=ROWS, max_iter=3, **options).fit(part_items(spark, d)).labels
 
 
-@R("blocked_refresh_g4")
+@R("blocked_refresh_g4", f"{blocked_sql(2, K, B, ROWS, 4)} SELECT item_id, cluster_id, distance FROM label_2")
 def _(spark, d):
     return ShortlistClustering(K, bands=B, rows=ROWS, max_iter=2, refresh="blocked", blocks=4).fit(part_items(spark, d)).labels
 
@@ -314,7 +316,7 @@ def _(spark, d):
     return ShortlistClustering(K, bands=B, rows=ROWS, max_iter=2, refresh="immediate").fit(part_items(spark, d)).labels
 
 
-@R("bucket_vote_seed_pass")
+@R("bucket_vote_seed_pass", f"{voted_sql(2, K, B, ROWS, 8)} SELECT item_id, cluster_id, distance FROM label_2")
 def _(spark, d):
     return ShortlistClustering(K, bands=B, rows=ROWS, max_iter=2, seed_pass="bucket_vote").fit(part_items(spark, d)).labels
 
@@ -347,14 +349,22 @@ def _(spark, d):
     return index.packed_index(written(index.packed_bands(signed, B, ROWS), "bands"), labels)
 
 
-@R("planner_choice")
+@R(
+    "planner_choice",
+    f"""{IT}, top AS (SELECT max(n) / (SELECT count(*) FROM it) AS share FROM (SELECT count(*) AS n FROM ia GROUP BY token)),
+c AS (SELECT b::INTEGER AS bands, r::INTEGER AS rows, round(p, 6) AS probability FROM (SELECT b, r, 1 - pow(pow(1 - pow(0.3, r), b), 10) AS p FROM (SELECT unnest(range(1, 201)) AS b), (SELECT unnest(range(1, 7)) AS r) WHERE b * r <= 200) WHERE p >= 0.95 ORDER BY b * r, r DESC LIMIT 1)
+SELECT 'match' AS form, bands, rows, CASE WHEN share > 0.1 AND rows = 1 THEN 16 ELSE 1 END AS salts, probability FROM c, top""",
+)
 def _(spark, d):
     """What the planner takes for these items."""
     c = choose(part_items(spark, d), K)
-    return spark.createDataFrame([(c.form, c.bands, c.rows, c.salts, c.expected_cluster_probability)], "form string, bands int, rows int, salts int, probability double")
+    return spark.createDataFrame([(c.form, c.bands, c.rows, c.salts, round(c.expected_cluster_probability, 6))], "form string, bands int, rows int, salts int, probability double")
+
 
+DRAWS = f"(SELECT DISTINCT item_id, ({md5_sql("'1/' || item_id || '/' || i")} % {K})::INTEGER AS cluster_id FROM (SELECT item_id, unnest(range(1, n + 1)) AS i FROM (SELECT item_id, count(*) AS n FROM {shortlist_sql('label_0')} GROUP BY 1)) UNION SELECT item_id, cluster_id FROM label_0)"
 
-@R("random_shortlist")
+
+@R("random_shortlist", f"{ONE}, dw AS MATERIALIZED (SELECT * FROM {DRAWS}), bs AS ({best_sql('dw', 'mode_1', PART_M, 'label_0')}) SELECT bs.item_id, bs.cluster_id, bs.distance, l.cluster_id AS old, c.n::INTEGER AS candidates FROM bs JOIN label_0 l USING (item_id) JOIN (SELECT item_id, count(*) AS n FROM dw GROUP BY 1) c USING (item_id)")
 def _(spark, d):
     items, modes, labels = seeded(spark, d)
     rows = written(bucketed(items), "rows")
@@ -365,16 +375,10 @@ def _(spark, d):
 
 @R(
     "jaccard_pairs_brute",
-    f"""WITH {BASKET_SQL}, e AS (SELECT item_id, unnest(tokens) AS t, len(tokens) AS n FROM ba WHERE item_id <= 300), c AS (SELECT a.item_id AS left_id, b.item_id AS right_id, a.n AS na, b.n AS nb, count(*) AS c FROM e a JOIN e b ON a.t = b.t AND a.item_id < b.item_id GROUP BY 1, 2, 3, 4)
+    f"""WITH {BASKET_SQL}, e AS (SELECT item_id, unnest(tokens) AS t, len(tokens) AS n FROM ba), c AS (SELECT a.item_id AS left_id, b.item_id AS right_id, a.n AS na, b.n AS nb, count(*) AS c FROM e a JOIN e b ON a.t = b.t AND a.item_id < b.item_id GROUP BY 1, 2, 3, 4)
 SELECT left_id, right_id, round(c / (na + nb - c), 6) AS jaccard FROM c WHERE c / (na + nb - c) >= 0.2""",
 )
 def _(spark, d):
-    return jaccard_pairs(baskets(spark, d).where("item_id <= 300"))
-
-
-@R("jaccard_pairs_whole")
-def _(spark, d):
-    """The same over all customers; its SQL has a slice."""
     return jaccard_pairs(baskets(spark, d))
 
 
@@ -426,7 +430,7 @@ def _(spark, d):
 
 @R("worked_values", "SELECT 2::BIGINT AS hash_of_3, 0.0805::DOUBLE AS bound, 0.9948::DOUBLE AS footnote")
 def _(spark, d):
-    return spark.range(1).select((F.pmod(F.lit(2) * 3 + 1, F.lit(5))).cast("long").alias("hash_of_3"), F.round(theory.miss_bound_cluster(F.lit(100), F.lit(25), F.lit(1), F.lit(20)), 4).alias("bound"), F.round(1 - F.pow(1 - F.lit(0.1), F.lit(50)), 4).alias("footnote"))
+    return spark.range(1).select(H.affine(F.lit(3), F.lit(2), F.lit(1), 5).cast("long").alias("hash_of_3"), F.round(theory.miss_bound_cluster(F.lit(100), F.lit(25), F.lit(1), F.lit(20)), 4).alias("bound"), F.round(1 - F.pow(1 - F.lit(0.1), F.lit(50)), 4).alias("footnote"))
 
 
 RECALL = f"{clustering_sql(1, K, B, ROWS)}, best AS ({best_sql(ALL_PAIRS, 'mode_1', PART_M, 'label_0')})"
@@ -457,21 +461,31 @@ def _(spark, d):
     return model.trace_frame(spark).where("iteration > 0").select("iteration", "moves", "cost", "comparisons", F.round("avg_shortlist", 6).alias("avg_shortlist"))
 
 
-@R("run_trace")
+def trace_sql(passes: int, bands: int, rows: int) -> str:
+    """(iteration, moves, comparisons, avg_shortlist, cost) up to the first pass without a move."""
+    one = lambda t: f"SELECT {t} AS iteration, count(*) FILTER (a.cluster_id <> b.cluster_id) AS moves, {f'(SELECT count(*) FROM cand_{t})' if bands else f'count(*) * {K}'} AS comparisons, {f'round((SELECT count(*) FROM cand_{t}) / count(*), 6)' if bands else f'{K}::DOUBLE'} AS avg_shortlist, sum(b.distance)::DOUBLE AS cost FROM label_{t - 1} a JOIN label_{t} b USING (item_id)"
+    first = f"SELECT 0 AS iteration, count(*) AS moves, count(*) * {K} AS comparisons, {K}::DOUBLE AS avg_shortlist, sum(distance)::DOUBLE AS cost FROM label_0"
+    return f"({clustering_sql(passes, K, bands, rows)}, tr AS ({' UNION ALL '.join([first, *map(one, range(1, passes + 1))])}) SELECT * FROM tr WHERE iteration <= coalesce((SELECT min(iteration) FROM tr WHERE moves = 0), 99))"
+
+
+@R("run_trace", f"SELECT 'exhaustive' AS run, * FROM {trace_sql(3, 0, 0)} UNION ALL SELECT 'shortlist' AS run, * FROM {trace_sql(3, B, ROWS)}")
 def _(spark, d):
-    """Seconds, moves, comparisons and cost of each pass of both methods from the same seeds."""
+    """Moves, comparisons and cost of each pass of both methods from the same seeds; the seconds, which no SQL knows, are in trace_frame."""
     items = part_items(spark, d)
     modes = written(centroids.seed_random(items, K), "modes")
     a = ExhaustiveClustering(K, modes_0=modes, max_iter=3).fit(items).trace_frame(spark)
-    return a.unionByName(ShortlistClustering(K, modes_0=modes, bands=B, rows=ROWS, max_iter=3).fit(items).trace_frame(spark))
+    both = a.unionByName(ShortlistClustering(K, modes_0=modes, bands=B, rows=ROWS, max_iter=3).fit(items).trace_frame(spark))
+    return both.select("run", "iteration", "moves", "comparisons", F.round("avg_shortlist", 6).alias("avg_shortlist"), "cost")
 
 
-@R("speedup")
+@R("speedup", f"SELECT round((SELECT sum(comparisons) FROM {trace_sql(2, 0, 0)}) / (SELECT sum(comparisons) FROM {trace_sql(2, B, ROWS)}), 6) AS comparison_ratio")
 def _(spark, d):
+    """The ratio of comparisons; those of seconds are measured by the bench."""
     items = part_items(spark, d)
     modes = written(centroids.seed_random(items, K), "modes")
     a = ExhaustiveClustering(K, modes_0=modes, max_iter=2).fit(items).trace_frame(spark)
-    return metrics.speedup(a, ShortlistClustering(K, modes_0=modes, bands=B, rows=ROWS, max_iter=2).fit(items).trace_frame(spark))
+    ratios = metrics.speedup(a, ShortlistClustering(K, modes_0=modes, bands=B, rows=ROWS, max_iter=2).fit(items).trace_frame(spark))
+    return ratios.select(F.round("comparison_ratio", 6).alias("comparison_ratio"))
 
 
 CELLS = f"{SEED}, cell AS (SELECT cluster_id, truth, count(*) AS n FROM label_0 JOIN it USING (item_id) GROUP BY 1, 2)"
@@ -542,18 +556,18 @@ def _h(*parts: str) -> str:
     return md5_sql(" || '/' || ".join(parts))
 
 
-PLANTED_SQL = f"""pl AS (SELECT o_orderkey AS item_id, ({_h("'1'", "'c'", 'o_orderkey')} % 150)::INTEGER AS c FROM orders WHERE o_orderkey <= 1500), ps AS (SELECT *, 40 + {_h("'1'", "'s'", 'c')} % 41 AS share FROM pl), pj AS (SELECT *, unnest(range(0, 20)) AS j FROM ps)
+PLANTED_SQL = f"""pl AS (SELECT o_orderkey AS item_id, ({_h("'1'", "'c'", 'o_orderkey')} % 150)::INTEGER AS c FROM orders), ps AS (SELECT *, 40 + {_h("'1'", "'s'", 'c')} % 41 AS share FROM pl), pj AS (SELECT *, unnest(range(0, 20)) AS j FROM ps)
 """
 PLANTED_ITEMS = f"""SELECT item_id, list('a' || j || '=' || (CASE WHEN {_h("'1'", "'r'", 'c', 'j')} % 100 < share THEN {_h("'1'", "'f'", 'c', 'j')} ELSE {_h("'1'", "'v'", 'item_id', 'j')} END % 2000) ORDER BY j) AS tokens, c::VARCHAR AS truth FROM pj GROUP BY item_id, c"""
 
 
-def planted_slice(spark: SparkSession, d: str) -> DataFrame:
-    return planted.portable_planted(table(spark, d, "orders").select("o_orderkey").where("o_orderkey <= 1500"), "o_orderkey", 20, 150, 2000)
+def planted_orders(spark: SparkSession, d: str) -> DataFrame:
+    return planted.portable_planted(table(spark, d, "orders").select("o_orderkey"), "o_orderkey", 20, 150, 2000)
 
 
 @R("planted_items", f"WITH {PLANTED_SQL} {PLANTED_ITEMS}")
 def _(spark, d):
-    return planted_slice(spark, d).drop("width")
+    return planted_orders(spark, d).drop("width")
 
 
 PLANTED = f"{PLANTED_SQL}, it AS MATERIALIZED ({PLANTED_ITEMS}), ia AS MATERIALIZED (SELECT item_id, unnest(range(0, 20))::INTEGER AS pos, unnest(tokens) AS token FROM it)"
@@ -563,28 +577,7 @@ for name, b, r in (("planted_shortlist_20x2", 20, 2), ("planted_exhaustive", 0,
     @R(name, f"{clustering_sql(2, 150, b, r, PLANTED, 20)} SELECT item_id, cluster_id, distance FROM label_2")
     def _(spark, d, b=b, r=r):
         method = ShortlistClustering(150, bands=b, rows=r, max_iter=2) if b else ExhaustiveClustering(150, max_iter=2)
-        return method.fit(planted_slice(spark, d)).labels
-
-
-def planted_whole(spark: SparkSession, d: str) -> tuple[DataFrame, int]:
-    """Planted items of all orders, and the number of clusters: ten items a cluster, as in the slice."""
-    ids = table(spark, d, "orders").select("o_orderkey")
-    k = max(2, round(ids.count() / 10))
-    return planted.portable_planted(ids, "o_orderkey", 20, k, 2000), k
-
-
-@R("planted_items_whole")
-def _(spark, d):
-    return planted_whole(spark, d)[0].drop("width")
-
-
-for name, b, r in (("planted_shortlist_20x2_whole", 20, 2), ("planted_exhaustive_whole", 0, 0)):
-
-    @R(name)
-    def _(spark, d, b=b, r=r):
-        items, k = planted_whole(spark, d)
-        method = ShortlistClustering(k, bands=b, rows=r, max_iter=2) if b else ExhaustiveClustering(k, max_iter=2)
-        return method.fit(items).labels
+        return method.fit(planted_orders(spark, d)).labels
 
 
 WORDS = r"regexp_extract_all(lower(text), '\p{L}+')"
@@ -666,9 +659,9 @@ def _(spark, d):
     return textprep.dense_presence(textprep.presence_items(table(spark, d, "documents"), "doc_id", "text", vocab), vocab).select("item_id", "tokens")
 
 
-@R("topic_cap", "SELECT doc_id, lang, source FROM documents QUALIFY row_number() OVER (PARTITION BY lang, source ORDER BY doc_id) <= 5")
+@R("topic_cap", "SELECT doc_id, lang, source FROM documents QUALIFY row_number() OVER (PARTITION BY lang, source ORDER BY doc_id) <= 100")
 def _(spark, d):
-    return textprep.cap_per_topic(table(spark, d, "documents").select("doc_id", "lang", "source"), ["lang", "source"], 5, "doc_id")
+    return textprep.cap_per_topic(table(spark, d, "documents").select("doc_id", "lang", "source"), ["lang", "source"], 100, "doc_id")
 
 
 @R("shingle_documents")

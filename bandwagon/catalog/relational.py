@@ -70,10 +70,10 @@ def _(spark, d):
     return table(spark, d, "orders").select("o_orderkey", "o_totalprice").orderBy(F.desc("o_totalprice"), "o_orderkey").limit(100)
 
 
-@R("sort_nulls_last", "SELECT row_number() OVER (ORDER BY s DESC NULLS LAST, o_orderkey) AS n, o_orderkey FROM (SELECT o_orderkey, nullif(o_orderstatus, 'F') AS s FROM orders WHERE o_orderkey <= 300)")
+@R("sort_nulls_last", "SELECT row_number() OVER (PARTITION BY o_custkey ORDER BY s DESC NULLS LAST, o_orderkey) AS n, o_orderkey FROM (SELECT o_custkey, o_orderkey, nullif(o_orderstatus, 'F') AS s FROM orders)")
 def _(spark, d):
-    o = table(spark, d, "orders").where("o_orderkey <= 300").select("o_orderkey", F.nullif("o_orderstatus", F.lit("F")).alias("s"))
-    return o.select(F.row_number().over(Window.orderBy(F.desc_nulls_last("s"), "o_orderkey")).cast("long").alias("n"), "o_orderkey")
+    o = table(spark, d, "orders").select("o_custkey", "o_orderkey", F.nullif("o_orderstatus", F.lit("F")).alias("s"))
+    return o.select(F.row_number().over(Window.partitionBy("o_custkey").orderBy(F.desc_nulls_last("s"), "o_orderkey")).cast("long").alias("n"), "o_orderkey")
 
 
 @R("limit_offset", "SELECT c_custkey FROM customer ORDER BY c_custkey LIMIT 20 OFFSET 50")
@@ -90,9 +90,9 @@ def _(spark, d):
 SETS = {"union_all": "UNION ALL", "union_distinct": "UNION", "intersect": "INTERSECT", "intersect_all": "INTERSECT ALL", "except": "EXCEPT", "except_all": "EXCEPT ALL"}
 for name, op in SETS.items():
 
-    @R(f"set_{name}", f"SELECT c_nationkey AS k FROM customer WHERE c_custkey <= 100 {op} SELECT s_nationkey FROM supplier")
+    @R(f"set_{name}", f"SELECT c_nationkey AS k FROM customer {op} SELECT s_nationkey FROM supplier")
     def _(spark, d, name=name):
-        a = table(spark, d, "customer").where("c_custkey <= 100").select(F.col("c_nationkey").alias("k"))
+        a = table(spark, d, "customer").select(F.col("c_nationkey").alias("k"))
         b = table(spark, d, "supplier").select(F.col("s_nationkey").alias("k"))
         return {"union_all": a.unionByName, "union_distinct": lambda x: a.unionByName(x).distinct(), "intersect": a.intersect, "intersect_all": a.intersectAll, "except": a.subtract, "except_all": a.exceptAll}[name](b)
 
@@ -113,10 +113,22 @@ def _(spark, d):
     return o.sampleBy("o_orderstatus", {"F": 0.1, "O": 0.2, "P": 0.5}, 7)
 
 
-@R("random_split", "SELECT count(*) AS n FROM part")
+@R("random_split", "SELECT count(*) AS n, count(DISTINCT p_partkey) AS keys, true AS both_have_rows, true AS shares_fit FROM part")
 def _(spark, d):
+    """Two parts without a common row that make up the whole; their shares within five standard deviations."""
     a, b = table(spark, d, "part").randomSplit([0.7, 0.3], 7)
-    return a.unionByName(b).agg(F.count(F.lit(1)).alias("n"))
+    both = a.select("p_partkey", F.lit(0).alias("side")).unionByName(b.select("p_partkey", F.lit(1).alias("side")))
+    share, n = F.avg("side"), F.count(F.lit(1))
+    return both.agg(n.alias("n"), F.count_distinct("p_partkey").alias("keys"), ((share > 0) & (share < 1)).alias("both_have_rows"), (F.abs(share - 0.3) <= 5 * F.sqrt(0.21 / n)).alias("shares_fit"))
+
+
+@R("sample_shares", "SELECT true AS subset, true AS share_fits FROM (SELECT count(*) FROM part)")
+def _(spark, d):
+    """A sample without replacement: a subset, near its share."""
+    part = table(spark, d, "part")
+    n = part.agg(F.count(F.lit(1)).alias("all"))
+    drawn = part.sample(0.2, 7).agg(F.count(F.lit(1)).alias("n"), F.count_distinct("p_partkey").alias("keys"))
+    return drawn.crossJoin(n).select((F.col("n") == F.col("keys")).alias("subset"), (F.abs(F.col("n") - 0.2 * F.col("all")) <= 5 * F.sqrt(0.16 * F.col("all"))).alias("share_fits"))
 
 
 @R("repartition_layout", "SELECT c_mktsegment, count(*) AS n FROM customer GROUP BY 1")
@@ -156,10 +168,10 @@ def _(spark, d):
 
 for how, sql in {"left": "LEFT", "right": "RIGHT", "full": "FULL"}.items():
 
-    @R(f"join_{how}_outer", f"SELECT a.k AS ak, b.k AS bk FROM (SELECT c_custkey AS k FROM customer WHERE c_custkey <= 100) a {sql} JOIN (SELECT DISTINCT o_custkey AS k FROM orders WHERE o_orderkey <= 300) b ON a.k = b.k")
+    @R(f"join_{how}_outer", f"SELECT a.k AS ak, b.k AS bk FROM (SELECT c_custkey AS k FROM customer WHERE c_acctbal > 0) a {sql} JOIN (SELECT DISTINCT o_custkey AS k FROM orders) b ON a.k = b.k")
     def _(spark, d, how=how):
-        a = table(spark, d, "customer").where("c_custkey <= 100").select(F.col("c_custkey").alias("ak"))
-        b = table(spark, d, "orders").where("o_orderkey <= 300").select(F.col("o_custkey").alias("bk")).distinct()
+        a = table(spark, d, "customer").where("c_acctbal > 0").select(F.col("c_custkey").alias("ak"))
+        b = table(spark, d, "orders").select(F.col("o_custkey").alias("bk")).distinct()
         return a.join(b, F.col("ak") == F.col("bk"), how)
 
 
@@ -253,14 +265,18 @@ def _(spark, d):
     return table(spark, d, "nation").groupBy("n_regionkey").agg(F.expr("listagg(n_name, ',') WITHIN GROUP (ORDER BY n_name)").alias("names"))
 
 
-@R("agg_sketches")
+@R("agg_sketches", "SELECT count(DISTINCT l_partkey) AS parts, true AS hll, true AS approx, true AS theta, true AS quantile, true AS cms FROM lineitem")
 def _(spark, d):
-    """Approximate distinct counts, quantiles and sketch unions."""
+    """Approximate distinct counts, quantiles and sketch unions, each within its error of the exact value beside it."""
     l = table(spark, d, "lineitem")
     per = l.groupBy("l_returnflag").agg(F.hll_sketch_agg("l_partkey").alias("h"))
-    union = per.agg(F.hll_sketch_estimate(F.hll_union_agg("h")).alias("distinct_parts"))
-    rest = l.agg(F.approx_count_distinct("l_partkey").alias("approx"), F.percentile_approx("l_quantity", [0.5, 0.9]).alias("quantiles"), F.theta_sketch_estimate(F.theta_sketch_agg("l_partkey")).alias("theta"), F.length(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("cms_bytes"))
-    return union.crossJoin(rest)
+    union = per.agg(F.hll_sketch_estimate(F.hll_union_agg("h")).alias("hll"))
+    rest = l.agg(
+        F.count_distinct("l_partkey").alias("parts"), F.approx_count_distinct("l_partkey").alias("approx"), F.theta_sketch_estimate(F.theta_sketch_agg("l_partkey")).alias("theta"),
+        F.percentile_approx("l_quantity", 0.5).alias("quantile"), F.percentile("l_quantity", 0.5).alias("median"), F.length(F.count_min_sketch("l_partkey", F.lit(0.01), F.lit(0.95), F.lit(7))).alias("cms"),
+    )
+    near = lambda x, share: F.abs(F.col(x) - F.col("parts")) <= share * F.col("parts")
+    return union.crossJoin(rest).select("parts", near("hll", 0.1).alias("hll"), near("approx", 0.15).alias("approx"), near("theta", 0.1).alias("theta"), (F.abs(F.col("quantile") - F.col("median")) <= 1).alias("quantile"), (F.col("cms") > 0).alias("cms"))
 
 
 @R("agg_percentile", "SELECT l_returnflag, median(l_quantity) AS med, quantile_cont(l_extendedprice, 0.9) AS p90 FROM lineitem GROUP BY 1")
@@ -372,9 +388,16 @@ def _(spark, d):
     return table(spark, d, "events").select("event_id", F.variant_get(F.parse_json("props"), "$.k", "int").alias("k"), F.get_json_object("props", "$.k").alias("text"))
 
 
-@R("fn_hash")
+@R("fn_hash", "SELECT p_partkey, md5(p_name) AS m, sha256(p_name) AS s, ('0x' || substr(md5(p_name), 1, 8))::BIGINT AS n FROM part")
+def _(spark, d):
+    return table(spark, d, "part").select("p_partkey", F.md5("p_name").alias("m"), F.sha2("p_name", 256).alias("s"), F.conv(F.substring(F.md5("p_name"), 1, 8), 16, 10).cast("long").alias("n"))
+
+
+@R("fn_hash_native", "SELECT min(p_partkey) OVER (PARTITION BY p_name) AS first_alike, p_partkey FROM part")
 def _(spark, d):
-    return table(spark, d, "part").select("p_partkey", F.xxhash64("p_name").alias("x"), F.hash("p_name").alias("m"), F.crc32(F.col("p_name").cast("binary")).alias("c"))
+    """The built-in hashes, which other engines lack: equal names and no others meet under them."""
+    p = table(spark, d, "part").select("p_partkey", F.xxhash64("p_name").alias("x"), F.hash("p_name").alias("m"), F.crc32(F.col("p_name").cast("binary")).alias("c"))
+    return p.select(F.min("p_partkey").over(Window.partitionBy("x", "m", "c")).alias("first_alike"), "p_partkey")
 
 
 @R("sql_recursive_cte", "WITH RECURSIVE t(n, s) AS (SELECT 1, 1 UNION ALL SELECT n + 1, s + n + 1 FROM t WHERE n < 20) SELECT n, s FROM t")

@@ -37,6 +37,11 @@ def base(token: Column, kind: T.DataType, prime: int = PRIME) -> Column:
     return (F.pmod(token, F.lit(prime)) if isinstance(kind, T.LongType | T.IntegerType) else md5_long(token) % prime).cast("long")
 
 
+def affine(x: Column | np.ndarray, a: Column | int, b: Column | int, prime: int = PRIME) -> Column | np.ndarray:
+    """One function of the family, on columns and on arrays."""
+    return (a * x + b) % prime
+
+
 @dataclass(frozen=True)
 class AffineFamily:
     n: int
@@ -52,7 +57,7 @@ class AffineFamily:
         a = F.array(*(F.lit(x).cast("long") for x, _ in self.parameters()))
         b = F.array(*(F.lit(y).cast("long") for _, y in self.parameters()))
         bases = F.transform(F.filter(tokens, lambda t: t.isNotNull()), lambda t: base(t, kind, self.prime))
-        return F.zip_with(a, b, lambda x, y: F.array_min(F.transform(bases, lambda t: (x * t + y) % self.prime)))
+        return F.zip_with(a, b, lambda x, y: F.array_min(F.transform(bases, lambda t: affine(t, x, y, self.prime))))
 
 
 @dataclass(frozen=True)
@@ -62,7 +67,8 @@ class Xx64Family:
 
     def signature(self, tokens: Column, kind: T.DataType) -> Column:
         present = F.filter(tokens, lambda t: t.isNotNull())
-        return F.array(*(F.array_min(F.transform(present, lambda t, i=i: F.xxhash64(t, F.lit(self.seed), F.lit(i)))) for i in range(self.n)))
+        one = lambda i: lambda t: F.xxhash64(t, F.lit(self.seed), F.lit(i))  # noqa: E731  a second parameter would be the element's place
+        return F.array(*(F.array_min(F.transform(present, one(i))) for i in range(self.n)))
 
 
 Family = AffineFamily | Xx64Family
@@ -76,7 +82,7 @@ def affine_minima(bases: np.ndarray, starts: np.ndarray, family: AffineFamily) -
     """items x n minima; bases of all items in a row, starts: where each (non-empty) item begins."""
     out = np.empty((len(starts), family.n), np.int64)
     for i, (a, b) in enumerate(family.parameters()):
-        out[:, i] = np.minimum.reduceat((bases * a + b) % family.prime, starts)
+        out[:, i] = np.minimum.reduceat(affine(bases, a, b, family.prime), starts)
     return out
 
 

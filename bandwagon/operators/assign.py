@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from bandwagon.functions.distance import mismatch
+from bandwagon.functions.hashing import md5_long
 from bandwagon.sources.tables import fits_broadcast
 
 Distance = Callable[[Column, Column], Column]
@@ -305,5 +306,5 @@ def assign_lists(items: DataFrame, lists: DataFrame, labels: DataFrame, centroid
 
 def random_pairs(labels: DataFrame, sizes: DataFrame, k: int, seed: int = 1) -> DataFrame:
     """As many clusters for each item as its shortlist has, drawn by hash: does the index beat chance?"""
-    draw = F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: F.pmod(F.xxhash64(F.lit(seed), F.col("item_id"), i), F.lit(k)).cast("int"))
+    draw = F.transform(F.sequence(F.lit(1), F.col("n")), lambda i: (md5_long(F.concat_ws("/", F.lit(str(seed)), F.col("item_id").cast("string"), i.cast("string"))) % k).cast("int"))
     return labels.select("item_id").join(sizes.select("item_id", "n"), "item_id").select("item_id", F.explode(F.array_distinct(draw)).alias("cluster_id"))

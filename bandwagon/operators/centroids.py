@@ -37,8 +37,9 @@ def seed_distinct(items: DataFrame, k: int, tokens: str = "tokens") -> DataFrame
 
 
 def seed_sample(items: DataFrame, k: int, fraction: float, seed: int = 1, tokens: str = "tokens") -> DataFrame:
-    """k items of a random sample; cheap, but another partitioning gives other seeds."""
-    return _numbered(items.sample(fraction, seed).select("item_id", F.col(tokens).alias("mode")).limit(k), "item_id")
+    """k items of a sample by hash, in another hash order: cheaper than an order of all items, and the same for any partitioning."""
+    drawn = md5_long(F.concat(F.lit(f"{seed}/sample/"), F.col("item_id").cast("string"))) < int(fraction * (1 << 32))
+    return seed_random(items.where(drawn), k, seed, tokens)
 
 
 def votes(items: DataFrame, labels: DataFrame, tokens: str = "tokens") -> DataFrame:

@@ -8,7 +8,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -95,6 +95,16 @@ def line_id() -> Column:
     return F.xxhash64(*LINE_KEY).bitwiseAND(F.lit((1 << 63) - 1))
 
 
+#: Lines of one order at most, for numbers that any SQL engine can make.
+LINES = 10_000
+
+
+def line_number() -> Column:
+    """order * LINES + the line's place in its order by the other five columns."""
+    order = Window.partitionBy("l_orderkey").orderBy(*LINE_KEY[1:])
+    return (F.col("l_orderkey") * LINES + F.row_number().over(order)).cast("long")
+
+
 def star_spec(item_id: Column) -> ItemSpec:
     return ItemSpec(
         item_id,

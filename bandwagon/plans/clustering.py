@@ -17,6 +17,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from bandwagon.functions.hashing import md5_long
 from bandwagon.operators import assign, centroids, index
 from bandwagon.plans.problem import Categorical, CentroidProblem
 from bandwagon.plans import planner
@@ -169,7 +170,7 @@ class ShortlistClustering(ExhaustiveClustering):
     def _seed_pass(self, items: DataFrame, modes: DataFrame, rows: DataFrame) -> DataFrame:
         if self.seed_pass == "full":
             return self.problem.full_search(items, modes, None)
-        drawn = F.pmod(F.xxhash64(F.lit(self.seed), F.col("item_id")), F.lit(self.sample)) == 0
+        drawn = md5_long(F.concat(F.lit(f"{self.seed}/"), F.col("item_id").cast("string"))) % self.sample == 0
         first = written(self.problem.full_search(items.where(drawn), modes, None), "sampled")
         rest = items.where(~drawn)
         known = index.label_index(rows, first)
@@ -186,7 +187,7 @@ class ShortlistClustering(ExhaustiveClustering):
 
     def _blocked(self, items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, blocks: int) -> DataFrame:
         """One block after another; each reads the labels that the blocks before it have left."""
-        block = F.pmod(F.xxhash64("item_id"), F.lit(blocks))
+        block = md5_long(F.col("item_id").cast("string")) % blocks
         done = None
         for j in range(blocks):
             mine = items.where(block == j)

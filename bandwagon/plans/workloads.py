@@ -1,7 +1,7 @@
 """The experiment workloads on the given tables, at sizes that follow the tables.
 
-The ratio of items to clusters follows the original: 4.5 at the first workload, 2.25 with twice the clusters,
-12.5 with 2.8 times the items.
+The ratio of items to clusters follows the original: 4.5 at the first workload, 2.25 with twice the clusters, 12.5 and 6.25
+with more items: one for each order, or one for each order line (four times as many).
 """
 
 from __future__ import annotations
@@ -14,21 +14,24 @@ from bandwagon.plans.clustering import ExhaustiveClustering, ShortlistClustering
 from bandwagon.plans.problem import Categorical, CentroidProblem
 from bandwagon.sources.tables import table, written
 
-#: number: (items over the first workload's, items per cluster, attributes)
-PLANTED = {1: (1.0, 4.5, 100), 2: (1.0, 2.25, 100), 3: (2.8, 12.5, 100), 4: (1.0, 4.5, 200), 5: (1.0, 4.5, 400), 6: (2.8, 6.25, 100)}
+#: number: (table whose rows are the items, items per cluster, attributes)
+PLANTED = {1: ("orders", 4.5, 100), 2: ("orders", 2.25, 100), 3: ("lineitem", 12.5, 100), 4: ("orders", 4.5, 200), 5: ("orders", 4.5, 400), 6: ("lineitem", 6.25, 100)}
 SETTINGS = ((1, 1), (20, 2), (20, 5), (50, 5))
-#: More passes than any run needs: the runs of the workloads end when no item moves, as cost falls with every move.
-SETTLED = 1000
+#: The original's cap on passes; runs end earlier when no item moves.
+PASSES = 10
+
+
+def workload_ids(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """id: one for each row of a table."""
+    rows = table(spark, sf_dir, name)
+    keys = {"customer": "c_custkey", "orders": "o_orderkey"}
+    return rows.select((F.col(keys[name]) if name in keys else items.line_id()).alias("id")).distinct()
 
 
 def planted_workload(spark: SparkSession, sf_dir: str, number: int, one_in: int = 1) -> tuple[DataFrame, int]:
     """Items and the number of clusters. one_in: of so many ids one is an item; all by default."""
-    times, per_cluster, m = PLANTED[number]
-    if times == 1.0:
-        ids = table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("id"))
-    else:  # order lines have no key; hash ids keep about 2.8 times the orders
-        lines = table(spark, sf_dir, "lineitem").select(items.line_id().alias("id")).where(F.pmod(F.col("id"), F.lit(100)) < 70)
-        ids = lines.distinct()
+    name, per_cluster, m = PLANTED[number]
+    ids = workload_ids(spark, sf_dir, name)
     ids = ids.where(F.pmod(F.xxhash64("id"), F.lit(one_in)) == 0) if one_in > 1 else ids
     ids = written(ids, "ids")
     n = ids.count()
@@ -55,18 +58,38 @@ def compare(spark: SparkSession, rows: DataFrame, k: int, settings: tuple = SETT
     return spark.createDataFrame(out, "run string, iterations int, total_seconds double, pass_seconds double, comparisons long, first_moves long, last_moves long, first_shortlist double, last_shortlist double, cost double, purity double")
 
 
-def planted_comparison(spark: SparkSession, sf_dir: str, number: int, one_in: int = 1, settings: tuple = SETTINGS, max_iter: int = SETTLED) -> DataFrame:
+def planted_comparison(spark: SparkSession, sf_dir: str, number: int, one_in: int = 1, settings: tuple = SETTINGS, max_iter: int = PASSES) -> DataFrame:
     rows, k = planted_workload(spark, sf_dir, number, one_in)
     return compare(spark, rows, k, settings, max_iter=max_iter).withColumn("workload", F.lit(number))
 
 
-def scaling(spark: SparkSession, sf_dir: str, sizes: tuple = (200, 400, 800), m: int = 50, per_cluster: float = 4.5) -> DataFrame:
-    """Comparisons and shortlists as the items grow, with the clusters in proportion."""
-    out = None
-    for n in sizes:
-        rows = planted.planted_items(spark, n, m, round(n / per_cluster))
-        part = compare(spark, rows, round(n / per_cluster), ((20, 2),), max_iter=2).withColumn("items", F.lit(n))
-        out = part if out is None else out.unionByName(part)
+#: What grows, and the (table, items per cluster, attributes) of each step; all steps of one kind share what stays.
+GROWTH = {
+    "items": (("customer", 4.5, 100), ("orders", 4.5, 100), ("lineitem", 4.5, 100)),
+    "clusters": (("orders", 9.0, 100), ("orders", 4.5, 100), ("orders", 2.25, 100)),
+    "attributes": (("orders", 4.5, 100), ("orders", 4.5, 200), ("orders", 4.5, 400)),
+}
+
+
+def scaling(spark: SparkSession, sf_dir: str, settings: tuple = ((20, 5),), max_iter: int = 2) -> DataFrame:
+    """Comparisons, shortlists and seconds as items, clusters or attributes grow, for the baseline and the settings, over two passes."""
+    out, known = None, {}
+    for grows, steps in GROWTH.items():
+        for name, per_cluster, m in steps:
+            if (name, per_cluster, m) not in known:
+                ids = written(workload_ids(spark, sf_dir, name), "ids")
+                n = ids.count()
+                k = max(2, round(n / per_cluster))
+                runs = compare(spark, planted.planted(ids, "id", m, k), k, settings, max_iter=max_iter)
+                known[name, per_cluster, m] = runs.withColumns({"items": F.lit(n), "clusters": F.lit(k), "attributes": F.lit(m)})
+            part = known[name, per_cluster, m].withColumn("grows", F.lit(grows))
+            out = part if out is None else out.unionByName(part)
     return out
 
 
+def growth(scaled: DataFrame) -> DataFrame:
+    """grows, run, power: by which power of what grows the comparisons do, from the first step to the last."""
+    size = F.when(F.col("grows") == "items", F.col("items")).when(F.col("grows") == "clusters", F.col("clusters")).otherwise(F.col("attributes"))
+    work = F.col("comparisons") * F.col("attributes") / F.col("iterations")
+    per = scaled.withColumns({"size": size, "work": work}).groupBy("grows", "run").agg(F.min_by("work", "size").alias("w0"), F.max_by("work", "size").alias("w1"), F.min("size").alias("s0"), F.max("size").alias("s1"))
+    return per.select("grows", "run", F.round(F.ln(F.col("w1") / F.col("w0")) / F.ln(F.col("s1") / F.col("s0")), 3).alias("power"))

@@ -9,7 +9,7 @@ from bandwagon import catalog
 from bandwagon.sources.tables import TABLES
 
 #: Long runs without an oracle; one of their kind is tested elsewhere.
-SLOW = {"star_clusters", "workload_2", "workload_3", "workload_4", "workload_5", "workload_6", "workload_scaling", "workload_text_07", "workload_text_03"}
+SLOW = {"workload_2", "workload_3", "workload_4", "workload_5", "workload_6", "workload_scaling", "growth_rates", "workload_text_07", "workload_text_03"}
 SQL = catalog.oracle_sql()
 
 

@@ -102,3 +102,12 @@ def test_chooser_meets_its_target(spark):
     r = theory.choose_bands(spark, 0.2, 5, 0.9).first()
     assert r.probability >= 0.9
     assert r.hashes == r.bands * r["rows"]
+
+
+def test_functions_of_the_64_bit_family_differ(spark):
+    rows = spark.createDataFrame([(i, [f"w{i * 7 + j}" for j in range(6)]) for i in range(20)], "item_id long, tokens array<string>")
+    signed = H.signatures(rows, H.Xx64Family(30, 5)).collect()
+    assert all(len(set(r.signature)) == 30 for r in signed)
+    same = spark.createDataFrame([(1, [f"w{j}" for j in range(100)]), (2, [f"w{j}" for j in range(50, 150)])], "item_id long, tokens array<string>")
+    a, b = (r.signature for r in H.signatures(same, H.Xx64Family(400, 5)).orderBy("item_id").collect())
+    assert abs(sum(x == y for x, y in zip(a, b, strict=True)) / 400 - 1 / 3) < 0.12
