@@ -7,7 +7,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from bandwagon.catalog.base import Registry
+from bandwagon.catalog.base import ALL_PAIRS, Registry, bands_sql, best_sql, signature_sql
 from bandwagon.functions.hashing import AffineFamily
 from bandwagon.operators import assign, centroids, index
 from bandwagon.sources.tables import scratch, table, written
@@ -103,7 +103,19 @@ def model(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame, DataFrame,
     return items, modes, written(assign.assign_exhaustive(old, modes), "labels"), written(index.band_rows(old, AffineFamily(10), 5, 2), "rows")
 
 
-@R("stream_fixed_model")
+#: Events as items, modes from the first distinct even ones, labels of ``who``, and band rows of all.
+EVENT_SQL = f"""it AS MATERIALIZED (SELECT event_id AS item_id, ['type=' || event_type, 'k=' || floor((props->>'$.k')::INT / 10)::BIGINT, 'hour=' || hour(ts), 'value=' || floor(value / 20)::BIGINT] AS tokens FROM events),
+ia AS MATERIALIZED (SELECT item_id, unnest(range(0, 4))::INTEGER AS pos, unnest(tokens) AS token FROM it),
+seeds AS MATERIALIZED (SELECT (row_number() OVER (ORDER BY i) - 1)::INTEGER AS cluster_id, i AS item_id FROM (SELECT min(item_id) AS i FROM it WHERE item_id % 2 = 0 GROUP BY tokens) QUALIFY row_number() OVER (ORDER BY i) <= 20),
+mode_0 AS MATERIALIZED (SELECT cluster_id, pos, token FROM seeds JOIN ia USING (item_id)),
+{signature_sql(10)},
+{bands_sql(2)},
+label_0 AS MATERIALIZED ({best_sql(ALL_PAIRS, 'mode_0', 4)})"""
+MET = "met AS MATERIALIZED (SELECT DISTINCT b.item_id, x.cluster_id FROM br b JOIN (SELECT DISTINCT band, bucket, cluster_id FROM br JOIN label_0 USING (item_id) WHERE item_id % 2 = 0) x USING (band, bucket) WHERE b.item_id % 2 = 1)"
+ALONE = f"(SELECT * FROM {ALL_PAIRS} WHERE item_id % 2 = 1 AND item_id NOT IN (SELECT item_id FROM met))"
+
+
+@R("stream_fixed_model", f"WITH {EVENT_SQL}, {MET} SELECT * FROM ({best_sql('met', 'mode_0', 4)}) UNION ALL SELECT * FROM ({best_sql(ALONE, 'mode_0', 4)})")
 def _(spark, d):
     """Odd events arrive as a stream and are assigned by the index and modes of the even ones."""
     items, modes, labels, rows = model(spark, d)
@@ -126,15 +138,20 @@ def _(spark, d):
     return spark.read.parquet(out)
 
 
-@R("stream_bucket_state")
+KNOWN = f"WITH {EVENT_SQL} SELECT item_id, band, bucket, coalesce(list_sort(list_distinct(list(cluster_id) OVER (PARTITION BY band, bucket ORDER BY item_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING))), []) AS clusters FROM br JOIN label_0 USING (item_id)"
+
+
+@R("stream_bucket_state", KNOWN)
 def _(spark, d):
-    """Clusters known to a bucket when an item arrives; state in RocksDB."""
+    """Clusters known to a band's bucket when an item arrives; state in RocksDB."""
+    items, modes, _, _ = model(spark, d)
+    labels = written(assign.assign_exhaustive(items, modes), "labels")
     key = "spark.sql.streaming.stateStore.providerClass"
     old = spark.conf.get(key, None)
     spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
-        stream = event_stream(spark, d).select(F.col("event_id").alias("item_id"), (F.col("event_id") % 7).cast("int").alias("cluster_id"), F.col("event_type").alias("key"))
-        return drained(spark, assigners.bucket_state_stream(stream))
+        stream = assigners.expression_bands(assigners.event_items(event_stream(spark, d)).select("item_id", "tokens"), 5, 2).select("item_id", "band", "bucket")
+        return drained(spark, assigners.bucket_state_stream(stream.join(labels.select("item_id", "cluster_id"), "item_id")))
     finally:
         if old is None:
             spark.conf.unset(key)
@@ -150,12 +167,19 @@ def _(spark, d):
     return spark.table(name)
 
 
-@R("stream_rate_source", "SELECT 1::BIGINT AS one")
+@R("stream_rate_source", "SELECT 0::BIGINT AS first, true AS gapless, true AS whole_batches")
 def _(spark, d):
-    """The rate source starts and stops."""
-    query = spark.readStream.format("rate").option("rowsPerSecond", 5).load().writeStream.format("noop").option("checkpointLocation", scratch(spark, "stream-state")).start()
-    query.stop()
-    return spark.range(1).select((F.col("id") + 1).alias("one"))
+    """Batches of 100 numbers from the rate source, until some have arrived: they begin at 0 and lack none."""
+    out = scratch(spark, "rate")
+    source = spark.readStream.format("rate-micro-batch").option("rowsPerBatch", 100).option("numPartitions", 2).load()
+    query = source.writeStream.format("parquet").option("path", out).option("checkpointLocation", scratch(spark, "stream-state")).trigger(processingTime="200 milliseconds").start()
+    try:
+        while len(query.recentProgress) < 3 and query.isActive:
+            query.awaitTermination(1)
+    finally:
+        query.stop()
+    n = F.count(F.lit(1))
+    return spark.read.parquet(out).agg(F.min("value").alias("first"), (F.max("value") + 1 == n).alias("gapless"), (n % 100 == 0).alias("whole_batches"))
 
 
 @R("user_day_items", "SELECT user_id, ts::DATE AS day, list_sort(list(DISTINCT event_type)) AS tokens FROM events GROUP BY 1, 2")

@@ -70,7 +70,7 @@ def refreshing_assigner(spark: SparkSession, modes: DataFrame, out: str) -> Call
 
 
 class StatefulBuckets(StatefulProcessor):
-    """Key: bucket. State: cluster -> members. Emits, for each arriving item, the clusters that the bucket knew before it."""
+    """Key: (band, bucket). State: cluster -> members. Emits, for each arriving item, the clusters that the bucket knew before it (smaller ids first)."""
 
     def __init__(self, ttl_ms: int = 0):
         self.ttl_ms = ttl_ms
@@ -79,19 +79,26 @@ class StatefulBuckets(StatefulProcessor):
         self.known = handle.getMapState("known", "cluster int", "members long", self.ttl_ms or None)
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
+        known = {k[0]: v[0] for k, v in self.known.iterator()}  # read and written once for all items of a call
+        new: dict[int, int] = {}
         for pdf in rows:
+            pdf = pdf.sort_values("item_id")
             out = []
-            for i, c in zip(pdf.item_id, pdf.cluster_id, strict=True):
-                before = sorted(k[0] for k in self.known.keys())
-                out.append((int(i), before))
-                old = self.known.getValue((int(c),)) if self.known.containsKey((int(c),)) else None
-                self.known.updateValue((int(c),), ((old[0] if old else 0) + 1,))
-            yield pd.DataFrame(out, columns=["item_id", "clusters"])
+            for i, c in zip(pdf.item_id.tolist(), pdf.cluster_id.tolist(), strict=True):
+                out.append((i, *key, sorted(known)))
+                new[c] = known[c] = known.get(c, 0) + 1
+            yield pd.DataFrame(out, columns=["item_id", "band", "bucket", "clusters"])
+        for c, n in new.items():
+            self.known.updateValue((c,), (n,))
 
     def close(self) -> None:
         pass
 
 
-def bucket_state_stream(keyed: DataFrame) -> DataFrame:
-    """keyed: streaming (item_id, cluster_id, key). Needs the RocksDB state store."""
-    return keyed.groupBy("key").transformWithStateInPandas(StatefulBuckets(), "item_id long, clusters array<int>", "Append", "None")
+def bucket_state_stream(keyed: DataFrame, ttl_ms: int = 0) -> DataFrame:
+    """keyed: streaming (item_id, cluster_id, band, bucket). Needs the RocksDB state store.
+
+    ttl_ms: a cluster that no item has brought to a bucket for so long is forgotten there; 0: never.
+    """
+    schema = "item_id long, band int, bucket long, clusters array<int>"
+    return keyed.groupBy("band", "bucket").transformWithStateInPandas(StatefulBuckets(ttl_ms), schema, "Append", "ProcessingTime" if ttl_ms else "None")
