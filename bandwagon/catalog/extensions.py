@@ -244,6 +244,44 @@ def _(spark, d):
     return workloads.compare(spark, presence(spark, d, 0.3, "document"), 80, ((1, 1),), problem=Presence(), max_iter=10)
 
 
+def clustered(items: DataFrame, k: int) -> DataFrame:
+    """Purity of shortlist clusters of set items against their truth, beside the largest class's share, which any clustering reaches."""
+    items = written(items.select("item_id", "tokens", "truth").where("truth is not null"), "items")
+    labels = ShortlistClustering(k, bands=20, rows=1, max_iter=3, problem=Presence()).fit(items).labels
+    largest = items.groupBy("truth").agg(F.count(F.lit(1)).alias("n")).agg((F.max("n") / F.sum("n")).alias("largest_class"), F.sum("n").alias("items"))
+    return metrics.purity(labels, items).crossJoin(largest).select("items", "clusters", "purity", "largest_class")
+
+
+@R("purity_baskets")
+def _(spark, d):
+    """What customers buy, against their market segment."""
+    return clustered(baskets(spark, d), 40)
+
+
+@R("purity_pages")
+def _(spark, d):
+    """Words of pages, against their host."""
+    p = table(spark, d, "pages")
+    plain = F.regexp_replace(F.regexp_replace("html", r"(?s)<(script|style)[^>]*>.*?</(script|style)>", " "), "<[^>]*>", " ")
+    return clustered(p.select(F.col("page_id").alias("item_id"), F.sort_array(F.array_distinct(textprep.words(plain))).alias("tokens"), F.parse_url("url", F.lit("HOST")).alias("truth")), 40)
+
+
+@R("purity_turns")
+def _(spark, d):
+    """Words of turns, against the role."""
+    c = table(spark, d, "conversations")
+    return clustered(c.select(F.xxhash64("conv_id", "turn").alias("item_id"), F.sort_array(F.array_distinct(textprep.words(F.col("text")))).alias("tokens"), F.col("role").alias("truth")), 40)
+
+
+for label in ("quality", "toxic"):
+
+    @R(f"purity_{label}")
+    def _(spark, d, label=label):
+        """Topic words of documents, against a label."""
+        truth = table(spark, d, "labels").select(F.col("doc_id").alias("item_id"), F.col(label).cast("string").alias("truth"))
+        return clustered(presence(spark, d, 0.3, "topic").select("item_id", "tokens").join(truth, "item_id"), 40)
+
+
 # sources and sinks
 
 for fmt in ("parquet", "orc", "json", "csv"):
