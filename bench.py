@@ -4,7 +4,7 @@ The value is the sum of the queries' seconds.  The planted runs compare both for
 shortlist settings, from the same seeds and all of them whole; their passes, comparisons, shortlists, moves, cost and purity
 are under "runs", and "ratios" has the mean seconds of a shortlist pass over those of a baseline's pass.  The passes of the dense
 baseline all take the same time, so it has one beside its seed pass; the other runs go on until no item moves, ten passes at
-most.  Two small loops before them, which aren't counted, compile the code.
+most.  Two small loops before all queries, which aren't counted, compile the code.
 """
 
 from __future__ import annotations
@@ -41,6 +41,9 @@ def main() -> None:
         .config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.sql.session.timeZone", "UTC").getOrCreate()
     )
     spark.sparkContext.setLogLevel("ERROR")
+    small = planted.planted_items(spark, 3000, 100, 600)
+    for s in (ShortlistClustering(600, bands=20, rows=2, max_iter=3), ExhaustiveClustering(600, max_iter=3)):
+        s.fit(small)
     queries = catalog.queries()
     took: dict[str, float] = {}
     for name in HEADLINE:
@@ -56,9 +59,6 @@ def main() -> None:
     same = {"modes_0": modes}
     settings = [ShortlistClustering(k, **same, bands=b, rows=r, name=f"shortlist {b}x{r}") for b, r in ((20, 5), (20, 2), (50, 5), (1, 1))]
     settings += [ExhaustiveClustering(k, **same, name="exhaustive by value"), ExhaustiveClustering(k, **same, max_iter=1, problem=Categorical(form="dense"), name="exhaustive dense")]
-    small = planted.planted_items(spark, 3000, 100, 600)
-    for s in (ShortlistClustering(600, bands=20, rows=2, max_iter=3), ExhaustiveClustering(600, max_iter=3)):
-        s.fit(small)
     for s in settings:
         t = time.perf_counter()
         model = s.fit(items)
