@@ -207,8 +207,9 @@ def _(spark, d):
 
 @R("join_lateral", "SELECT c_custkey, o.o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1) o")
 def _(spark, d):
+    """The order is inside an aggregate: once rows are shuffled, a correlated ORDER BY with LIMIT takes any row of a customer here."""
     register_views(spark, d)
-    return spark.sql("SELECT c_custkey, o_orderkey FROM customer, LATERAL (SELECT o_orderkey FROM orders WHERE o_custkey = c_custkey ORDER BY o_totalprice DESC, o_orderkey LIMIT 1)")
+    return spark.sql("SELECT c_custkey, o_orderkey FROM customer, LATERAL (SELECT max_by(o_orderkey, struct(o_totalprice, -o_orderkey)) AS o_orderkey FROM orders WHERE o_custkey = c_custkey HAVING count(*) > 0)")
 
 
 @R("join_bucketed", ORDER_LINES)
