@@ -144,7 +144,9 @@ for name, hint in {"broadcast": "broadcast", "shuffle_hash": "shuffle_hash", "so
     @R(f"join_{name}", ORDER_LINES)
     def _(spark, d, hint=hint):
         o, l = table(spark, d, "orders").select("o_orderkey"), table(spark, d, "lineitem").select("l_orderkey")
-        return l.join(o.hint(hint), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n"))
+        on = F.col("l_orderkey") == F.col("o_orderkey")
+        both = J.broadcast_join(l, o, on) if hint == "broadcast" else l.join(o.hint(hint), on)
+        return both.groupBy("o_orderkey").agg(F.count(F.lit(1)).alias("n"))
 
 
 @R("join_theta", "SELECT n_nationkey, r_regionkey FROM nation, region WHERE n_regionkey < r_regionkey")

@@ -22,6 +22,16 @@ def as_of(left: DataFrame, right: DataFrame, key: str, left_time: str, right_tim
     return both.select("__row.*", *(F.col(f"__last.{v}").alias(v) for v in values))
 
 
+#: Largest broadcast of keys, and bytes a key takes in the hash table that the driver builds of them.
+BROADCAST_BYTES, KEY_BYTES = 64 << 20, 40
+
+
+def broadcast_join(big: DataFrame, small: DataFrame, on: Column) -> DataFrame:
+    """An equi-join that broadcasts ``small``, a few narrow columns, unless its rows, which are counted, take over BROADCAST_BYTES; then both sides are shuffled."""
+    fits = small.count() * KEY_BYTES * len(small.columns) <= BROADCAST_BYTES
+    return big.join(small.hint("broadcast" if fits else "shuffle_hash"), on)
+
+
 def range_join(points: DataFrame, ranges: DataFrame, at: str, low: str, high: str, width: float) -> DataFrame:
     """Rows with low <= at < high: an equi-join on buckets of ``width``, so no side meets all of the other.
 
