@@ -144,14 +144,16 @@ KNOWN = f"WITH {EVENT_SQL} SELECT item_id, band, bucket, coalesce(list_sort(list
 @R("stream_bucket_state", KNOWN)
 def _(spark, d):
     """Clusters known to a band's bucket when an item arrives; state in RocksDB."""
-    items, modes, _, _ = model(spark, d)
-    labels = written(assign.assign_exhaustive(items, modes), "labels")
+    items = written(assigners.event_items(table(spark, d, "events")).select("item_id", "tokens"), "items")
+    modes = written(centroids.seed_distinct(items.where("item_id % 2 = 0"), 20), "modes")
+    labels = written(assign.assign_exhaustive(items, modes), "labels").select("item_id", "cluster_id").hint("shuffle_hash")
     key = "spark.sql.streaming.stateStore.providerClass"
     old = spark.conf.get(key, None)
     spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     try:
-        stream = assigners.expression_bands(assigners.event_items(event_stream(spark, d)).select("item_id", "tokens"), 5, 2).select("item_id", "band", "bucket")
-        return drained(spark, assigners.bucket_state_stream(stream.join(labels.select("item_id", "cluster_id"), "item_id")))
+        arrived = assigners.event_items(event_stream(spark, d)).select("item_id", "tokens").join(labels, "item_id")  # one row an item; the bands are made by all tasks after it
+        keyed = assigners.expression_bands(arrived, 5, 2).select("item_id", "cluster_id", "band", "bucket")
+        return drained(spark, assigners.bucket_state_stream(keyed))
     finally:
         if old is None:
             spark.conf.unset(key)

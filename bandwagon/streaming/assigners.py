@@ -10,6 +10,7 @@ from __future__ import annotations
 
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -28,9 +29,10 @@ def event_items(events: DataFrame) -> DataFrame:
 
 
 def expression_bands(items: DataFrame, b: int, r: int, seed: int = 1) -> DataFrame:
-    """item_id, tokens, band, bucket by JVM expressions only, for streams."""
+    """item_id, tokens (and what else items have), band, bucket by JVM expressions only, for streams."""
     kind = items.schema["tokens"].dataType.elementType
-    return items.withColumn("x", F.explode(bands(AffineFamily(b * r, seed).signature(F.col("tokens"), kind), b, r))).select("item_id", "tokens", "x.band", "x.bucket")
+    more = [F.col(c) for c in items.columns if c not in ("item_id", "tokens")]
+    return items.withColumn("x", F.explode(bands(AffineFamily(b * r, seed).signature(F.col("tokens"), kind), b, r))).select("item_id", "tokens", *more, "x.band", "x.bucket")
 
 
 def assign_with_model(items: DataFrame, rows: DataFrame, labels: DataFrame, modes: DataFrame, b: int, r: int) -> DataFrame:
@@ -69,6 +71,10 @@ def refreshing_assigner(spark: SparkSession, modes: DataFrame, out: str) -> Call
     return each
 
 
+#: Rows that a bucket emits together.
+EMITTED = 10_000
+
+
 class StatefulBuckets(StatefulProcessor):
     """Key: (band, bucket). State: cluster -> members. Emits, for each arriving item, the clusters that the bucket knew before it (smaller ids first)."""
 
@@ -80,16 +86,23 @@ class StatefulBuckets(StatefulProcessor):
 
     def handleInputRows(self, key, rows: Iterator[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         known = {k[0]: v[0] for k, v in self.known.iterator()}  # read and written once for all items of a call
-        new: dict[int, int] = {}
-        for pdf in rows:
-            pdf = pdf.sort_values("item_id")
-            out = []
-            for i, c in zip(pdf.item_id.tolist(), pdf.cluster_id.tolist(), strict=True):
-                out.append((i, *key, sorted(known)))
-                new[c] = known[c] = known.get(c, 0) + 1
-            yield pd.DataFrame(out, columns=["item_id", "band", "bucket", "clusters"])
-        for c, n in new.items():
-            self.known.updateValue((c,), (n,))
+        parts = [(pdf.item_id.to_numpy(), pdf.cluster_id.to_numpy()) for pdf in rows]  # 12 bytes an item; the parts of a call come in no order
+        ids, clusters = (np.concatenate(x) for x in zip(*parts, strict=True))
+        order = np.argsort(ids, kind="stable")
+        ids, clusters = ids[order], clusters[order]
+        met, first, counts = np.unique(clusters, return_index=True, return_counts=True)
+        fresh = sorted((at, c) for c, at in zip(met.tolist(), first.tolist(), strict=True) if c not in known)
+        lists = [np.array(sorted(known), np.int32)]  # what the bucket knows, from one new cluster to the next
+        for _, c in fresh:
+            lists.append(np.sort(np.append(lists[-1], np.int32(c))))
+        names = np.empty(len(lists), object)
+        names[:] = lists
+        which = np.searchsorted(np.array([at for at, _ in fresh], np.int64), np.arange(len(ids)))
+        for a in range(0, len(ids), EMITTED):
+            some = ids[a : a + EMITTED]
+            yield pd.DataFrame({"item_id": some, "band": np.full(len(some), key[0], np.int32), "bucket": np.full(len(some), key[1], np.int64), "clusters": names[which[a : a + EMITTED]]})
+        for c, n in zip(met.tolist(), counts.tolist(), strict=True):
+            self.known.updateValue((c,), (known.get(c, 0) + n,))
 
     def close(self) -> None:
         pass
